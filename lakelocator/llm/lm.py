@@ -29,7 +29,7 @@ from .trie import BigramTrie, EliasFano
 
 END, START = mix(np.array([1, 2], np.uint64))
 #: Pairs packed at once; frequent contexts that are dealt by pair, and texts that are looked at to find them.
-FLUSH, HOT, SAMPLE = 1_000_000, 256, 500
+FLUSH, HOT, SAMPLE = 600_000, 256, 500
 PACKED = "shard int, part int, payload binary"
 MODEL = "kind string, key int, part int, x long, y long, payload binary"
 
@@ -101,11 +101,12 @@ def modelling(hot: np.ndarray, shards: int):
 
     def one(blobs: list[tuple[int, tuple]]) -> Iterator[tuple]:
         u1, u2 = (np.unique(np.concatenate([x[k] for _, x in blobs])) for k in (0, 2))
-        i1 = np.concatenate([np.searchsorted(u1, x[0])[x[1]] for _, x in blobs])
-        i2 = np.concatenate([np.searchsorted(u2, x[2])[x[3]] for _, x in blobs])
+        i1 = np.concatenate([np.searchsorted(u1, x[0]).astype(np.int32)[x[1]] for _, x in blobs])
+        i2 = np.concatenate([np.searchsorted(u2, x[2]).astype(np.int32)[x[3]] for _, x in blobs])
         train = np.concatenate([x[5] for _, x in blobs])
-        pair = i1 * len(u2) + i2
-        asked, back = np.unique(pair, return_inverse=True)
+        blobs = [(part, x[4]) for part, x in blobs]
+        asked, back = np.unique(i1.astype(np.int64) * len(u2) + i2, return_inverse=True)
+        back = back.astype(np.int32)
         count = np.bincount(back[train], minlength=len(asked))
         a1, a2 = asked // len(u2), asked % len(u2)
         c = np.bincount(a1, count, len(u1)).astype(np.int64)
@@ -120,15 +121,15 @@ def modelling(hot: np.ndarray, shards: int):
         has = np.unique(a1[known])
         escape = np.where(is_hot[has], 0.0, np.log10(np.maximum(d[has], 1)) - norm[has])
         trie = BigramTrie.build(u1[a1[known]], u2[a2[known]], logs, escape).mapped()
-        has_c, has_p, log, esc = trie.query(u1[a1], u2[a2])
+        has_c, has_p, log, esc = trie.query(u1, u2, a1, a2)
         log = log + np.where(is_hot[a1] & has_p, base, 0)
         value = np.where(has_p, log, np.where(has_c, esc, 0.0))
         own = np.log10(c + 0.5)
         token = u1 != START
-        at = 0
-        for part, x in blobs:
-            n = len(x[4])
-            b, idx, k1 = back[at : at + n], x[4].astype(np.int64), i1[at : at + n]
+        at, gone = 0, []
+        for part, idx in blobs:
+            n = len(idx)
+            b, idx, k1 = back[at : at + n], idx.astype(np.int64), i1[at : at + n]
             k2, h = i2[at : at + n], is_hot[k1]
             at += n
             texts, t = np.unique(idx, return_inverse=True)
@@ -143,11 +144,13 @@ def modelling(hot: np.ndarray, shards: int):
                     esc_n = np.bincount(inv, lacks[keep], len(both)).astype(np.int64)
                     yield "D", part, part, int(kind == "w"), 0, pack(both // len(hot), both % len(hot), np.bincount(inv), esc_n)
             if far.any():
-                to = shard_of(u2[k2[far]], u2[k2[far]], hot[:0], shards)
-                order = np.argsort(to, kind="stable")
-                cut = np.flatnonzero(np.diff(to[order])) + 1
-                for g in np.split(order, cut):
-                    yield "A", int(to[g[0]]), part, 0, 0, pack(idx[far][g].astype(np.uint32), u2[k2[far]][g])
+                gone.append((np.full(int(far.sum()), part, np.int32), idx[far], k2[far]))
+        if gone:
+            parts, idx, k2 = (np.concatenate(x) for x in zip(*gone, strict=True))
+            to = shard_of(u2, u2, hot[:0], shards)[k2]
+            order = np.argsort(to, kind="stable")
+            for g in np.split(order, np.flatnonzero(np.diff(to[order])) + 1):
+                yield "A", int(to[g[0]]), -1, 0, 0, pack(parts[g], idx[g].astype(np.uint32), u2[k2[g]])
         plain = ~is_hot & token & (c > 0)
         if plain.any():
             to = shard_of(u1[plain], u1[plain], hot[:0], shards)
@@ -185,7 +188,7 @@ def modelling(hot: np.ndarray, shards: int):
 def falling_back(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Word counts (U) and words that fall back (A), sorted by shard with U last, to sums by text."""
     for t in whole_groups(batches, ["key"]):
-        key, kind, part, data = t.column("key").to_numpy(), t.column("kind").to_pylist(), t.column("part").to_pylist(), t.column("payload")
+        key, kind, data = t.column("key").to_numpy(), t.column("kind").to_pylist(), t.column("payload")
         for s in np.unique(key).tolist():
             own = np.flatnonzero(key == s).tolist()
             counts = [unpack(data[k].as_py()) for k in own if kind[k] == "U"]
@@ -193,17 +196,19 @@ def falling_back(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             c = np.concatenate([x[1] for x in counts]) if counts else np.zeros(0, np.int64)
             order = np.argsort(w)
             level, c = EliasFano.of(w[order]), c[order]
+            asked = [unpack(data[k].as_py()) for k in own if kind[k] == "A"]
             rows = []
-            for k in own:
-                if kind[k] == "A":
-                    idx, word = unpack(data[k].as_py())
-                    got = np.zeros(len(word))
-                    if len(c):
-                        at = np.minimum(level.next_geq(word), len(c) - 1)
-                        got = np.where(level.get(at) == word, c[at], 0)
-                    texts, inv = np.unique(idx.astype(np.int64), return_inverse=True)
-                    z = np.zeros(len(texts))
-                    rows.append((part[k], pack(texts, z, z, np.bincount(inv, np.log10(got + 0.5)), z)))
+            if asked:
+                parts, idx, word = (np.concatenate(x) for x in zip(*asked, strict=True))
+                logs = np.full(len(word), np.log10(0.5))
+                if len(c):
+                    at, ok = level.find(word)
+                    logs[ok] = np.log10(c[at[ok]] + 0.5)
+                texts, inv = np.unique(parts.astype(np.int64) << 32 | idx.astype(np.int64), return_inverse=True)
+                sums = np.bincount(inv, logs)
+                for x, v in zip(np.split(texts, cut := np.flatnonzero(np.diff(texts >> 32)) + 1), np.split(sums, cut), strict=True):
+                    z = np.zeros(len(x))
+                    rows.append((int(x[0] >> 32), pack(x & 0xFFFFFFFF, z, z, v, z)))
             if rows:
                 n = len(rows)
                 yield pa.record_batch([pa.array(["P"] * n), pa.array([r[0] for r in rows], pa.int32()), pa.array([r[0] for r in rows], pa.int32()), pa.array([0] * n, pa.int64()), pa.array([0] * n, pa.int64()), pa.array([r[1] for r in rows], pa.binary())], names=["kind", "key", "part", "x", "y", "payload"])
@@ -266,12 +271,12 @@ def score_corpus(docs: DataFrame, shards: int | None = None) -> DataFrame:
     held_out); rows with held_out are scored only, all others also make the model.
 
     Null and empty texts are their end alone. Repeated rows count and are scored each. An empty table gives no rows.
-    Further columns are not read. shards: one for each input partition by default; a shard's pairs have to fit in a task.
+    Further columns are not read. shards: two for each input partition of 16 MB by default; a shard's pairs have to fit in a task.
     """
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(F.col("held_out"), F.lit(False)).alias("held_out"))
     spark = docs.sparkSession
     most = spark._jsparkSession.sessionState().conf().filesMaxPartitionBytes()
-    shards = shards or max(8, own.rdd.getNumPartitions() * max(1, most // (16 << 20)))
+    shards = shards or max(8, own.rdd.getNumPartitions() * max(2, 2 * most // (16 << 20)))
     hot = frequent(own, shards)
     packed = own.mapInArrow(packing(hot, shards), PACKED)
     model = staged(packed.repartition(shards, "shard").sortWithinPartitions("shard", "part").mapInArrow(modelling(hot, shards), MODEL))

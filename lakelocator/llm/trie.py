@@ -75,19 +75,28 @@ class EliasFano:
         return ((at - i).astype(np.uint64) << np.uint64(self.bits)) | self._low(i)
 
     def next_geq(self, x: np.ndarray, first: np.ndarray | int = 0, end: np.ndarray | int | None = None) -> np.ndarray:
-        """The first place in [first, end) with a value of x or more, end if there is none. Many questions at once decode
-        the level once; a few are answered by bisection on the encoded values."""
+        """The first place in [first, end) with a value of x or more, end if there is none."""
+        return self.find(x, first, end)[0]
+
+    def find(self, x: np.ndarray, first: np.ndarray | int = 0, end: np.ndarray | int | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """next_geq(), and whether x itself stands there. Many questions at once decode the level once; a few are answered
+        by bisection on the encoded values."""
         x = np.asarray(x, np.uint64)
         low = np.broadcast_to(np.asarray(first, np.int64), x.shape).copy()
-        high = np.broadcast_to(np.asarray(self.n if end is None else end, np.int64), x.shape).copy()
+        high = np.broadcast_to(np.asarray(self.n if end is None else end, np.int64), x.shape)
+        if not self.n:
+            return low, np.zeros(x.shape, bool)
         if len(x) * 16 > self.n:
-            return np.clip(np.searchsorted(self.all(), x, "left"), low, high)
-        while (open_ := np.flatnonzero(low < high)).size:
-            mid = (low[open_] + high[open_]) // 2
+            values = self.all()
+            np.clip(np.searchsorted(values, x, "left"), low, high, out=low)
+            return low, (low < high) & (values[np.minimum(low, self.n - 1)] == x)
+        top = high.copy()
+        while (open_ := np.flatnonzero(low < top)).size:
+            mid = (low[open_] + top[open_]) // 2
             less = self.get(mid) < x[open_]
             low[open_[less]] = mid[less] + 1
-            high[open_[~less]] = mid[~less]
-        return low
+            top[open_[~less]] = mid[~less]
+        return low, (low < high) & (self.get(np.minimum(low, self.n - 1)) == x)
 
 
 class BigramTrie:
@@ -133,29 +142,21 @@ class BigramTrie:
         finally:
             os.unlink(path)
 
-    def query(self, context: np.ndarray, word: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """(context known, pair known, its log, the context's escape) for each pair asked for."""
+    def query(self, contexts: np.ndarray, words: np.ndarray, c: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """For pairs contexts[c], words[w] of two sorted lists: (context known, pair known, its log, the context's escape)."""
         level = self.levels
-        n, m, pairs = level["contexts"].n, level["words"].n, level["successors"].n
-        if not pairs:
-            z = np.zeros(len(context))
+        if not level["successors"].n:
+            z = np.zeros(len(c))
             return z.astype(bool), z.astype(bool), z, z
-
-        def place(name, x):
-            u, inv = np.unique(x, return_inverse=True)
-            at = level[name].next_geq(u)
-            safe = np.minimum(at, level[name].n - 1)
-            return safe[inv], ((at < level[name].n) & (level[name].get(safe) == u))[inv]
-
-        c, has_c = place("contexts", context)
-        w, has_w = place("words", word)
-        asked = c.astype(np.uint64) * np.uint64(m) + w.astype(np.uint64)
-        both = np.flatnonzero(has_c & has_w)
-        run, end = level["pointers"].get(c[both]).astype(np.int64), level["pointers"].get(c[both] + 1).astype(np.int64)
-        at = level["successors"].next_geq(asked[both], run, end)
-        safe = np.minimum(at, pairs - 1)
-        ok = (at < end) & (level["successors"].get(safe) == asked[both])
-        known, logs = np.zeros(len(context), bool), np.zeros(len(context))
+        (at_c, has_c), (at_w, has_w) = level["contexts"].find(contexts), level["words"].find(words)
+        at_c = np.minimum(at_c, level["contexts"].n - 1)
+        run, end = level["pointers"].get(at_c).astype(np.int64), level["pointers"].get(at_c + 1).astype(np.int64)
+        escape = np.where(has_c, restored(self.escapes[at_c]), 0.0)
+        both = np.flatnonzero(has_c[c] & has_w[w])
+        cb = c[both]
+        asked = at_c[cb].astype(np.uint64) * np.uint64(level["words"].n) + at_w[w[both]].astype(np.uint64)
+        at, ok = level["successors"].find(asked, run[cb], end[cb])
+        known, logs = np.zeros(len(c), bool), np.zeros(len(c))
         known[both[ok]] = True
-        logs[both[ok]] = restored(self.logs[safe[ok]])
-        return has_c, known, logs, np.where(has_c, restored(self.escapes[np.minimum(c, n - 1)]), 0.0)
+        logs[both[ok]] = restored(self.logs[at[ok]])
+        return has_c[c], known, logs, escape[c]

@@ -373,7 +373,7 @@ def test_trie_finds_its_pairs_and_no_others(tmp_path):
     logs = -r.random(len(c)) * 5
     t = trie.BigramTrie.build(c, w, logs, -np.ones(len(np.unique(c))))
     t = trie.BigramTrie.load(str(tmp_path / "t"), t.save(str(tmp_path / "t")))
-    has_c, known, log, esc = t.mapped().query(*(x.ravel().astype(np.uint64) for x in np.meshgrid(np.arange(70), np.arange(70))))
+    has_c, known, log, esc = t.mapped().query(np.arange(70, dtype=np.uint64), np.arange(70, dtype=np.uint64), *(x.ravel() for x in np.meshgrid(np.arange(70), np.arange(70))))
     grid = [(a, b) for b in range(70) for a in range(70)]
     at = {p: i for i, p in enumerate(pairs)}
     assert [bool(k) for k in known] == [p in at for p in grid]
