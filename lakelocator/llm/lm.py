@@ -48,7 +48,7 @@ def shard_of(context: np.ndarray, word: np.ndarray, hot: np.ndarray, shards: int
 
 
 def packing(hot: np.ndarray, shards: int):
-    """Batches of (doc_id, text, held_out) to packed pairs by shard; shard -1 packs the texts themselves."""
+    """Batches of (doc_id, text, held_out) to packed pairs by shard; negative shards pack the texts themselves, by part."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher, part, base, held = WordHasher(), TaskContext.get().partitionId(), 0, []
@@ -84,7 +84,7 @@ def packing(hot: np.ndarray, shards: int):
                 idx = np.repeat(np.arange(base, base + j - i), n + 1)
                 held.append((idx, w1, w2, ~out[i:j][idx - base]))
                 own = ids.slice(i, j - i)
-                rows.append((-1, pack(np.arange(base, base + j - i), own.fill_null(0).to_numpy(), own.is_null().to_numpy(zero_copy_only=False), n + 1, out[i:j])))
+                rows.append((-1 - part, pack(np.arange(base, base + j - i), own.fill_null(0).to_numpy(), own.is_null().to_numpy(zero_copy_only=False), n + 1, out[i:j])))
                 base += j - i
                 if sum(len(x[0]) for x in held) >= FLUSH:
                     yield flush()
