@@ -12,25 +12,33 @@ import time
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACE, UPPER, WORD
+from .common import SPACE, WORD
 
 SYMBOLS = "#*$%&|<>"
 SPACES = " \t\n\x0b\x0c\r"
-SAMPLE = 2000
+SAMPLE = 500
 
 
 def words(text: Column) -> Column:
-    return F.array_remove(F.split(text, f"[{SPACE}]+"), "")
-
-
-def base_columns(text: Column) -> dict[str, Column]:
-    """Counts of characters and lines, for a text that isn't null."""
-    lines = F.filter(F.split(text, "\n"), lambda x: x.rlike(WORD))
-    return {
-        "word_chars": F.length(F.translate(text, SPACES, "")).cast("long"),
-        "n_symbols": (F.length(text) - F.length(F.translate(text, SYMBOLS, ""))).cast("long"),
-        "n_dup_lines": (F.size(lines) - F.size(F.array_distinct(lines))).cast("long"),
+    """Runs of anything but ASCII white space. All white space becomes blanks first: a split at one plain character needs
+    no pattern."""
+    for c in SPACES[1:]:
+        text = F.replace(text, F.lit(c), F.lit(" "))
+    return F.array_remove(F.split(text, " "), "")
+
+
+def with_counts(df: DataFrame) -> DataFrame:
+    """Adds n_words, word_chars, n_symbols, n_lines, n_dup_lines and n_repeat_words to rows with a text that isn't null."""
+    text = F.col("text")
+    df = with_repeats(df.withColumn("_words", words(text)).withColumn("_lines", F.filter(F.split(text, "\n"), lambda x: x.rlike(WORD))))
+    counts = {
+        "n_words": F.size("_words"),
+        "word_chars": F.length(text) - F.regexp_count(text, F.lit(f"[{SPACE}]")),
+        "n_symbols": F.regexp_count(text, F.lit(f"[{SYMBOLS}]")),
+        "n_lines": F.size("_lines"),
+        "n_dup_lines": F.size("_lines") - F.size(F.array_distinct("_lines")),
     }
+    return df.withColumns({k: c.cast("long") for k, c in counts.items()}).drop("_words", "_lines")
 
 
 def with_repeats(df: DataFrame) -> DataFrame:
@@ -45,22 +53,22 @@ def with_repeats(df: DataFrame) -> DataFrame:
 
 
 def default_rules() -> dict[str, Column]:
+    """name -> the condition under which a text fails; rows have text and what with_counts() adds."""
     text, n = F.col("text"), F.col("n_words")
-    share = lambda chars: F.length(text) - F.length(F.translate(text, chars, ""))
-    lines = F.filter(F.split(text, "\n"), lambda x: x.rlike(WORD))
+    count = lambda chars: F.regexp_count(text, F.lit(f"[{chars}]"))
     return {
-        "word_length": (F.length(F.translate(text, SPACES, "")) < 2 * n) | (F.length(F.translate(text, SPACES, "")) > 15 * n),
-        "symbols": 10 * share(SYMBOLS) > n,
-        "shouting": 100 * share(UPPER) > 40 * F.length(text),
-        "digits": 100 * share("0123456789") > 30 * F.length(text),
-        "exclaims": 5 * share("!") > n,
-        "repeated_lines": 100 * (F.size(lines) - F.size(F.array_distinct(lines))) > 50 * F.size(lines),
+        "word_length": (F.col("word_chars") < 2 * n) | (F.col("word_chars") > 15 * n),
+        "symbols": 10 * F.col("n_symbols") > n,
+        "shouting": 100 * count("A-Z") > 40 * F.length(text),
+        "digits": 100 * count("0-9") > 30 * F.length(text),
+        "exclaims": 5 * count("!") > n,
+        "repeated_lines": 100 * F.col("n_dup_lines") > 50 * F.col("n_lines"),
     }
 
 
-def cascade_order(docs: DataFrame, rules: dict[str, Column], sample: int = SAMPLE) -> list[str]:
-    """Names of the rules, by rejections per second on a sample; ties by name. docs has what the rules read."""
-    few = docs.limit(sample).cache()
+def cascade_order(sample: DataFrame, rules: dict[str, Column]) -> list[str]:
+    """Names of the rules, by rejections per second on a sample that has what they read; ties by name."""
+    few = sample.cache()
     total, rate = few.count(), {}
     for name, fails in rules.items():
         began = time.perf_counter()
@@ -85,9 +93,7 @@ def quality(docs: DataFrame, rules: dict[str, Column] | None = None, sample: int
     """
     rules = rules or default_rules()
     own = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    counted = with_repeats(own.withColumn("_words", words(F.col("text"))))
-    counted = counted.select("doc_id", "text", F.size("_words").cast("long").alias("n_words"), "n_repeat_words", *[c.alias(k) for k, c in base_columns(F.col("text")).items()])
-    order = cascade_order(own.withColumn("n_words", F.size(words(F.col("text"))).cast("long")), rules, sample)
+    order = cascade_order(with_counts(own.limit(sample)), rules)
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     kept = F.when(failed, F.lit(False)).otherwise(cascade(rules, order))
-    return counted.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), kept.alias("kept"))
+    return with_counts(own).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), kept.alias("kept"))

@@ -307,7 +307,7 @@ def test_rules(spark, sf, odd):
 
 
 def test_the_order_of_the_cascade_moves_no_verdict(spark, sf):
-    df = spark.read.parquet(f"{sf}/documents.parquet").where("text is not null").withColumn("n_words", F.size(rules.words(F.col("text"))))
+    df = rules.with_counts(spark.read.parquet(f"{sf}/documents.parquet").where("text is not null"))
     own = rules.default_rules()
     a, b = (df.select("doc_id", rules.cascade(own, o)).collect() for o in (list(own), list(own)[::-1]))
     assert sorted(a) == sorted(b) and sorted(rules.cascade_order(df, own)) == sorted(own)
