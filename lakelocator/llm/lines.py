@@ -59,7 +59,8 @@ def spread_lines(docs: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
             yield pa.record_batch({"doc_id": b.column("doc_id"), "n_lines": pa.array(n, pa.int64()), "n_removed": pa.array(m, pa.int64()), "text": pa.array(out, pa.string())})
 
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"))
-    return own.join(lost.select(F.col("doc_id").cast("long").alias("doc_id"), "lost"), "doc_id", "left").mapInArrow(rebuild, "doc_id long, n_lines long, n_removed long, text string")
+    # a merge join at every size: how much boilerplate a corpus has is not bounded
+    return own.join(lost.select(F.col("doc_id").cast("long").alias("doc_id"), "lost").hint("merge"), "doc_id", "left").mapInArrow(rebuild, "doc_id long, n_lines long, n_removed long, text string")
 
 
 def signed(x: int) -> int:
