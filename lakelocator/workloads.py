@@ -51,6 +51,12 @@ def planner(spark: SparkSession, sf_dir: str, name: str, columns: list[str], opt
     return Planner(spark, lake(spark, sf_dir, name), {c: index(spark, sf_dir, name, c, opts=opts).root for c in columns})
 
 
+def kv_table(spark: SparkSession, sf_dir: str, name: str, column: str) -> str:
+    """A table name of this application and scale folder alone: what an earlier one left in the warehouse is not in the way."""
+    own = hashlib.md5(f"{sf_dir} {spark.sparkContext.applicationId}".encode()).hexdigest()[:10]
+    return f"kv_{name}_{column}_{own}"
+
+
 def registry(spark: SparkSession, h: store.IndexHandle) -> DataFrame:
     return spark.createDataFrame(list(store.read_registry(h.root, h.column, None).items()), "file_id int, path string")
 
@@ -83,7 +89,7 @@ def point_latency(spark: SparkSession, sf_dir: str, name: str, column: str, mode
     values = pick(df, column, k)
     own = planner(spark, sf_dir, name, [column]) if mode == "index" else None
     if mode == "kv":
-        h, table = index(spark, sf_dir, name, column), f"kv_{name}_{column}"
+        h, table = index(spark, sf_dir, name, column), kv_table(spark, sf_dir, name, column)
         baselines.kv_build(build.posting_frame(spark, h).select("key", "files"), table)
         names = store.read_registry(h.root, h.column, None)
     if mode == "catalog":
@@ -113,7 +119,7 @@ def locate_latency(spark: SparkSession, sf_dir: str, name: str, column: str, mod
     df = lake(spark, sf_dir, name)
     keys = [encode(v, df.schema[column].dataType) for v in pick(df, column, k)]
     if mode == "kv":
-        table = f"kv_{name}_{column}"
+        table = kv_table(spark, sf_dir, name, column)
         if not spark.catalog.tableExists(table):
             baselines.kv_build(build.posting_frame(spark, h).select("key", "files"), table)
         run = lambda key: baselines.kv_locate(spark, table, [key]).collect()
@@ -137,10 +143,11 @@ def build_compare(spark: SparkSession, sf_dir: str, name: str, column: str) -> D
     began = time.perf_counter()
     files = build.lake_files(lake(spark, sf_dir, name))
     folded = build.collect_postings(lake(spark, sf_dir, name), F.col(column), build.registry_frame(spark, dict(enumerate(files.values(), 1))), len(files))
-    baselines.kv_build(folded, "kv_timed")
+    timed = kv_table(spark, sf_dir, "timed", column)
+    baselines.kv_build(folded, timed)
     kv = time.perf_counter() - began
-    names = spark.table("kv_timed").inputFiles()
-    size = spark.table("kv_timed").select(F.col("_metadata.file_path").alias("p"), F.col("_metadata.file_size").alias("s")).distinct().agg(F.sum("s")).first()[0]
+    names = spark.table(timed).inputFiles()
+    size = spark.table(timed).select(F.col("_metadata.file_path").alias("p"), F.col("_metadata.file_size").alias("s")).distinct().agg(F.sum("s")).first()[0]
     rows = [("index", ours, len(h.rows), r["segment_bytes"], r["root_bytes"], (r["segment_bytes"] + r["root_bytes"]) / total), ("kv", kv, len(names), size, 0, size / total)]
     return spark.createDataFrame(rows, "mode string, seconds double, objects int, bytes long, root_bytes int, overhead double")
 
