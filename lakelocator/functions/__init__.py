@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
 from ..index.lookup import Locator
+from ..index.store import IndexHandle
+from ..sources.storage import RangeReader
 
 
 def pick(df: DataFrame, column: str, k: int = 10, seed: int = 42) -> list:
@@ -31,3 +33,20 @@ def register_locate(spark: SparkSession, root: str, column: str, name: str = "lo
                 yield f, got.level
 
     spark.udtf.register(name, Locate)
+
+
+def register_block_table(spark: SparkSession, h: IndexHandle, name: str = "block_table") -> None:
+    """SQL: select * from block_table(segment number), the borders and sizes of the segment's blocks."""
+    root, column, generation = h.root, h.column, h.generation
+
+    @udtf(returnType=f"block long, lo {h.kind}, hi {h.kind}, n_values long, offset long, length long")
+    class Blocks:
+        def __init__(self):
+            self.at = Locator(root, column, generation=generation)
+            self.handle = self.at.handle(RangeReader())
+
+        def eval(self, segment):
+            t = self.at.table(self.handle, segment, RangeReader())
+            yield from zip(range(len(t.mins)), t.mins, t.maxs, t.counts, t.offsets, t.lengths, strict=True)
+
+    spark.udtf.register(name, Blocks)

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import baselines, costs, operators, streaming, workloads
-from .functions import pick, register_locate
+from .functions import pick, register_block_table, register_locate
 from .index import build, store
 from .index.keys import key_column
 from .index.lookup import Locator, MetadataCache, locate_frame
@@ -194,6 +194,18 @@ def udtf_locate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 add("udtf_locate", udtf_locate, f"select distinct {LABEL['orders']} as label from orders where o_custkey in (select v from {picks_sql('orders', 'o_custkey', 1)})")
 
+
+
+def udtf_block_table(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The block tables of all segments, each read where its row of the directory is."""
+    h = workloads.index(spark, sf_dir, "orders_lake", "o_custkey", opts=EXACT)
+    register_block_table(spark, h)
+    spark.range(len(h.rows)).createOrReplaceTempView("segment_numbers")
+    return spark.sql("select s.id as segment, b.block, b.lo, b.hi, b.n_values from segment_numbers s, lateral block_table(s.id) b")
+
+
+add("udtf_block_table", udtf_block_table, ORACLE_SQL["blocks_orders_exact"])
+
 # --- point queries
 ORD = "o_orderkey, o_custkey, o_orderstatus, o_totalprice, o_orderpriority"
 
@@ -394,6 +406,39 @@ add("stream_tumbling", stream_windows("tumbling"), "select cast(floor(epoch(ts)
 add("stream_sliding", stream_windows("sliding"), "select cast(floor(epoch(ts) / 10800) * 10800 - k * 10800 as bigint) as start, count(*) n from events, (select unnest([0, 1]) k) group by 1")
 
 
+def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The files of the events lake as a stream; times are instants, as watermarks ask for."""
+    source = spark.readStream.schema(t(spark, sf_dir, "events").schema).parquet(workloads.lake_root(spark, sf_dir, "events_lake"))
+    return source.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def stream_session(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = streaming.drained(streaming.sessions(event_stream(spark, sf_dir), "user_id", "ts", "6 hours"), "session_rows")
+    return found.select("user_id", F.unix_micros("start").alias("start"), "n")
+
+
+def stream_dedupe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every file is delivered twice; each event comes out once."""
+    twice = event_stream(spark, sf_dir).unionByName(event_stream(spark, sf_dir))
+    return streaming.drained(streaming.dedupe(twice, "ts", ["event_id"], "1 day"), "deduped_rows", "append").select("event_id", "user_id")
+
+
+def stream_static_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    watched = t(spark, sf_dir, "customer").where("c_mktsegment = 'BUILDING'").select(F.col("c_custkey").alias("user_id"))
+    return streaming.drained(streaming.alert(event_stream(spark, sf_dir), watched, "user_id"), "alert_rows", "append").select("event_id", "user_id")
+
+
+def stream_stateful(spark: SparkSession, sf_dir: str) -> DataFrame:
+    seen = streaming.drained(streaming.last_seen(event_stream(spark, sf_dir), "user_id", "ts"), "seen_rows", "append")
+    return seen.groupBy("user_id").agg(F.max("last_us").alias("last_us"), F.max("n").alias("n"))
+
+
+add("stream_session", stream_session, "with d as (select user_id, ts, case when ts - lag(ts) over w < interval 6 hour then 0 else 1 end s from events window w as (partition by user_id order by ts)), g as (select user_id, ts, sum(s) over (partition by user_id order by ts range unbounded preceding) g from d) select user_id, epoch_us(min(ts)) as start, count(*) n from g group by user_id, g")
+add("stream_dedupe", stream_dedupe, "select event_id, user_id from events")
+add("stream_static_join", stream_static_join, "select event_id, user_id from events where user_id in (select c_custkey from customer where c_mktsegment = 'BUILDING')")
+add("stream_stateful", stream_stateful, "select user_id, epoch_us(max(ts)) last_us, count(*) n from events group by 1")
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Build the index, look keys up, read their files: rows of the ten picked customers."""
     return QUERIES["latency_index"](spark, sf_dir)

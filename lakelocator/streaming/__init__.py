@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterable, Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -51,3 +54,18 @@ def dedupe(df: DataFrame, ts: str, keys: list[str], delay: str) -> DataFrame:
 def alert(df: DataFrame, watched: DataFrame, key: str) -> DataFrame:
     """Stream-static join with watched keys."""
     return df.join(watched.select(key).distinct(), key, "left_semi")
+
+
+def last_seen(df: DataFrame, by: str, ts: str) -> DataFrame:
+    """(by, last_us, n): for each key of a micro-batch its latest time and its rows so far, kept as state by key."""
+
+    def step(key: tuple, frames: Iterable[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+        last, n = state.get if state.exists else (None, 0)
+        for f in frames:
+            top = int(f["us"].max())
+            last, n = top if last is None else max(last, top), n + len(f)
+        state.update((last, n))
+        yield pd.DataFrame({by: [key[0]], "last_us": [last], "n": [n]})
+
+    rows = df.where(F.col(by).isNotNull() & F.col(ts).isNotNull()).select(F.col(by).cast("long").alias(by), F.unix_micros(ts).alias("us"))
+    return rows.groupBy(by).applyInPandasWithState(step, f"{by} long, last_us long, n long", "last_us long, n long", "append", "NoTimeout")
