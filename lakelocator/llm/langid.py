@@ -17,6 +17,9 @@ from pyspark.sql import types as T
 DICT_DOCS, PART, DICT_BYTES = 400, 1000, 128 << 10
 #: Texts of less than SHORT bytes are worth the higher level.
 LEVEL, SHORT, SHORT_LEVEL = 5, 1500, 12
+#: Bytes that are encoded at once, each time with the dictionary alone as history: few against the dictionary, so that it
+#: counts everywhere in a text and the margin does not shrink with the length.
+BLOCK = 16 << 10
 #: Rejected: the second best encoding is less than this share longer.
 MARGIN = 0.002
 LETTER = re.compile(r"[^\W\d_]")
@@ -57,7 +60,8 @@ class Compressors:
         if text is None or not self.langs or not LETTER.search(text):
             return "und", 0.0, 0.0
         raw = text.lower().encode()
-        sizes = sorted((len(c.compress(raw)) + name, k) for (k, name), c in zip(self.langs, self.short if len(raw) < SHORT else self.long, strict=True))
+        blocks = [raw[i : i + BLOCK] for i in range(0, len(raw), BLOCK)]
+        sizes = sorted((sum(len(c.compress(b)) for b in blocks) + name, k) for (k, name), c in zip(self.langs, self.short if len(raw) < SHORT else self.long, strict=True))
         best, lang = sizes[0]
         margin = (sizes[1][0] - best) / sizes[1][0] if len(sizes) > 1 else 1.0
         return lang, min(1.0, 0.5 + 5 * margin), margin
@@ -67,7 +71,7 @@ def identify(docs: DataFrame, learned: dict[str, tuple[float, bytes]], margin: f
     """docs with lang_id, a struct of lang, score and rejected: `und`, or a margin below the given one.
 
     Of ties the first language in code point order wins (and is rejected). Null, empty and letterless texts are `und`
-    with score 0. Every text is encoded as a whole. All columns of docs stay, whatever they are called.
+    with score 0. Every text is encoded to its end, in blocks whose sizes add up. All columns of docs stay, whatever they are called.
     """
     sent = docs.sparkSession.sparkContext.broadcast(learned)
     kind = pa.struct([("lang", pa.string()), ("score", pa.float64()), ("rejected", pa.bool_())])

@@ -264,6 +264,30 @@ def test_language(spark, odd):
     assert langid.learn(odd.limit(0)) == {} and {r.lang_id.lang for r in langid.identify(odd, {}).collect()} == {"und"}
 
 
+@pytest.fixture(scope="module")
+def spoken(spark):
+    """What is learned from sf0.1 and, by language, its held-out and its learned texts, each once."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet").where("lang is not null and length(text) > 0")
+    rows = docs.select("lang", "text").dropDuplicates(["text"]).orderBy("text").collect()
+    return langid.learn(docs.where(queries.fold() != 0)), {k: [r.text for r in rows if r.lang == k] for k in ("en", "fr", "de", "es")}
+
+
+def spoken_text(texts, size, at=0):
+    """That many characters at least of texts joined, from the given one on, around again if they run out."""
+    out, n = [], 0
+    while n < size:
+        out.append(texts[at % len(texts)])
+        n, at = n + len(out[-1]) + 1, at + 1
+    return "\n".join(out)
+
+
+@pytest.mark.parametrize("head,n,rest,m", [("de", 100_000, "en", 500_000), ("en", 500_000, "de", 2_600_000)])
+def test_a_long_text_is_judged_by_all_of_it(spoken, head, n, rest, m):
+    learned, texts = spoken
+    lang, _, margin = langid.Compressors(learned).predict(spoken_text(texts[head], n) + "\n" + spoken_text(texts[rest], m))
+    assert lang == rest and margin >= langid.MARGIN
+
+
 # --- 6 lines -----------------------------------------------------------------------------------------------------
 
 
