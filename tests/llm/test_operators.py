@@ -288,6 +288,14 @@ def test_a_long_text_is_judged_by_all_of_it(spoken, head, n, rest, m):
     assert lang == rest and margin >= langid.MARGIN
 
 
+def test_a_clean_text_is_kept_at_any_length(spoken):
+    learned, texts = spoken
+    use = langid.Compressors(learned)
+    for size in (100_000, 12_000_000):
+        lang, _, margin = use.predict(spoken_text(texts["en"], size))
+        assert lang == "en" and margin > 10 * langid.MARGIN
+
+
 # --- 6 lines -----------------------------------------------------------------------------------------------------
 
 
