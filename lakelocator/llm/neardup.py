@@ -28,13 +28,22 @@ NODE, BLOCK, BLOCK_SHINGLES = 256, 512, 400_000
 FIRST_DEPTH, LAST_DEPTH = 2, 8
 
 
-def trees_for(similarity: float, recall: float, depth: int = 6) -> int:
-    """Trees needed so that a pair at the given similarity meets, at that depth, in one of them with that probability."""
-    more, out = 1 / similarity - 1, 0.0
+def trees_for(similarity: float, recall: float, depth: int = LAST_DEPTH) -> int:
+    """Trees needed so that a pair at the given similarity meets, at that depth, in one of them with that probability. All
+    trees read the same signatures, so that the chance is that over the number of positions in which the pair agrees."""
+    if not recall < 1:
+        raise ValueError(f"recall {recall}: no number of trees is certain")
+    more = 1 / similarity - 1
+    agree = [math.comb(POSITIONS, n) * similarity**n * (1 - similarity) ** (POSITIONS - n) for n in range(POSITIONS + 1)]
+    lost = np.zeros(POSITIONS + 1)
+    share = np.arange(POSITIONS + 1) / POSITIONS
     for _ in range(depth):  # chance that all of a pair's shared paths have ended
-        one = 1 - similarity + similarity * out
-        out = one * (1 - more + more * one)
-    return math.ceil(math.log(1 - recall) / math.log(out))
+        one = 1 - share + share * lost
+        lost = one * (1 - more + more * one)
+    trees = 1
+    while agree @ lost**trees > 1 - recall:
+        trees += 1
+    return trees
 
 
 def signing(k: int):

@@ -212,6 +212,26 @@ def test_more_trees_for_more_recall():
     assert neardup.trees_for(0.8, 0.999) < neardup.trees_for(0.8, 0.99999) and neardup.trees_for(0.9, 0.999) <= neardup.trees_for(0.7, 0.999)
 
 
+@pytest.mark.parametrize("similarity", [0.8, 0.85])
+def test_pairs_at_the_threshold_meet_at_the_last_level(similarity):
+    """Signatures of pairs that have nothing in common with any other pair, walked down to the last level of all trees."""
+    r, pairs = np.random.default_rng(7), 30_000
+    a, b = (r.integers(0, 1 << 32, (pairs, neardup.POSITIONS), dtype=np.uint32) for _ in range(2))
+    b = np.where(r.random(a.shape) < similarity, a, b)
+    met = np.zeros(pairs, bool)
+    for t in range(neardup.trees_for(similarity, 0.9999)):
+        ends = []
+        for sig in (a, b):
+            row = np.flatnonzero(~met)
+            path = np.full(len(row), tokens.mix(np.array([t + 1], np.uint64))[0])
+            for _ in range(neardup.LAST_DEPTH):
+                path, came = neardup.children(path, sig[row], 1 / similarity - 1)
+                row = row[came]
+            ends.append((path, row))
+        met[ends[0][1][np.isin(ends[0][0], ends[1][0])]] = True
+    assert (~met).sum() <= 10  # 3 are expected
+
+
 # --- 4 mixing ----------------------------------------------------------------------------------------------------
 
 
