@@ -134,13 +134,14 @@ def rows_of(spark: SparkSession, found: dict) -> DataFrame:
 add("locate_many", lambda s, d: rows_of(s, Locator((h := workloads.index(s, d, "orders_lake", "o_custkey")).root, h.column).locate_many(pick(workloads.lake(s, d, "orders_lake"), "o_custkey", 50) + [-1, 10**9])), LOCATED.format(k="o_custkey", label=LABEL["orders"], t="orders", p=picks_sql("orders", "o_custkey", 50)))
 
 
-def locate_joined(spark: SparkSession, sf_dir: str) -> DataFrame:
+def locate_joined(spark: SparkSession, sf_dir: str, where: str = "o_custkey % 50 = 7") -> DataFrame:
     h = workloads.index(spark, sf_dir, "lineitem_lake", "l_orderkey")
-    keys = spark.read.parquet(f"{sf_dir}/orders.parquet").where("o_custkey % 50 = 7").select(F.col("o_orderkey").alias("key"))
+    keys = spark.read.parquet(f"{sf_dir}/orders.parquet").where(where).select(F.col("o_orderkey").alias("key"))
     return locate_frame(spark, h, keys).select("key", F.size("files").cast("long").alias("n_files"))
 
 
 add("join_keys_to_postings", locate_joined, f"select l_orderkey as \"key\", count(distinct {LABEL['lineitem']}) n_files from lineitem where l_orderkey in (select o_orderkey from orders where o_custkey % 50 = 7) group by 1")
+add("join_keys_to_postings_all", lambda s, d: locate_joined(s, d, "true"), f"select l_orderkey as \"key\", count(distinct {LABEL['lineitem']}) n_files from lineitem where l_orderkey in (select o_orderkey from orders) group by 1")
 
 
 def range_labels(spark: SparkSession, sf_dir: str, name: str, column: str, low, high) -> DataFrame:
@@ -375,6 +376,7 @@ for _h in ("merge", "shuffle_hash"):
     add(f"join_{_h}", lambda s, d, h=_h: t(s, d, "orders").hint(h).join(t(s, d, "lineitem"), F.expr("o_orderkey = l_orderkey")).groupBy("o_orderstatus").agg(F.count("*").alias("n")), "select o_orderstatus, count(*) n from orders join lineitem on o_orderkey = l_orderkey group by 1")
 add("join_left", lambda s, d: t(s, d, "orders").join(t(s, d, "lineitem"), F.expr("o_orderkey = l_orderkey"), "left").groupBy("o_orderkey").agg(F.count("l_orderkey").alias("n")), "select o_orderkey, count(l_orderkey) n from orders left join lineitem on o_orderkey = l_orderkey group by 1")
 add("join_full", lambda s, d: t(s, d, "customer").where("c_custkey % 2 = 0").select("c_custkey").join(t(s, d, "orders").where("o_custkey % 3 = 0").select("o_custkey").distinct(), F.expr("c_custkey = o_custkey"), "full"), "select c_custkey, o_custkey from (select c_custkey from customer where c_custkey % 2 = 0) full join (select distinct o_custkey from orders where o_custkey % 3 = 0) on c_custkey = o_custkey")
+add("join_full_all", lambda s, d: t(s, d, "events").select("event_id").join(t(s, d, "lineitem").select("l_orderkey").distinct(), F.expr("event_id = l_orderkey"), "full"), "select event_id, l_orderkey from events full join (select distinct l_orderkey from lineitem) on event_id = l_orderkey")
 add("join_semi", lambda s, d: t(s, d, "customer").join(t(s, d, "orders"), F.expr("c_custkey = o_custkey"), "left_semi").select("c_custkey", "c_name"), "select c_custkey, c_name from customer where c_custkey in (select o_custkey from orders)")
 add("join_anti", lambda s, d: t(s, d, "orders").join(t(s, d, "lineitem"), F.expr("o_orderkey = l_orderkey"), "left_anti").select("o_orderkey"), "select o_orderkey from orders where o_orderkey not in (select l_orderkey from lineitem)")
 add("join_theta", lambda s, d: t(s, d, "nation").join(F.broadcast(t(s, d, "region")), F.expr("n_regionkey <= r_regionkey")).groupBy("r_name").agg(F.count("*").alias("n")), "select r_name, count(*) n from nation join region on n_regionkey <= r_regionkey group by 1")

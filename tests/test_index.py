@@ -209,6 +209,18 @@ def test_queries_agree_with_their_sql(spark, sf, name):
     assert sorted(str(tuple(r[want.columns.index(c)] for c in cols)) for r in want.fetchall()) == sorted(str(tuple(r[c] for c in cols)) for r in got.collect())
 
 
+@pytest.mark.parametrize("name,least", [("join_keys_to_postings_all", 1400), ("join_full_all", 1400)])
+def test_joins_run_over_whole_tables(spark, sf, name, least):
+    con = duckdb.connect()
+    for t in ("orders", "lineitem", "events"):
+        con.sql(f"create view {t} as select * from '{sf}/{t}.parquet'")
+    assert "%" not in queries.ORACLE_SQL[name].replace("l_partkey % 2", "")
+    want = con.sql(queries.ORACLE_SQL[name])
+    got = queries.QUERIES[name](spark, sf)
+    rows = [tuple(r) for r in got.select(want.columns).collect()]
+    assert len(rows) >= least and sorted(map(str, rows)) == sorted(map(str, want.fetchall()))
+
+
 def test_the_build_shuffles_ids_not_paths(spark, sf):
     root = workloads.lake_root(spark, sf, "orders_lake")
     df = open_lake(spark, root)
