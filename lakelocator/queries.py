@@ -154,7 +154,7 @@ add("locate_prefix", lambda s, d: range_labels(s, d, "customer_lake", "c_name",
 
 
 def absent(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Absent keys at both ends and in every gap: found, and reads without and with caches."""
+    """Absent keys at both ends: found, and reads without and with caches."""
     h = workloads.index(spark, sf_dir, "lineitem_lake", "l_orderkey", opts=EXACT)
     rows = []
     for kind, key in (("below", -1), ("above", 10**12)):
