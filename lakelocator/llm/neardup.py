@@ -3,8 +3,9 @@
 Every document becomes the set of its distinct word shingles. Equal sets fold into one representative. Each of several
 independent trees then branches: a node picks, from its own path alone, one signature position or now and then two, and
 sends each member on under the value found there; members of similar sets keep meeting. Nodes of few members are
-compared exhaustively by their sketches; large ones branch on, and what no level parts is linked as a whole. The loosely
-linked clusters are candidates only: each is confirmed on full sets. Clusters beyond a task's bound are cut in blocks that
+compared exhaustively by their sketches. In a large node all members are compared with one of them, the pivot, row by row.
+Those that agree with it are one cluster already; if the others fit in a task, they are compared with all members, in parts
+of bounded size, and the node is done. Only nodes with more others branch on. The loosely linked clusters are candidates only: each is confirmed on full sets. Clusters beyond a task's bound are cut in blocks that
 share a pivot; then every member outside a cluster's largest confirmed component is compared with all the others, so that
 no pair of different components stays unseen.
 """
@@ -13,18 +14,20 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterable, Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, discard, group_bounds, staged, whole_groups
+from .common import components, discard, group_bounds, local_forest, staged, whole_groups
 from .tokens import GOLDEN, M1, M2, WordHasher, hashed_words, mix, shingles
 
 POSITIONS = 64
-#: A node of more members branches; a block of more members or shingles is cut.
-NODE, BLOCK, BLOCK_SHINGLES = 256, 512, 400_000
+#: A node of more members than NODE is large. Of such a node, so many members as PART and as many others at most meet in a
+#: task. A block of more members or shingles than those of BLOCK is cut.
+NODE, PART, BLOCK, BLOCK_SHINGLES = 256, 4096, 512, 400_000
 FIRST_DEPTH, LAST_DEPTH = 2, 8
 
 
@@ -75,10 +78,11 @@ SIGNED = "doc_id long, n_shingles long, k1 long, k2 long, sig binary"
 
 def children(path: np.ndarray, sig: np.ndarray, more: float) -> tuple[np.ndarray, np.ndarray]:
     """Next paths of members at nodes, and the rows they come from. Which positions a node looks at follows from its
-    path alone: one always, a second with the chance that keeps the expected number of shared paths level."""
+    path alone: one always, a second with the chance that keeps the expected number of shared paths level. No pair of
+    path and row comes out twice."""
     first = (mix(path ^ M1) % np.uint64(POSITIONS)).astype(np.int64)
     second = (mix(path ^ M2) % np.uint64(POSITIONS)).astype(np.int64)
-    twice = np.flatnonzero(mix(path ^ GOLDEN) < np.uint64(int(more * 2.0**64)))
+    twice = np.flatnonzero((mix(path ^ GOLDEN) < np.uint64(int(more * 2.0**64))) & (first != second))
     row = np.concatenate([np.arange(len(path)), twice])
     at = np.concatenate([first, second[twice]])
     return mix(mix(path[row] + at.astype(np.uint64)) ^ sig[row, at].astype(np.uint64)), row
@@ -114,35 +118,82 @@ def branched(more: float):
     return run
 
 
+def meeting(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Sorted (path, rep) without the nodes of one member."""
+    for t in whole_groups(batches, ["path"]):
+        path = t.column("path").to_numpy()
+        same = np.concatenate([[False], path[1:] == path[:-1], [False]])
+        yield from t.filter(pa.array(same[1:] | same[:-1])).combine_chunks().to_batches()
+
+
+def sketches_of(column: pa.ChunkedArray | pa.Array) -> np.ndarray:
+    return np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(-1, POSITIONS)
+
+
+def by_pivot(least: float):
+    """Members of large nodes with the node's pivot and both sketches: whether the sketches agree."""
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            if b.num_rows:
+                near = (sketches_of(b.column("sketch")) == sketches_of(b.column("other"))).sum(1) >= least * POSITIONS
+                yield pa.record_batch([b.column("path"), b.column("rep"), b.column("pivot"), b.column("n"), pa.array(near)], names=["path", "rep", "pivot", "n", "near"])
+
+    return run
+
+
+def grown(rep: np.ndarray, sk: np.ndarray, least: float) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Links of the components in which sketches agree. One component grows after another; only those outside are compared."""
+    free = np.arange(len(rep))
+    while len(free) > 1:
+        todo, free = [free[0]], free[1:]
+        root = todo[0]
+        while todo and len(free):
+            near = (sk[free] == sk[todo.pop()]).sum(1) >= least * POSITIONS
+            if near.any():
+                got, free = free[near], free[~near]
+                todo += got.tolist()
+                yield np.full(len(got), rep[root]), rep[got]
+
+
+def outsider_links(least: float):
+    """Sorted parts of nodes (path, part, role, rep, sketch): others (role 0, the same in all parts) and members that agree
+    with the pivot (role 1). Links of the others with one another, and of each with one member at most: those are one
+    cluster."""
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in whole_groups(batches, ["path", "part"]):
+            rep, part, role, sk = t.column("rep").to_numpy(), t.column("part").to_numpy(), t.column("role").to_numpy(), sketches_of(t.column("sketch"))
+            at, links = group_bounds([t.column("path").to_numpy(), part]), [(rep[:0], rep[:0])]
+            for i, j in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
+                m = i + int((role[i:j] == 0).sum())
+                if part[i] == 0:
+                    links += grown(rep[i:m], sk[i:m], least)
+                for x in range(i, m):
+                    near = np.flatnonzero((sk[m:j] == sk[x]).sum(1) >= least * POSITIONS)[:1]
+                    links.append((np.full(len(near), rep[x]), rep[m + near]))
+            a, b = (np.concatenate(x) for x in zip(*links, strict=True))
+            yield pa.record_batch({"a": a, "b": b})
+
+    return run
+
+
 def leaf_links(least: float):
     """Sorted leaves (path, rep, sketch) to links of their components, where a link means that the sketches agree in
     that share of the positions at least."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in whole_groups(batches, ["path"]):
-            path, rep = t.column("path").to_numpy(), t.column("rep").to_numpy()
-            sk = np.frombuffer(b"".join(t.column("sketch").to_pylist()), np.uint8).reshape(-1, POSITIONS)
+            path, rep, sk = t.column("path").to_numpy(), t.column("rep").to_numpy(), sketches_of(t.column("sketch"))
             at = group_bounds([path])
-            a, b = [], []
             size = np.diff(at)
             two = at[:-1][size == 2]
             ok = two[(sk[two] == sk[two + 1]).sum(1) >= least * POSITIONS]
-            a.append(rep[ok])
-            b.append(rep[ok + 1])
+            links = [(rep[ok], rep[ok + 1])]
             for i, j in zip(at[:-1][size > 2].tolist(), at[1:][size > 2].tolist(), strict=True):
-                r, s = rep[i:j], sk[i:j]
-                free = np.arange(j - i)
-                while len(free) > 1:  # grow one component after another; only those outside are compared
-                    todo, free = [free[0]], free[1:]
-                    root = todo[0]
-                    while todo and len(free):
-                        near = (s[free] == s[todo.pop()]).sum(1) >= least * POSITIONS
-                        if near.any():
-                            got, free = free[near], free[~near]
-                            todo += got.tolist()
-                            a.append(np.full(len(got), r[root]))
-                            b.append(r[got])
-            yield pa.record_batch({"a": np.concatenate(a), "b": np.concatenate(b)})
+                links += grown(rep[i:j], sk[i:j], least)
+            a, b = (np.concatenate(x) for x in zip(*links, strict=True))
+            yield pa.record_batch({"a": a, "b": b})
 
     return run
 
@@ -208,28 +259,35 @@ def confirmed(k: int, num: int, den: int):
 def candidate_clusters(reps: DataFrame, similarity: float, recall: float) -> DataFrame:
     """(v, root): loosely linked clusters of representatives (rep, n_shingles, sig) that share leaves of the trees."""
     more, least = 1 / similarity - 1, similarity - 4.5 * math.sqrt(similarity * (1 - similarity) / POSITIONS)
-    sigs = reps.select("rep", "sig")
-    rows = staged(sigs.mapInArrow(rooted(trees_for(similarity, recall), more), "path long, rep long").distinct())
-    edges = None
+    sigs, sketches, found = reps.select("rep", "sig"), reps.select("rep", "sketch"), []
+    node, link = "path long, rep long", "a long, b long"
+    rows = staged(sigs.mapInArrow(rooted(trees_for(similarity, recall), more), node))
     for depth in range(FIRST_DEPTH, LAST_DEPTH + 1):
-        sizes = rows.groupBy("path").agg(F.count("*").alias("n")).where("n > 1")
-        sized = staged(rows.join(sizes, "path"))
+        pivot = F.min_by("rep", F.xxhash64("path", "rep")).alias("pivot")
+        large = rows.groupBy("path").agg(F.count("*").alias("n"), pivot).where(F.col("n") > NODE)
+        large = staged(large.join(sketches.select(F.col("rep").alias("pivot"), F.col("sketch").alias("other")), "pivot"))
+        leaves = rows.join(large.select("path"), "path", "left_anti").repartition("path").sortWithinPartitions("path", "rep").mapInArrow(meeting, node)
+        found.append(staged(leaves.join(sketches, "rep").repartition("path").sortWithinPartitions("path", "rep").mapInArrow(leaf_links(least), link).mapInArrow(local_forest, link)))
+        if large.isEmpty():
+            break
+        judged = staged(rows.join(large, "path").join(sketches, "rep").mapInArrow(by_pivot(least), "path long, rep long, pivot long, n long, near boolean"))
+        far = judged.where("not near")
+        others = staged(far.groupBy("path").agg(F.count("*").alias("others")))
+        found.append(judged.where("near and rep <> pivot").select(F.col("pivot").alias("a"), F.col("rep").alias("b")))
+        few, many = others.where(F.col("others") <= PART).select("path"), others.where(F.col("others") > PART).select("path")
+        parts = F.ceil(F.col("n") / PART)
+        asked = far.withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), parts - 1))).withColumn("role", F.lit(0))
+        known = judged.where("near").withColumn("part", F.pmod(F.xxhash64("rep"), parts)).withColumn("role", F.lit(1))
+        both = asked.unionByName(known).join(few, "path").select("path", "part", "role", "rep").join(sketches, "rep")
+        found.append(staged(both.repartition("path", "part").sortWithinPartitions("path", "part", "role", "rep").mapInArrow(outsider_links(least), link)))
         discard(rows)
-        sketches = reps.select("rep", "sketch")
-        leaves = sized.where(F.col("n") <= NODE).select("path", "rep").join(sketches, "rep")
-        found = leaves.repartition("path").sortWithinPartitions("path", "rep").mapInArrow(leaf_links(least), "a long, b long").distinct()
-        large = sized.where(F.col("n") > NODE)
+        if many.isEmpty():
+            break
         if depth == LAST_DEPTH:
-            hub = large.groupBy("path").agg(F.min("rep").alias("a"))
-            found = found.unionByName(large.join(hub, "path").where("a <> rep").select("a", F.col("rep").alias("b")))
-        done = staged(found)
-        edges = done if edges is None else edges.unionByName(done)
-        if depth == LAST_DEPTH or large.isEmpty():
-            discard(sized)
+            found.append(far.join(many, "path").select(F.col("pivot").alias("a"), F.col("rep").alias("b")))
             break
-        rows = staged(large.select("path", "rep").join(sigs, "rep").mapInArrow(branched(more), "path long, rep long").distinct())
-        discard(sized)
-    return components(edges)
+        rows = staged(judged.join(many, "path").select("path", "rep").join(sigs, "rep").mapInArrow(branched(more), node))
+    return components(reduce(DataFrame.unionByName, found))
 
 
 def near_duplicates(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, recall: float = 0.9999) -> DataFrame:

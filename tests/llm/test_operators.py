@@ -190,9 +190,10 @@ def test_near_duplicates(spark, sf, odd, monkeypatch):
     assert neardup.near_duplicates(odd).count() == odd.count() and neardup.near_duplicates(odd.limit(0)).count() == 0
 
 
-def test_large_groups_of_near_copies(spark, monkeypatch):
-    """Nodes that no level parts and blocks of a cluster: the same components as by brute force."""
-    for name, n in (("NODE", 4), ("BLOCK", 5), ("LAST_DEPTH", 3)):
+@pytest.mark.parametrize("part", [2, 9, 4096])
+def test_large_groups_of_near_copies(spark, monkeypatch, part):
+    """Nodes that branch to the last level, in parts or in one, and blocks of a cluster: the same components as by brute force."""
+    for name, n in (("NODE", 4), ("PART", part), ("BLOCK", 5), ("LAST_DEPTH", 3)):
         monkeypatch.setattr(neardup, name, n)
     r = np.random.default_rng(5)
     rows = []
