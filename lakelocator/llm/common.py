@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 from collections.abc import Iterable, Iterator
@@ -18,34 +20,71 @@ UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a temporary one where it is unset (tests)."""
+    """The folder that driver and executors share: spark.checkpoint.dir. Where it is unset, a temporary one in local mode;
+    on a cluster that is an error, as each executor would write to a disk of its own."""
     sc = spark.sparkContext
     found = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None)
     if not found:
         now = sc._jsc.sc().getCheckpointDir()
         found = now.get() if now.isDefined() else None
     if not found:
+        if not sc.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir has to name a folder that the driver and all executors share")
         found = "file://" + tempfile.mkdtemp(prefix="llm-stage-")
         sc.setCheckpointDir(found)
     return found.rstrip("/")
 
 
+#: Shuffle files go when the job that wrote a table ends, not when the driver next collects garbage.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+_written: list[tuple[SparkSession, str]] = []
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """A new folder in the shared one. What is not removed before goes when the driver's process ends."""
+    path = f"{shared_dir(spark)}/llm-{uuid.uuid4().hex}"
+    if not _written:
+        atexit.register(sweep)
+    _written.append((spark, path))
+    return path
+
+
 def staged(df: DataFrame) -> DataFrame:
     """df written as Parquet to the shared folder and read again: lineage is cut, lost executors cost a re-read."""
-    path = f"{shared_dir(df.sparkSession)}/llm-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    spark, path = df.sparkSession, shared_folder(df.sparkSession)
+    before = spark.conf.get(CLEANUP, None)
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.unset(CLEANUP) if before is None else spark.conf.set(CLEANUP, before)
+    out = spark.read.schema(df.schema).parquet(path)
     out._staged_path = path
     return out
 
 
+def remove(spark: SparkSession, *paths: str) -> None:
+    for path in paths:
+        at = spark._jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+        _written[:] = [x for x in _written if x[1] != path]
+
+
 def discard(*frames: DataFrame) -> None:
     """Delete what staged() wrote, once nothing reads it any more."""
     for df in frames:
         if path := getattr(df, "_staged_path", None):
-            jvm, jsc = df.sparkSession._jvm, df.sparkSession.sparkContext._jsc
-            at = jvm.org.apache.hadoop.fs.Path(path)
-            at.getFileSystem(jsc.hadoopConfiguration()).delete(at, True)
+            remove(df.sparkSession, path)
+
+
+def sweep() -> None:
+    """Removes what is left; where the session has ended already, what is on a local disk."""
+    for spark, path in list(_written):
+        if spark.sparkContext._jsc is None:
+            if path.startswith(("/", "file:/")):
+                shutil.rmtree(path.removeprefix("file:").replace("//", "/"), ignore_errors=True)
+        else:
+            remove(spark, path)
 
 
 def whole_groups(batches: Iterable[pa.RecordBatch], keys: list[str]) -> Iterator[pa.Table]:

@@ -1,14 +1,18 @@
-"""Language-model scores of all texts from a bigram model of the corpus, kept as Elias-Fano tries dealt by context.
+"""Language-model scores of all texts from a trigram model of the corpus, kept in Elias-Fano tries dealt by context.
 
-The tokens of a text are its words and an end. Every pair of neighbours goes, packed by shard, to the shard of its
-context; there the pairs of training texts make a trie with smoothed probabilities, which scores the pairs of all texts.
-A pair that the model lacks pays its context's escape and falls back to the word's own probability: those words alone go
-on to their shards. Only sums by text come back. Contexts that a sample shows to be frequent are dealt by pair, and their
-norms, which no one shard knows, enter at the end. No table of the corpus is broadcast or brought to the driver.
+The tokens of a text are its words and an end; a token's context is the two words before it, that of the first token the
+start alone. Interpolated Witten-Bell smoothing: with c the training count of an n-gram, C that of its context and D the
+number of the context's distinct successors, p = (c + D q) / (C + D), where q is the probability of the next lower order;
+a word by itself has (c + 0.5) / (N + 0.5 (V + 1)). The probabilities of all words and of an unknown one sum to one.
 
-With c the training count of a pair, C of its context and D the number of the context's distinct successors: c / (C + D)
-for known pairs, escape D / (C + D) (method C of prediction by partial matching), and (c + 0.5) / (N + 0.5 (V + 1)) for a
-word by itself.
+Three steps, each on its own tables. Packing turns texts into distinct trigrams with counts, flush by flush, by shard of
+the middle word, so that a word, its successors and those of every pair that ends in it share a shard. Building merges a
+shard's counts and saves its trie in the shared folder. Asking maps the saved trie and answers the flushes' trigrams by
+successor search. Only codes come back; a last step adds up the texts of a flush. The steps run in rounds, each for some of
+the shards: what is on disk at a time is that of one round.
+
+A word that makes up more than a part of a shard is dealt by the pair of its predecessor and itself, such a pair by the
+trigram; their norms, which no one shard knows, are added up at the end. That moves work, and results by rounding only.
 """
 
 from __future__ import annotations
@@ -23,274 +27,383 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import staged, whole_groups
+from ..sources.storage import RangeReader, write_object
+from .common import discard, remove, shared_folder, staged, whole_groups
 from .tokens import WordHasher, hashed_words, mix
-from .trie import BigramTrie, EliasFano
+from .trie import LEAST, Trie, quantised, restored
 
-END, START = mix(np.array([1, 2], np.uint64))
-#: Pairs packed at once; frequent contexts that are dealt by pair, and texts that are looked at to find them.
-FLUSH, HOT, SAMPLE = 600_000, 256, 500
-PACKED = "shard int, part int, payload binary"
-MODEL = "kind string, key int, part int, x long, y long, payload binary"
+END, START, ABSENT = mix(np.array([1, 2, 3], np.uint64))
+#: Tokens of a flush; parts of a shard's fair share from which a word or a pair is dealt apart; rounds.
+FLUSH, SHARE, ROUNDS = 2_000_000, 4, 4
+PACKED = "shard int, part int, flush int, payload binary"
+MODEL = "kind string, shard int, key long, x long, y long, path string"
+SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
 
 def pack(*arrays: np.ndarray) -> bytes:
-    return zstandard.ZstdCompressor(level=1).compress(pickle.dumps(arrays, protocol=5))
+    """Arrays byte plane by byte plane, compressed."""
+    planes = [(x.dtype.str, len(x), np.ascontiguousarray(x).view(np.uint8).reshape(len(x), x.itemsize).T.tobytes()) for x in arrays]
+    return zstandard.ZstdCompressor(level=1).compress(pickle.dumps(planes, protocol=5))
+
 
+def unpack(data: bytes) -> list[np.ndarray]:
+    out = []
+    for kind, n, raw in pickle.loads(zstandard.ZstdDecompressor().decompress(data)):
+        out.append(np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(-1, n).T).view(kind).reshape(n) if n else np.zeros(0, kind))
+    return out
 
-def unpack(data: bytes) -> tuple:
-    return pickle.loads(zstandard.ZstdDecompressor().decompress(data))
 
+def pair_of(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    return mix(mix(a ^ ABSENT) + b)
+
+
+def uniques(*cols: np.ndarray) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
+    """Distinct rows in order, the place of a first of each, and of each row its place among the distinct."""
+    bits = [int(c.max(initial=0)).bit_length() for c in cols]
+    if sum(bits) <= 64:
+        key = np.zeros(len(cols[0]), np.uint64)
+        for c, b in zip(cols, bits, strict=True):
+            key = (key << np.uint64(b)) | c.astype(np.uint64)
+        _, first, inv = np.unique(key, return_index=True, return_inverse=True)
+    else:
+        order = np.lexsort(cols[::-1])
+        new = np.zeros(len(order), bool)
+        new[:1] = True
+        for c in cols:
+            new[1:] |= c[order][1:] != c[order][:-1]
+        inv = np.empty(len(order), np.int64)
+        inv[order] = np.cumsum(new) - 1
+        first = order[new]
+    return [c[first] for c in cols], first, inv
+
+
+def member(x: np.ndarray, of: np.ndarray) -> np.ndarray:
+    """Whether each is one of a sorted array."""
+    return of[np.minimum(np.searchsorted(of, x), len(of) - 1)] == x if len(of) else np.zeros(len(x), bool)
+
+
+class Hot:
+    """Sorted hashes of the words and pairs dealt apart. START is always one of the words."""
+
+    def __init__(self, words: np.ndarray, pairs: np.ndarray, shards: int, rounds: int):
+        self.words, self.pairs, self.shards, self.rounds = np.unique(np.append(words, START)), np.unique(pairs), shards, rounds
+
+    def shard(self, a: np.ndarray, b: np.ndarray, c: np.ndarray) -> np.ndarray:
+        """Shards of trigrams; a is ABSENT for the bigrams that hot words have beside them."""
+        word = member(b, self.words)
+        pair = word & member(pair_of(a, b), self.pairs)
+        key = np.where(word, pair_of(a, b), mix(b))
+        whole = pair | (a == ABSENT)
+        key = np.where(whole, mix(key + c), key)
+        return ((key >> np.uint64(33)) % np.uint64(self.shards)).astype(np.int64)
+
+    def round_of(self, shard: np.ndarray) -> np.ndarray:
+        return shard * self.rounds // self.shards
+
+
+def flushes(batches: Iterable[pa.RecordBatch], tokens: int = FLUSH) -> Iterator[tuple]:
+    """(ids, held out, word hashes, lengths) of about so many tokens of whole texts at a time."""
+    hasher, held, size = WordHasher(), [], 0
+    for b in batches:
+        ids, out = b.column("doc_id"), b.column("held_out").to_numpy(zero_copy_only=False).astype(bool)
+        for i, j, h, at in hashed_words(b.column("text"), hasher):
+            held.append((ids.slice(i, j - i), out[i:j], h, np.diff(at)))
+            size += len(h) + j - i
+            if size >= tokens:
+                yield joined(held)
+                held, size = [], 0
+    if held:
+        yield joined(held)
+
+
+def joined(held: list) -> tuple:
+    ids, out, h, n = zip(*held, strict=True)
+    return pa.concat_arrays(ids), np.concatenate(out), np.concatenate(h), np.concatenate(n)
+
+
+def triples(h: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, ...]:
+    """(predecessor, context, token, text) of all tokens; the first token of a text has predecessor ABSENT."""
+    texts = len(n)
+    doc = np.repeat(np.arange(texts), n + 1)
+    c = np.full(len(h) + texts, END)
+    first = np.concatenate([[0], np.cumsum(n + 1)])[:-1]
+    inner = np.arange(len(h)) + np.repeat(np.arange(texts), n)
+    c[inner] = h
+    b = np.empty_like(c)
+    b[1:] = c[:-1]
+    b[first] = START
+    a = np.empty_like(c)
+    a[1:] = b[:-1]
+    a[first] = ABSENT
+    return a, b, c, doc
+
+
+def census(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Words and pairs that are more than one in 4096 of a flush's contexts, and the flush's size."""
+    for _, _, h, n in flushes(batches):
+        a, b, _, _ = triples(h, n)
+        rows = [("all", 0, len(b))]
+        for kind, x in (("word", b), ("pair", pair_of(a, b)[a != ABSENT])):
+            u, count = np.unique(x, return_counts=True)
+            often = count * 4096 >= len(b)
+            rows += [(kind, int(k), int(v)) for k, v in zip(u[often].view(np.int64), count[often], strict=True)]
+        yield pa.record_batch([pa.array([r[0] for r in rows]), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.int64())], names=["kind", "key", "n"])
+
+
+def packing(hot: Hot, turn: int, folder: str, tokens: int = FLUSH):
+    """Texts to one round's distinct trigrams, packed by shard. What the last step needs of a flush, and nobody else, goes to
+    an object in the folder: the same name and content whenever the task runs."""
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part = TaskContext.get().partitionId()
+        for flush, (ids, out, h, n) in enumerate(flushes(batches, tokens)):
+            a, b, c, doc = triples(h, n)
+            names, rank = np.unique(np.concatenate([c, [END]]), return_inverse=True)
+            rank = rank[:-1].astype(np.uint32)  # of tokens
+            hot_word = member(b, hot.words)
+            # bigrams of hot words are entries of their own; trigrams of hot words point to theirs
+            at = np.flatnonzero(hot_word)
+            (_, _), first, link = uniques(np.searchsorted(hot.words, b[at]), rank[at])
+            two = at[first]
+            train = ~out[doc]
+            own = np.flatnonzero(a != ABSENT)
+            own = own[hot.round_of(hot.shard(a[own], b[own], c[own])) == turn]
+            pointer = np.zeros(len(b), np.uint32)
+            pointer[at] = link
+            shard2 = hot.shard(np.full(len(two), ABSENT), b[two], c[two])
+            mine = np.flatnonzero(hot.round_of(shard2) == turn)
+            count2 = np.bincount(link, train[at], len(two)).astype(np.int64)
+            # distinct trigrams of the round, in order of shard, middle word, successor, predecessor
+            u_b, k_b = np.unique(b[own], return_inverse=True)
+            u_a, k_a = np.unique(a[own], return_inverse=True)
+            _, first, inv = uniques(k_b, rank[own], k_a)
+            count = np.bincount(inv, train[own], len(first)).astype(np.int64)
+            three = own[first]
+            A = np.concatenate([a[three], np.full(len(mine), ABSENT)])
+            B = np.concatenate([b[three], b[two[mine]]])
+            C = np.concatenate([rank[three], rank[two[mine]]])
+            N = np.concatenate([count, count2[mine]])
+            P = np.concatenate([pointer[three], mine.astype(np.uint32)])
+            S = np.concatenate([hot.shard(a[three], b[three], c[three]), shard2[mine]])
+            order = np.argsort(S, kind="stable")
+            place = np.empty(len(order), np.int64)
+            place[order] = np.arange(len(order))
+            cut = np.searchsorted(S[order], np.arange(hot.shards + 1))
+            rows, kept = [], []
+            for s in np.flatnonzero(np.diff(cut)).tolist():
+                e = order[cut[s] : cut[s + 1]]
+                wb, ib = np.unique(B[e], return_inverse=True)
+                wn, both = np.unique(np.concatenate([A[e], names[C[e]]]), return_inverse=True)
+                small = lambda x, m: x.astype(np.uint16 if m <= 65536 else np.uint32)
+                rows.append((s, pack(wb, wn, small(ib, len(wb)), small(both[: len(e)], len(wn)), small(both[len(e) :], len(wn)), N[e].astype(np.uint32))))
+                at_name = np.minimum(np.searchsorted(names, wb), len(names) - 1)
+                kept.append(np.where(names[at_name] == wb, at_name, len(names)).astype(np.uint32))  # START has no name
+            texts = np.argsort(place[inv], kind="stable")
+            runs = np.bincount(place[inv], minlength=len(order))
+            # kinds of entries: 0 plain, 1 of a hot word, 2 of a hot pair, 3 a hot word's bigram
+            pairs = pair_of(A[order], B[order])
+            kind = np.where(A[order] == ABSENT, 3, np.where(member(B[order], hot.words), 1 + member(pairs, hot.pairs), 0)).astype(np.uint8)
+            body = [C[order], P[order], kind, np.searchsorted(hot.pairs, pairs[kind == 2]), np.concatenate([np.zeros(0, np.uint32), *kept]), small_ints(doc[own][texts]), small_ints(runs)]
+            if turn == 0:
+                heads = np.flatnonzero(a == ABSENT)
+                known = np.flatnonzero(member(names, hot.words))
+                body += [ids.fill_null(0).to_numpy(), ids.is_null().to_numpy(zero_copy_only=False), out, small_ints(n + 1), pointer[heads], rank[heads], small_ints(np.searchsorted(hot.words, b[two])), known, np.searchsorted(hot.words, names[known]), np.array([len(names), np.searchsorted(names, END)])]
+            write_object(f"{folder}/{part}-{flush}-{turn}", pack(*body))
+            yield pa.record_batch([pa.array([r[0] for r in rows], pa.int32()), pa.array([part] * len(rows), pa.int32()), pa.array([flush] * len(rows), pa.int32()), pa.array([r[1] for r in rows], pa.binary())], names=["shard", "part", "flush", "payload"])
 
-def shard_of(context: np.ndarray, word: np.ndarray, hot: np.ndarray, shards: int) -> np.ndarray:
-    spread = np.isin(context, hot)
-    return ((np.where(spread, mix(context ^ mix(word)), context) >> np.uint64(33)) % np.uint64(shards)).astype(np.int64)
+    return run
 
 
-def packing(hot: np.ndarray, shards: int):
-    """Batches of (doc_id, text, held_out) to packed pairs by shard; negative shards pack the texts themselves, by part."""
+def small_ints(x: np.ndarray) -> np.ndarray:
+    return x.astype(np.min_scalar_type(int(x.max(initial=0))))
+
+
+def merged(blobs: list[list[np.ndarray]]) -> tuple[np.ndarray, ...]:
+    """Payloads of a shard as (middle words, other words, and of all entries the places and counts)."""
+    words, names = (np.unique(np.concatenate([x[k] for x in blobs])) for k in (0, 1))
+    at = lambda k, of, table: np.concatenate([np.searchsorted(table, x[of])[x[k]] for x in blobs])
+    return words, names, at(2, 0, words), at(3, 1, names), at(4, 1, names), np.concatenate([x[5] for x in blobs]).astype(np.int64)
+
+
+def building(hot: Hot, folder: str):
+    """Packed trigrams, sorted by shard, to a saved trie each. Rows: S the trie, T the counted tokens and words, W and P the
+    norms of hot words and pairs."""
+
+    def one(shard: int, blobs: list[list[np.ndarray]]) -> Iterator[tuple]:
+        words, names, b, a, c, n = merged(blobs)
+        some = n > 0
+        (b, c, a), _, inv = uniques(b[some], c[some], a[some])
+        n = np.bincount(inv, n[some], len(b)).astype(np.int64)
+        own, b = np.unique(b, return_inverse=True)
+        words = words[own]
+        own, both = np.unique(np.concatenate([a, c]), return_inverse=True)
+        names, a, c = names[own], both[: len(a)], both[len(a) :]
+        absent = names[a] == ABSENT if len(a) else np.zeros(0, bool)
+        is_hot, pairs = member(words, hot.words), pair_of(names[a], words[b])
+        counted = ~is_hot[b] | absent
+        (b2, c2), _, of2 = uniques(b, c)
+        n2 = np.bincount(of2, np.where(counted, n, 0), len(b2)).astype(np.int64)
+        total, kinds = np.bincount(b2, n2, len(words)).astype(np.int64), np.bincount(b2[n2 > 0], minlength=len(words))
+        norm = np.where(is_hot, 10.0**-LEAST, np.maximum(total + kinds, 1))
+        b3, c3, a3, n3, pairs = b[~absent], c[~absent], a[~absent], n[~absent], pairs[~absent]
+        order = np.lexsort((c3, a3, b3))
+        b3, c3, a3, n3, pairs = (x[order] for x in (b3, c3, a3, n3, pairs))
+        (hb, ha), first, of3 = uniques(b3, a3)
+        total3, kinds3 = np.bincount(of3, n3, len(hb)).astype(np.int64), np.bincount(of3, minlength=len(hb))
+        apart = is_hot[hb] & member(pairs[first], hot.pairs)
+        norm3 = np.where(apart, 10.0**-LEAST, np.maximum(total3 + kinds3, 1))
+        path = f"{folder}/trie-{shard}"
+        codes = {"two": quantised(n2 / norm[b2]), "three": quantised(n3 / norm3[of3]), "left": np.where(is_hot, 0, quantised(kinds / norm)), "left3": np.where(apart, 0, quantised(kinds3 / norm3))}
+        Trie.build(words, names, np.stack([b2, c2], 1), np.stack([b3, a3, c3], 1), count=total, **codes).save(path)
+        yield "S", shard, 0, 0, 0, path
+        yield "T", shard, 0, int(total[~is_hot].sum()), int((total[~is_hot] > 0).sum()), ""
+        for k in np.flatnonzero(is_hot & (total > 0)):
+            yield "W", shard, int(np.searchsorted(hot.words, words[k])), int(total[k]), int(kinds[k]), ""
+        for k in np.flatnonzero(apart):
+            yield "P", shard, int(np.searchsorted(hot.pairs, pairs[first[k]])), int(total3[k]), int(kinds3[k]), ""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hasher, part, base, held = WordHasher(), TaskContext.get().partitionId(), 0, []
-        rows: list[tuple[int, bytes]] = []
-
-        def flush() -> pa.RecordBatch:
-            idx, w1, w2, train = (np.concatenate(x) for x in zip(*held, strict=True))
-            held.clear()
-            to = shard_of(w1, w2, hot, shards)
-            order = np.lexsort((w1, to))
-            cut = np.searchsorted(to[order], np.arange(shards + 1))
-            for s in range(shards):
-                own = order[cut[s] : cut[s + 1]]
-                if len(own):
-                    u1, i1 = np.unique(w1[own], return_inverse=True)
-                    u2, i2 = np.unique(w2[own], return_inverse=True)
-                    small = lambda x, n: x.astype(np.uint16 if n <= 65536 else np.uint32)
-                    rows.append((s, pack(u1, small(i1, len(u1)), u2, small(i2, len(u2)), idx[own].astype(np.uint32), train[own])))
-            out = pa.record_batch([pa.array([r[0] for r in rows], pa.int32()), pa.array([part] * len(rows), pa.int32()), pa.array([r[1] for r in rows], pa.binary())], names=["shard", "part", "payload"])
-            rows.clear()
-            return out
-
-        for b in batches:
-            ids, out = b.column("doc_id"), b.column("held_out").to_numpy(zero_copy_only=False).astype(bool)
-            for i, j, h, at in hashed_words(b.column("text"), hasher):
-                n = np.diff(at)
-                # each text is START w1 .. wn END; its pairs are n + 1
-                to = at + np.arange(j - i + 1)
-                w1, w2 = np.empty(len(h) + j - i, np.uint64), np.empty(len(h) + j - i, np.uint64)
-                inner = np.arange(len(h)) + np.repeat(np.arange(j - i), n)
-                w1[inner + 1 if len(h) else inner], w1[to[:-1]] = h, START
-                w2[inner], w2[to[1:] - 1] = h, END
-                idx = np.repeat(np.arange(base, base + j - i), n + 1)
-                held.append((idx, w1, w2, ~out[i:j][idx - base]))
-                own = ids.slice(i, j - i)
-                rows.append((-1 - part, pack(np.arange(base, base + j - i), own.fill_null(0).to_numpy(), own.is_null().to_numpy(zero_copy_only=False), n + 1, out[i:j])))
-                base += j - i
-                if sum(len(x[0]) for x in held) >= FLUSH:
-                    yield flush()
-        if held:
-            yield flush()
+        for shard, blobs, _ in shards_of(batches):
+            rows = list(one(shard, blobs))
+            kinds = [pa.string(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.string()]
+            yield pa.record_batch([pa.array(x, k) for x, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["kind", "shard", "key", "x", "y", "path"])
 
     return run
 
 
-def modelling(hot: np.ndarray, shards: int):
-    """Packed pairs, sorted by shard, to each shard's part of the sums and of the model. Kinds of rows: M texts, P sums by
-    text, D what waits for the norms of hot contexts, A words that fall back, U word counts, H norms, T totals."""
-    names = ["kind", "key", "part", "x", "y", "payload"]
-
-    def one(blobs: list[tuple[int, tuple]]) -> Iterator[tuple]:
-        u1, u2 = (np.unique(np.concatenate([x[k] for _, x in blobs])) for k in (0, 2))
-        i1 = np.concatenate([np.searchsorted(u1, x[0]).astype(np.int32)[x[1]] for _, x in blobs])
-        i2 = np.concatenate([np.searchsorted(u2, x[2]).astype(np.int32)[x[3]] for _, x in blobs])
-        train = np.concatenate([x[5] for _, x in blobs])
-        blobs = [(part, x[4]) for part, x in blobs]
-        asked, back = np.unique(i1.astype(np.int64) * len(u2) + i2, return_inverse=True)
-        back = back.astype(np.int32)
-        count = np.bincount(back[train], minlength=len(asked))
-        a1, a2 = asked // len(u2), asked % len(u2)
-        c = np.bincount(a1, count, len(u1)).astype(np.int64)
-        d = np.bincount(a1[count > 0], minlength=len(u1))
-        at_hot = np.searchsorted(hot, u1)
-        is_hot = hot[np.minimum(at_hot, len(hot) - 1)] == u1
-        word_hot = hot[np.minimum(np.searchsorted(hot, u2), len(hot) - 1)] == u2
-        known = np.flatnonzero(count)
-        norm = np.where(is_hot, 0.0, np.log10(np.maximum(c + d, 1)))
-        base = float(np.log10(max(count.max(initial=1), 1)))  # keeps the logs of plain counts at or below 0
-        logs = np.log10(count[known]) - norm[a1[known]] - np.where(is_hot[a1[known]], base, 0)
-        has = np.unique(a1[known])
-        escape = np.where(is_hot[has], 0.0, np.log10(np.maximum(d[has], 1)) - norm[has])
-        trie = BigramTrie.build(u1[a1[known]], u2[a2[known]], logs, escape).mapped()
-        has_c, has_p, log, esc = trie.query(u1, u2, a1, a2)
-        log = log + np.where(is_hot[a1] & has_p, base, 0)
-        value = np.where(has_p, log, np.where(has_c, esc, 0.0))
-        own = np.log10(c + 0.5)
-        token = u1 != START
-        at, gone = 0, []
-        for part, idx in blobs:
-            n = len(idx)
-            b, idx, k1 = back[at : at + n], idx.astype(np.int64), i1[at : at + n]
-            k2, h = i2[at : at + n], is_hot[k1]
-            at += n
-            texts, t = np.unique(idx, return_inverse=True)
-            plain = ~h & token[k1]
-            lacks = ~has_p[b]
-            far = lacks & ~word_hot[k2]
-            add = lambda keep, v: np.bincount(t[keep], v[keep] if v is not None else None, len(texts))
-            yield "P", part, part, 0, 0, pack(texts, add(plain, own[k1]), add(plain & (c[k1] > 0), None), add(np.ones(n, bool), value[b]), add(far, None))
-            for kind, keep, which in (("c", h, at_hot[k1]), ("w", lacks & word_hot[k2], np.searchsorted(hot, u2[k2]))):
-                if keep.any():
-                    both, inv = np.unique(idx[keep] * len(hot) + which[keep], return_inverse=True)
-                    esc_n = np.bincount(inv, lacks[keep], len(both)).astype(np.int64)
-                    yield "D", part, part, int(kind == "w"), 0, pack(both // len(hot), both % len(hot), np.bincount(inv), esc_n)
-            if far.any():
-                gone.append((np.full(int(far.sum()), part, np.int32), idx[far], k2[far]))
-        if gone:
-            parts, idx, k2 = (np.concatenate(x) for x in zip(*gone, strict=True))
-            to = shard_of(u2, u2, hot[:0], shards)[k2]
-            order = np.argsort(to, kind="stable")
-            for g in np.split(order, np.flatnonzero(np.diff(to[order])) + 1):
-                yield "A", int(to[g[0]]), -1, 0, 0, pack(parts[g], idx[g].astype(np.uint32), u2[k2[g]])
-        plain = ~is_hot & token & (c > 0)
-        if plain.any():
-            to = shard_of(u1[plain], u1[plain], hot[:0], shards)
-            yield "U", int(to[0]), -1, 0, 0, pack(u1[plain], c[plain])
-        yield "T", 0, 0, int(c[plain].sum()), int(plain.sum()), b""
-        for k in np.flatnonzero(is_hot & (c > 0)):
-            yield "H", int(at_hot[k]), 0, int(c[k]), int(d[k]), b""
+def shards_of(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple[int, list, list]]:
+    for t in whole_groups(batches, ["shard"]):
+        shard, where = t.column("shard").to_numpy(), list(zip(t.column("part").to_pylist(), t.column("flush").to_pylist(), strict=True))
+        for s in np.unique(shard).tolist():
+            own = np.flatnonzero(shard == s).tolist()
+            yield s, [unpack(t.column("payload")[k].as_py()) for k in own], [where[k] for k in own]
+
+
+def asking(hot: Hot, folder: str):
+    """Packed trigrams, sorted by shard, to codes from the saved tries, payload by payload."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for t in whole_groups(batches, ["shard"]):
-            shard, part, data = t.column("shard").to_numpy(), t.column("part").to_numpy(), t.column("payload")
-            for s in np.unique(shard).tolist():
-                own = np.flatnonzero(shard == s)
-                if s < 0:
-                    rows = (("M", int(part[k]), int(part[k]), 0, 0, data[int(k)].as_py()) for k in own)
-                else:
-                    rows = one([(int(part[k]), unpack(data[int(k)].as_py())) for k in own])
-                held, size = [], 0
-                for r in rows:
-                    held.append(r)
-                    size += len(r[5])
-                    if size > 4 << 20:
-                        yield batch(held)
-                        held, size = [], 0
-                if held:
-                    yield batch(held)
-
-    def batch(rows: list[tuple]) -> pa.RecordBatch:
-        kinds = [pa.string(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary()]
-        return pa.record_batch([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
+        for shard, blobs, where in shards_of(batches):
+            trie = Trie.open(f"{folder}/trie-{shard}")
+            words, names, b, a, c, _ = merged(blobs)
+            (b2, c2), _, at2 = uniques(b, c)
+            (b3, a3), _, at3 = uniques(b, a)
+            (h, t), _, back = uniques(at3, at2)
+            got = trie.query(words, names, np.stack([b2, c2], 1), np.stack([b3, a3], 1), np.stack([h, t], 1))
+            three, left3, two, left = restored(got["three"])[back], restored(got["left3"])[at3], restored(got["two"])[at2], restored(got["left"])[b]
+            word = member(words, hot.words)[b]
+            absent = names[a] == ABSENT
+            pair = word & member(pair_of(names[a], words[b]), hot.pairs)
+            # what hot words leave out is added by the last step; theirs are counts over 10**-LEAST
+            first = np.where(absent, two, np.where(word, three, three + left3 * two))
+            second = np.where(absent | pair, 0.0, np.where(word, left3, left3 * left))
+            first, second, rows, at = quantised(first), quantised(second), [], 0
+            for x in blobs:
+                n = len(x[2])
+                rows.append(pack(small_ints(got["count"][np.searchsorted(words, x[0])]), first[at : at + n], second[at : at + n]))
+                at += n
+            for i in range(0, len(rows), 64):
+                some = where[i : i + 64]
+                yield pa.record_batch([pa.array([shard] * len(some), pa.int32()), pa.array([w[0] for w in some], pa.int32()), pa.array([w[1] for w in some], pa.int32()), pa.array(rows[i : i + 64], pa.binary())], names=["shard", "part", "flush", "payload"])
 
     return run
 
 
-def falling_back(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Word counts (U) and words that fall back (A), sorted by shard with U last, to sums by text."""
-    for t in whole_groups(batches, ["key"]):
-        key, kind, data = t.column("key").to_numpy(), t.column("kind").to_pylist(), t.column("payload")
-        for s in np.unique(key).tolist():
-            own = np.flatnonzero(key == s).tolist()
-            counts = [unpack(data[k].as_py()) for k in own if kind[k] == "U"]
-            w = np.concatenate([x[0] for x in counts]) if counts else np.zeros(0, np.uint64)
-            c = np.concatenate([x[1] for x in counts]) if counts else np.zeros(0, np.int64)
-            order = np.argsort(w)
-            level, c = EliasFano.of(w[order]), c[order]
-            asked = [unpack(data[k].as_py()) for k in own if kind[k] == "A"]
-            rows = []
-            if asked:
-                parts, idx, word = (np.concatenate(x) for x in zip(*asked, strict=True))
-                logs = np.full(len(word), np.log10(0.5))
-                if len(c):
-                    at, ok = level.find(word)
-                    logs[ok] = np.log10(c[at[ok]] + 0.5)
-                texts, inv = np.unique(parts.astype(np.int64) << 32 | idx.astype(np.int64), return_inverse=True)
-                sums = np.bincount(inv, logs)
-                for x, v in zip(np.split(texts, cut := np.flatnonzero(np.diff(texts >> 32)) + 1), np.split(sums, cut), strict=True):
-                    z = np.zeros(len(x))
-                    rows.append((int(x[0] >> 32), pack(x & 0xFFFFFFFF, z, z, v, z)))
-            if rows:
-                n = len(rows)
-                yield pa.record_batch([pa.array(["P"] * n), pa.array([r[0] for r in rows], pa.int32()), pa.array([r[0] for r in rows], pa.int32()), pa.array([0] * n, pa.int64()), pa.array([0] * n, pa.int64()), pa.array([r[1] for r in rows], pa.binary())], names=["kind", "key", "part", "x", "y", "payload"])
-
-
-def summing(hot: np.ndarray, c: np.ndarray, d: np.ndarray, tokens: int, vocabulary: int):
-    """All sums of a part, sorted by part, to the scores of its texts. c and d are the norms of the hot contexts; that of
-    END has its count."""
-    z = np.log10(tokens + 0.5 * (vocabulary + 1))
+def summing(hot: Hot, norms: dict[str, np.ndarray], tokens: int, vocabulary: int, ends: int, folder: str):
+    """Codes, sorted by flush and shard, and what was kept of the flush to the scores of its texts. norms: totals and
+    numbers of successors of hot words and pairs."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for t in whole_groups(batches, ["part"]):
-            part, kind, x, data = t.column("part").to_numpy(), t.column("kind").to_pylist(), t.column("x").to_pylist(), t.column("payload")
-            for p in np.unique(part).tolist():
-                own = np.flatnonzero(part == p).tolist()
-                meta = sorted((unpack(data[k].as_py()) for k in own if kind[k] == "M"), key=lambda m: m[0][0])
-                ids, null, n, held = (np.concatenate([m[i] for m in meta]) for i in (1, 2, 3, 4))
-                base, known, score = np.zeros(len(n)), np.zeros(len(n)), np.zeros(len(n))
-                at_end = int(np.searchsorted(hot, END))
-                base += np.log10(c[at_end] + 0.5) - n * z
-                known += c[at_end] > 0
-                for k in own:
-                    if kind[k] == "P":
-                        i, b, m, s, far = unpack(data[k].as_py())
-                        i = i.astype(np.int64)
-                        base[i] += b
-                        known[i] += m
-                        score[i] += s - far * z
-                    elif kind[k] == "D":
-                        i, which, count, lacks = unpack(data[k].as_py())
-                        i = i.astype(np.int64)
-                        if x[k]:  # words that fall back
-                            np.add.at(score, i, count * (np.log10(c[which] + 0.5) - z))
-                        else:
-                            token = hot[which] != START
-                            np.add.at(base, i, np.where(token, count * np.log10(c[which] + 0.5), 0))
-                            np.add.at(known, i, np.where(token & (c[which] > 0), count, 0))
-                            np.add.at(score, i, np.where(c[which] > 0, lacks * np.log10(np.maximum(d[which], 1)) - count * np.log10(np.maximum(c[which] + d[which], 1)), 0))
-                yield pa.record_batch([pa.array(ids, pa.int64(), mask=null), pa.array(held), pa.array(n, pa.int64()), pa.array(known.astype(np.int64)), pa.array(np.full(len(n), tokens), pa.int64()), pa.array(base), pa.array(score)], names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
+        for t in whole_groups(batches, ["part", "flush"]):
+            part, flush, shard = (t.column(k).to_numpy() for k in ("part", "flush", "shard"))
+            for p, f in sorted(set(zip(part.tolist(), flush.tolist(), strict=True))):
+                own = np.flatnonzero((part == p) & (flush == f))
+                own = own[np.argsort(shard[own])]  # rounds follow one another, too
+                yield one(p, f, [unpack(t.column("payload")[int(k)].as_py()) for k in own])
+
+    def one(part: int, flush: int, got: list[list[np.ndarray]]) -> pa.RecordBatch:
+        kept = [unpack(RangeReader().read("block", f"{folder}/{part}-{flush}-{r}")) for r in range(hot.rounds)]
+        name, pointer, kind, pair, ranks, texts, runs = (np.concatenate([k[i] for k in kept]) for i in range(7))
+        ids, null, held, n, head, head_name, hot_of, known, known_hot, (size, end) = kept[0][7:]
+        count, first, second = (np.concatenate([x[i] for x in got]) for i in range(3))
+        counts = np.zeros(size + 1, np.int64)
+        counts[ranks] = count
+        counts[known] = norms["words"][0][known_hot]
+        counts[end] = ends
+        q1 = (counts + 0.5) / (tokens + 0.5 * (vocabulary + 1))
+        first, second = restored(first), restored(second)
+
+        def apart(share: np.ndarray, which: str, k: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            c, d = norms[which][0][k], norms[which][1][k]
+            norm = np.maximum(c + d, 1)
+            return share * 10.0**-LEAST / norm, np.where(c > 0, d / norm, 1.0)
+
+        two = kind == 3
+        q2 = np.zeros(len(hot_of))
+        share, left = apart(first[two], "words", hot_of[pointer[two]])
+        q2[pointer[two]] = share + left * q1[name[two]]
+        first[kind == 2], second[kind == 2] = apart(first[kind == 2], "pairs", pair)
+        below = q1[name]
+        own = (kind == 1) | (kind == 2)
+        below[own] = q2[pointer[own]]
+        p = first + second * below
+        p[two] = 1.0
+        add = lambda values, heads: np.bincount(texts, np.repeat(values, runs), len(n)) + heads
+        score = add(np.log10(p), np.log10(q2[head]))
+        base = add(np.log10(q1[name]), np.log10(q1[head_name]))
+        seen = add((counts[name] > 0).astype(float), counts[head_name] > 0)
+        return pa.record_batch([pa.array(ids, pa.int64(), mask=null), pa.array(held), pa.array(n.astype(np.int64)), pa.array(np.round(seen).astype(np.int64)), pa.array(np.full(len(n), tokens), pa.int64()), pa.array(base), pa.array(score)], names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
 
     return run
 
 
-def frequent(docs: DataFrame, shards: int) -> np.ndarray:
-    """Sorted hashes of START, END and of the words that make up a fair part of a shard in the first SAMPLE texts. The
-    choice moves work, not results."""
-    got: dict[int, int] = {}
-    hasher, total = WordHasher(), 0
-    texts = [r[0][:20000] for r in docs.where("text is not null").select("text").limit(SAMPLE).collect()]
-    for _, _, h, _ in hashed_words(pa.array(texts, pa.string()), hasher):
-        for w, n in zip(*np.unique(h, return_counts=True), strict=True):
-            got[int(w)] = got.get(int(w), 0) + int(n)
-        total += len(h)
-    top = sorted((w for w in got if got[w] * 8 * shards >= total), key=lambda w: (-got[w], w))[:HOT]
-    return np.unique(np.array([int(START), int(END), *top], np.uint64))
+def hot_contexts(own: DataFrame, shards: int, rounds: int) -> Hot:
+    """Words and pairs of more than a part of a shard's fair share, by counts over all texts; 4 * shards of each at most."""
+    counts = own.mapInArrow(census, "kind string, key long, n long").groupBy("kind", "key").agg(F.sum("n").alias("n"))
+    total = counts.where("kind = 'all'").select(F.col("n").alias("total"))
+    often = counts.where("kind <> 'all'").join(F.broadcast(total)).where(F.col("n") * SHARE * shards >= F.col("total")).select("kind", "key").collect()
+    of = lambda kind: np.array([r.key for r in often if r.kind == kind], np.int64).view(np.uint64)
+    return Hot(of("word"), of("pair"), shards, rounds)
 
 
-def score_corpus(docs: DataFrame, shards: int | None = None) -> DataFrame:
+def score_corpus(docs: DataFrame, shards: int | None = None, rounds: int = ROUNDS, flush: int = FLUSH) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) for each row of docs (doc_id, text,
     held_out); rows with held_out are scored only, all others also make the model.
 
-    Null and empty texts are their end alone. Repeated rows count and are scored each. An empty table gives no rows.
-    Further columns are not read. shards: two for each input partition of 16 MB by default; a shard's pairs have to fit in a task.
+    Null and empty texts are their end alone. Repeated rows count and are scored each. An empty table gives no rows. A null
+    held_out counts as false. Further columns are not read. shards: one for each 8 MB of an input partition by default, so a
+    shard's counts take the same memory at every size of the corpus. docs is scanned once a round and once before.
     """
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(F.col("held_out"), F.lit(False)).alias("held_out"))
     spark = docs.sparkSession
     most = spark._jsparkSession.sessionState().conf().filesMaxPartitionBytes()
     shards = shards or max(8, own.rdd.getNumPartitions() * max(2, 2 * most // (16 << 20)))
-    hot = frequent(own, shards)
-    packed = own.mapInArrow(packing(hot, shards), PACKED)
-    model = staged(packed.repartition(shards, "shard").sortWithinPartitions("shard", "part").mapInArrow(modelling(hot, shards), MODEL))
-    parts = {r[0]: r for r in model.where("kind in ('H', 'T')").groupBy("kind", "key").agg(F.sum("x"), F.sum("y")).select(F.concat("kind", "key"), "sum(x)", "sum(y)").collect()}
-    c, d = np.zeros(len(hot), np.int64), np.zeros(len(hot), np.int64)
-    for k in range(len(hot)):
-        if r := parts.get(f"H{k}"):
-            c[k], d[k] = r[1], r[2]
-    start, end = (int(np.searchsorted(hot, w)) for w in (START, END))
-    c[end] = c[start]  # every text ends once
-    word = np.arange(len(hot)) != start
-    tokens, vocabulary = (parts["T0"][1], parts["T0"][2]) if "T0" in parts else (0, 0)
-    tokens, vocabulary = int(tokens + c[word].sum()), int(vocabulary + (c[word] > 0).sum())
-    back = model.where("kind in ('U', 'A')").repartition(shards, "key").sortWithinPartitions("key", F.desc("kind")).mapInArrow(falling_back, MODEL)
-    sums = model.where("kind in ('M', 'P', 'D')").unionByName(back)
-    out = sums.repartition(shards, "part").sortWithinPartitions("part").mapInArrow(summing(hot, c, d, tokens, vocabulary), "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    rounds = min(rounds, shards)
+    hot, folder = hot_contexts(own, shards, rounds), shared_folder(spark)
+    answers, rows = [], []
+    for turn in range(rounds):
+        packed = staged(own.mapInArrow(packing(hot, turn, folder, flush), PACKED))
+        dealt = packed.repartition(max(1, shards // rounds), "shard").sortWithinPartitions("shard", "part", "flush")
+        model = staged(dealt.mapInArrow(building(hot, folder), MODEL))
+        rows += model.where("kind <> 'S'").groupBy("kind", "key").agg(F.sum("x").alias("x"), F.sum("y").alias("y")).collect()
+        answers.append(staged(dealt.mapInArrow(asking(hot, folder), PACKED)))
+        remove(spark, *[r.path for r in model.where("kind = 'S'").select("path").collect()])
+        discard(packed, model)
+    norms = {"words": np.zeros((2, len(hot.words)), np.int64), "pairs": np.zeros((2, len(hot.pairs)), np.int64)}
+    tokens = vocabulary = 0
+    for r in rows:
+        if r.kind == "T":
+            tokens, vocabulary = tokens + r.x, vocabulary + r.y
+        else:
+            norms["words" if r.kind == "W" else "pairs"][:, r.key] += (r.x, r.y)
+    start = int(np.searchsorted(hot.words, START))
+    ends = int(norms["words"][0][start])  # every text ends once
+    own_words = np.delete(norms["words"][0], start)
+    tokens, vocabulary = int(tokens + own_words.sum() + ends), int(vocabulary + (own_words > 0).sum() + (ends > 0))
+    all_ = answers[0]
+    for x in answers[1:]:
+        all_ = all_.unionByName(x)
+    out = staged(all_.repartition("part", "flush").sortWithinPartitions("part", "flush", "shard").mapInArrow(summing(hot, norms, tokens, vocabulary, ends, folder), SCORED))
+    discard(*answers)
+    remove(spark, folder)
     return out

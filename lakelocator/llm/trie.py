@@ -1,22 +1,27 @@
-"""An n-gram trie in Elias-Fano levels: contexts, their successors, quantised log probabilities."""
+"""An n-gram trie of three levels in Elias-Fano sequences: words, their successors, successors after two words."""
 
 from __future__ import annotations
 
-import os
-import tempfile
+import json
 
 import numpy as np
 
-#: Log probabilities are kept as multiples of this, down to LEAST.
-GRAIN, LEAST = 1 / 4096, -15.99
+from ..sources.storage import RangeReader, write_object
 
+#: Log probabilities are kept as multiples of GRAIN, down to LEAST; the code NONE stands for a probability of zero.
+GRAIN, LEAST, NONE = 1 / 4096, -15.99, 0xFFFF
 
-def quantised(logs: np.ndarray) -> np.ndarray:
-    return np.round(np.clip(logs, LEAST, 0) / -GRAIN).astype(np.uint16)
+
+def quantised(p: np.ndarray) -> np.ndarray:
+    """Codes of probabilities."""
+    with np.errstate(divide="ignore"):
+        logs = np.log10(p)
+    return np.where(p > 0, np.round(np.clip(logs, LEAST, 0) / -GRAIN), NONE).astype(np.uint16)
 
 
 def restored(codes: np.ndarray) -> np.ndarray:
-    return codes.astype(np.float64) * -GRAIN
+    """Probabilities of codes."""
+    return np.where(codes == NONE, 0.0, 10.0 ** (codes * -GRAIN))
 
 
 class EliasFano:
@@ -52,111 +57,149 @@ class EliasFano:
         up = np.where(shift > 0, self.low[word + 1] << ((np.uint64(64) - shift) & np.uint64(63)), np.uint64(0))
         return ((self.low[word] >> shift) | up) & np.uint64((1 << self.bits) - 1)
 
-    def get(self, i: np.ndarray) -> np.ndarray:
-        """The values at the given places: select on the unary part, then the low bits."""
-        i = np.asarray(i, np.int64)
-        word = np.searchsorted(self.ones, i, "right") - 1
-        left, x, at = (i - self.ones[word]).astype(np.uint64), self.high[word].copy(), np.zeros(len(i), np.uint64)
-        for step in (32, 16, 8, 4, 2, 1):  # the place of that one in its word
+    @staticmethod
+    def _place(x: np.ndarray, left: np.ndarray) -> np.ndarray:
+        """In each word the place of the one that so many ones stand before."""
+        at = np.zeros(len(x), np.uint64)
+        for step in (32, 16, 8, 4, 2, 1):
             s = np.uint64(step)
             count = np.bitwise_count(x & ((np.uint64(1) << s) - np.uint64(1))).astype(np.uint64)
             go = left >= count
             left = np.where(go, left - count, left)
             at = np.where(go, at + s, at)
             x = np.where(go, x >> s, x)
+        return at
+
+    def get(self, i: np.ndarray) -> np.ndarray:
+        """The values at the given places: select on the unary part, then the low bits."""
+        i = np.asarray(i, np.int64)
+        word = np.searchsorted(self.ones, i, "right") - 1
+        at = self._place(self.high[word], (i - self.ones[word]).astype(np.uint64))
         high = word.astype(np.uint64) * np.uint64(64) + at - i.astype(np.uint64)
         return (high << np.uint64(self.bits)) | self._low(i)
 
-    def all(self) -> np.ndarray:
-        """All values, in one sweep over the unary part."""
-        bits = np.unpackbits(self.high.view(np.uint8), bitorder="little")
-        at = np.flatnonzero(bits)[: self.n]
-        i = np.arange(self.n)
-        return ((at - i).astype(np.uint64) << np.uint64(self.bits)) | self._low(i)
-
-    def next_geq(self, x: np.ndarray, first: np.ndarray | int = 0, end: np.ndarray | int | None = None) -> np.ndarray:
-        """The first place in [first, end) with a value of x or more, end if there is none."""
-        return self.find(x, first, end)[0]
+    def _below(self, high: np.ndarray) -> np.ndarray:
+        """How many values have a high part below the given one: select of the zero that ends the part before."""
+        out = np.full(len(high), self.n, np.int64)
+        out[high == 0] = 0
+        zeros = np.arange(len(self.ones)) * 64 - self.ones
+        ask = np.flatnonzero((high > 0) & (high <= zeros[-1]))
+        nth = high[ask].astype(np.int64) - 1
+        word = np.searchsorted(zeros, nth, "right") - 1
+        at = word * 64 + self._place(~self.high[word], (nth - zeros[word]).astype(np.uint64)).astype(np.int64)
+        out[ask] = np.minimum(at - nth, self.n)
+        return out
 
     def find(self, x: np.ndarray, first: np.ndarray | int = 0, end: np.ndarray | int | None = None) -> tuple[np.ndarray, np.ndarray]:
-        """next_geq(), and whether x itself stands there. Many questions at once decode the level once; a few are answered
-        by bisection on the encoded values."""
+        """The first place in [first, end) with a value of x or more, end if there is none, and whether x itself stands
+        there. Two selects give the run of values with the high part of x; what of it lies within the bounds is bisected
+        by the low bits."""
         x = np.asarray(x, np.uint64)
         low = np.broadcast_to(np.asarray(first, np.int64), x.shape).copy()
-        high = np.broadcast_to(np.asarray(self.n if end is None else end, np.int64), x.shape)
+        end = np.broadcast_to(np.asarray(self.n if end is None else end, np.int64), x.shape)
         if not self.n:
             return low, np.zeros(x.shape, bool)
-        if len(x) * 16 > self.n:
-            values = self.all()
-            np.clip(np.searchsorted(values, x, "left"), low, high, out=low)
-            return low, (low < high) & (values[np.minimum(low, self.n - 1)] == x)
-        top = high.copy()
+        high, part = x >> np.uint64(self.bits), x & np.uint64((1 << self.bits) - 1)
+        run, over = self._below(high), self._below(high + np.uint64(1))
+        low, top = np.clip(run, low, end), np.clip(over, low, end)
+        stop = top.copy()
         while (open_ := np.flatnonzero(low < top)).size:
             mid = (low[open_] + top[open_]) // 2
-            less = self.get(mid) < x[open_]
+            less = self._low(mid) < part[open_]
             low[open_[less]] = mid[less] + 1
             top[open_[~less]] = mid[~less]
-        return low, (low < high) & (self.get(np.minimum(low, self.n - 1)) == x)
+        ok = low < stop
+        ok[ok] = self._low(low[ok]) == part[ok]
+        return low, ok
+
+    def next_geq(self, x: np.ndarray, first: np.ndarray | int = 0, end: np.ndarray | int | None = None) -> np.ndarray:
+        return self.find(x, first, end)[0]
 
 
-class BigramTrie:
-    """Level 1: contexts, sorted, with monotone pointers to their runs of successors. Level 2: successors as
-    context * words + word, monotone over the level; within a context's run that is the order of its words."""
+class Trie:
+    """Level 1: words by hash. Level 2: each word's successors, in runs, as word * size + successor. Level 3: each word's
+    predecessors, in runs too, and for each of these the successors after both. A successor of two words is known by its
+    rank among the successors of the second alone, so it takes few bits; ranks are kept with an offset a predecessor, which
+    makes the level monotone. Codes: `two` and `three` are the shares of the successors, `left` and `left3` what the
+    contexts leave to the next lower order; `count` are the counts of the words themselves."""
 
-    PARTS = ("contexts", "words", "pointers", "successors")
+    LEVELS = ("words", "names", "runs", "successors", "histories_of", "histories", "runs3", "offsets", "ranks")
+    ARRAYS = {"two": np.uint16, "three": np.uint16, "left": np.uint16, "left3": np.uint16, "count": np.int64}
 
-    def __init__(self, levels: dict[str, EliasFano], logs: np.ndarray, escapes: np.ndarray):
-        self.levels, self.logs, self.escapes = levels, logs, escapes
+    def __init__(self, levels: dict[str, EliasFano], arrays: dict[str, np.ndarray]):
+        self.levels, self.arrays = levels, arrays
 
     @classmethod
-    def build(cls, context: np.ndarray, word: np.ndarray, logs: np.ndarray, escape: np.ndarray) -> BigramTrie:
-        """Distinct pairs sorted by (context, word), their log10 probabilities, and an escape for each distinct context."""
-        contexts, c = np.unique(context, return_inverse=True)
-        words, w = np.unique(word, return_inverse=True)
-        levels = {"contexts": contexts, "words": words, "pointers": np.searchsorted(c, np.arange(len(contexts) + 1)), "successors": c.astype(np.uint64) * np.uint64(max(len(words), 1)) + w.astype(np.uint64)}
-        return cls({k: EliasFano.of(v) for k, v in levels.items()}, quantised(logs), quantised(escape))
-
-    def save(self, path: str) -> list:
-        """Writes all arrays to a file; the index of their places is what load() takes."""
-        index = []
-        with open(path, "wb") as f:
-            for name, x in [(f"{k}.{a}", getattr(self.levels[k], a)) for k in self.PARTS for a in ("low", "high", "ones")] + [("logs", self.logs), ("escapes", self.escapes)]:
-                index.append((name, f.tell(), len(x), x.dtype.str))
-                f.write(x.tobytes())
-                f.write(bytes(-f.tell() % 8))
-        return [index, {k: (self.levels[k].n, self.levels[k].bits) for k in self.PARTS}]
+    def build(cls, words: np.ndarray, names: np.ndarray, pairs: np.ndarray, rows: np.ndarray, **arrays: np.ndarray) -> Trie:
+        """words, names: sorted hashes of level 1 and of all others. pairs: sorted rows (word, successor) of places in these;
+        rows: sorted (word, predecessor, successor), whose pairs of word and successor are all in pairs."""
+        size = max(len(names), 1)
+        pair = pairs[:, 0] * size + pairs[:, 1]
+        runs = np.searchsorted(pairs[:, 0], np.arange(len(words) + 1))
+        history, first = np.unique(rows[:, 0] * size + rows[:, 1], return_index=True)
+        of, starts = history // size, np.append(first, len(rows))
+        offsets = np.concatenate([[0], np.cumsum(runs[of + 1] - runs[of])])
+        rank = np.searchsorted(pair, rows[:, 0] * size + rows[:, 2]) - runs[rows[:, 0]]
+        at = np.repeat(offsets[:-1], np.diff(starts))
+        levels = {"words": words, "names": names, "runs": runs, "successors": pair, "histories_of": np.searchsorted(of, np.arange(len(words) + 1)), "histories": history, "runs3": starts, "offsets": offsets, "ranks": at + rank}
+        return cls({k: EliasFano.of(v) for k, v in levels.items()}, arrays)
+
+    def save(self, path: str) -> None:
+        """One object: a line of JSON with the places of all arrays, then the arrays."""
+        parts = [(f"{k}.{a}", getattr(self.levels[k], a)) for k in self.LEVELS for a in ("low", "high", "ones")] + [(k, self.arrays[k].astype(t)) for k, t in self.ARRAYS.items()]
+        places, at, body = {}, 0, []
+        for name, x in parts:
+            places[name] = [at, len(x), x.dtype.str]
+            body += [x.tobytes(), bytes(-x.nbytes % 8)]
+            at += x.nbytes + -x.nbytes % 8
+        head = json.dumps({"places": places, "levels": {k: [self.levels[k].n, self.levels[k].bits] for k in self.LEVELS}}).encode()
+        head += b" " * (-len(head) % 8)
+        write_object(path, b"".join([len(head).to_bytes(8, "little"), head, *body]))
 
     @classmethod
-    def load(cls, path: str, saved: list) -> BigramTrie:
-        """The trie over a memory map of the file."""
-        whole = np.memmap(path, np.uint8, "r")
-        x = {name: whole[at : at + n * np.dtype(kind).itemsize].view(kind) for name, at, n, kind in saved[0]}
-        return cls({k: EliasFano(x[f"{k}.low"], x[f"{k}.high"], x[f"{k}.ones"], *saved[1][k]) for k in cls.PARTS}, x["logs"], x["escapes"])
-
-    def mapped(self) -> BigramTrie:
-        """The same trie over a memory-mapped file, which has no name any more: it goes with the map."""
-        fd, path = tempfile.mkstemp(prefix="trie-")
-        os.close(fd)
-        try:
-            return self.load(path, self.save(path))
-        finally:
-            os.unlink(path)
-
-    def query(self, contexts: np.ndarray, words: np.ndarray, c: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """For pairs contexts[c], words[w] of two sorted lists: (context known, pair known, its log, the context's escape)."""
-        level = self.levels
-        if not level["successors"].n:
-            z = np.zeros(len(c))
-            return z.astype(bool), z.astype(bool), z, z
-        (at_c, has_c), (at_w, has_w) = level["contexts"].find(contexts), level["words"].find(words)
-        at_c = np.minimum(at_c, level["contexts"].n - 1)
-        run, end = level["pointers"].get(at_c).astype(np.int64), level["pointers"].get(at_c + 1).astype(np.int64)
-        escape = np.where(has_c, restored(self.escapes[at_c]), 0.0)
-        both = np.flatnonzero(has_c[c] & has_w[w])
-        cb = c[both]
-        asked = at_c[cb].astype(np.uint64) * np.uint64(level["words"].n) + at_w[w[both]].astype(np.uint64)
-        at, ok = level["successors"].find(asked, run[cb], end[cb])
-        known, logs = np.zeros(len(c), bool), np.zeros(len(c))
-        known[both[ok]] = True
-        logs[both[ok]] = restored(self.logs[at[ok]])
-        return has_c[c], known, logs, escape[c]
+    def open(cls, path: str) -> Trie:
+        """The trie over a memory map of the object, or over its bytes where the store is no file system."""
+        local = path.removeprefix("file://") if path.startswith("file:///") else path.removeprefix("file:")
+        whole = np.memmap(local, np.uint8, "r") if local.startswith("/") else np.frombuffer(RangeReader().read("block", path), np.uint8)
+        n = int.from_bytes(whole[:8].tobytes(), "little")
+        head = json.loads(whole[8 : 8 + n].tobytes())
+        x = {k: whole[8 + n + at : 8 + n + at + size * np.dtype(kind).itemsize].view(kind) for k, (at, size, kind) in head["places"].items()}
+        levels = {k: EliasFano(x[f"{k}.low"], x[f"{k}.high"], x[f"{k}.ones"], *head["levels"][k]) for k in cls.LEVELS}
+        return cls(levels, {k: x[k] for k in cls.ARRAYS})
+
+    def run(self, level: str, i: np.ndarray, ok: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Bounds of the runs of the given places; empty where the place is not ok."""
+        i = np.where(ok, i, 0)
+        if not ok.any():
+            return np.zeros(len(i), np.int64), np.zeros(len(i), np.int64)
+        first, end = self.levels[level].get(i).astype(np.int64), self.levels[level].get(i + 1).astype(np.int64)
+        return first, np.where(ok, end, first)
+
+    def query(self, words: np.ndarray, names: np.ndarray, two: np.ndarray, histories: np.ndarray, three: np.ndarray) -> dict[str, np.ndarray]:
+        """words, names: hashes; two: rows (word, successor) and histories: rows (word, predecessor) of places in these;
+        three: rows (place in histories, place in two). Codes: what is unknown has share NONE and leaves everything (0)."""
+        at_w, has_w = self.levels["words"].find(words)
+        at_n, has_n = self.levels["names"].find(names)
+        size = np.uint64(max(self.levels["names"].n, 1))
+
+        def within(level: str, run: str, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+            ok = has_w[rows[:, 0]] & has_n[rows[:, 1]]
+            word = np.where(ok, at_w[rows[:, 0]], 0)
+            first, end = self.run(run, word, ok)
+            asked = word.astype(np.uint64) * size + np.where(ok, at_n[rows[:, 1]], 0).astype(np.uint64)
+            at, found = self.levels[level].find(asked, first, end)
+            return at, found, first
+
+        def code(name: str, at: np.ndarray, ok: np.ndarray, other: int) -> np.ndarray:
+            out = np.full(len(at), other, self.ARRAYS[name])
+            out[ok] = self.arrays[name][at[ok]]
+            return out
+
+        at2, ok2, first2 = within("successors", "runs", two)
+        at_h, ok_h, _ = within("histories", "histories_of", histories)
+        h, t = three[:, 0], three[:, 1]
+        ok = ok_h[h] & ok2[t]
+        first, end = self.run("runs3", at_h[h], ok)
+        offset = self.levels["offsets"].get(np.where(ok, at_h[h], 0)) if ok.any() else np.zeros(len(h), np.uint64)
+        at3, ok3 = self.levels["ranks"].find(offset + np.where(ok, at2[t] - first2[t], 0).astype(np.uint64), first, end)
+        return {"count": code("count", at_w, has_w, 0), "left": code("left", at_w, has_w, 0), "two": code("two", at2, ok2, NONE), "left3": code("left3", at_h, ok_h, 0), "three": code("three", at3, ok3, NONE)}

@@ -412,59 +412,96 @@ def test_elias_fano_round_trip(seed):
     r = np.random.default_rng(seed)
     v = np.sort(r.integers(0, [5, 300, 2**20, 2**40, 2**63][seed], [1, 900, 5000, 777, 3000][seed]).astype(np.uint64) * np.uint64(1 + (seed == 4)))
     e = trie.EliasFano.of(v)
-    assert (e.all() == v).all() and (e.get(np.arange(len(v))) == v).all()
-    x = np.concatenate([v[:20], v[-3:] + np.uint64(1), r.integers(0, 2**62, 5).astype(np.uint64)])
+    assert (e.get(np.arange(len(v))) == v).all()
+    x = np.concatenate([v[:20], v[-3:] + np.uint64(1), r.integers(0, 2**62, 50).astype(np.uint64), [np.uint64(0), np.uint64(2**64 - 1)]])
     want = np.searchsorted(v, x)
     assert (e.next_geq(x) == want).all() and [int(e.next_geq(x[i : i + 1])[0]) for i in range(len(x))] == want.tolist()
+    first, end = np.sort(r.integers(0, len(v) + 1, (2, len(x))), axis=0)
+    at, ok = e.find(x, first, end)
+    assert (at == np.clip(want, first, end)).all() and (ok == [(v[i:j] == y).any() for y, i, j in zip(x, first, end, strict=True)]).all()
     assert trie.EliasFano.of(np.zeros(0, np.uint64)).next_geq(np.array([3], np.uint64)).tolist() == [0]
 
 
-def test_trie_finds_its_pairs_and_no_others(tmp_path):
+def test_trie_finds_its_rows_and_no_others(tmp_path):
+    """Saved, mapped and asked for all triples of 12 words, of which it has some; successors are ranks within their context."""
     r = np.random.default_rng(3)
-    pairs = sorted({(int(a), int(b)) for a, b in r.integers(0, 60, (900, 2))})
-    c, w = (np.array(x, np.uint64) for x in zip(*pairs, strict=True))
-    logs = -r.random(len(c)) * 5
-    t = trie.BigramTrie.build(c, w, logs, -np.ones(len(np.unique(c))))
-    t = trie.BigramTrie.load(str(tmp_path / "t"), t.save(str(tmp_path / "t")))
-    has_c, known, log, esc = t.mapped().query(np.arange(70, dtype=np.uint64), np.arange(70, dtype=np.uint64), *(x.ravel() for x in np.meshgrid(np.arange(70), np.arange(70))))
-    grid = [(a, b) for b in range(70) for a in range(70)]
-    at = {p: i for i, p in enumerate(pairs)}
-    assert [bool(k) for k in known] == [p in at for p in grid]
-    assert np.abs(log[known] - [logs[at[p]] for p in grid if p in at]).max() <= trie.GRAIN
+    hashes = np.sort(tokens.mix(np.arange(12, dtype=np.uint64)))
+    rows = sorted({tuple(map(int, x)) for x in r.integers(0, 10, (300, 3))})  # word, predecessor, successor
+    pairs = sorted({(b, c) for b, _, c in rows} | {(3, 9), (8, 0)})
+    of = lambda x, n: np.array(x, np.int64).reshape(-1, n)
+    two, three = r.random(len(pairs)), r.random(len(rows))
+    histories = sorted({(b, a) for b, a, _ in rows})
+    left, left3, count = r.random(10), r.random(len(histories)), np.arange(10)
+    t = trie.Trie.build(hashes[:10], hashes[:10], of(pairs, 2), of(rows, 3), two=trie.quantised(two), three=trie.quantised(three), left=trie.quantised(left), left3=trie.quantised(left3), count=count)
+    assert max(c for _, c in pairs) >= 9 and t.levels["offsets"].get(np.array([1]))[0] == sum(b == histories[0][0] for b, _ in pairs)
+    t.save(str(tmp_path / "t"))
+    t = trie.Trie.open(str(tmp_path / "t"))
+    assert isinstance(t.arrays["two"].base, np.memmap)
+    grid = [(x, y) for x in range(12) for y in range(12)]
+    asked = [(h, k) for h in range(144) for k in range(144) if grid[h][0] == grid[k][0]]
+    got = t.query(hashes, hashes, of(grid, 2), of(grid, 2), of(asked, 2))
+    near = lambda code, want: want is None and code == trie.NONE or want is not None and abs(np.log10(trie.restored(np.array([code]))[0] / want)) <= trie.GRAIN
+    p2, p3, l3 = dict(zip(pairs, two, strict=True)), dict(zip(rows, three, strict=True)), dict(zip(histories, left3, strict=True))
+    assert all(near(got["two"][i], p2.get(x)) for i, x in enumerate(grid))
+    assert all(near(got["three"][i], p3.get((grid[h][0], grid[h][1], grid[k][1]))) for i, (h, k) in enumerate(asked))
+    assert all(near(got["left3"][i], l3.get(x, 1.0)) for i, x in enumerate(grid))
+    assert got["count"].tolist() == [*range(10), 0, 0] and near(got["left"][4], left[4]) and got["left"][11] == 0
+
+
+class PlainModel:
+    """Interpolated Witten-Bell of order three, by dictionaries."""
+
+    def __init__(self, texts):
+        self.grams, self.n = [Counter(), Counter(), Counter()], 0
+        for w in texts:
+            x = ["<s>", *w, None]
+            for i in range(1, len(x)):
+                for k in range(min(3, i + 1)):
+                    self.grams[k][tuple(x[i - k : i + 1])] += 1
+        self.n = sum(self.grams[0].values())
+        self.context, self.kinds = Counter(), Counter()
+        for k in (1, 2):
+            for g, c in self.grams[k].items():
+                self.context[g[:-1]] += c
+                self.kinds[g[:-1]] += 1
+
+    def p(self, history, word):
+        if not history:
+            return (self.grams[0][word,] + 0.5) / (self.n + 0.5 * (len(self.grams[0]) + 1))
+        c, d = self.context[history], self.kinds[history]
+        below = self.p(history[1:], word)
+        return (self.grams[len(history)][*history, word] + d * below) / (c + d) if c else below
+
+    def score(self, w):
+        x = ["<s>", *w, None]
+        return sum(math.log10(self.p(tuple(x[max(0, i - 2) : i]), x[i])) for i in range(1, len(x)))
 
 
 def brute_lm(rows):
-    uni, pair, ctx, seqs = Counter(), Counter(), Counter(), []
-    for d, t, held in rows:
-        w = [*WORD.findall(lower(t or "")), None]
-        seqs.append((d, held, w))
-        if not held:
-            uni.update(w)
-            for a, b in zip(["<s>", *w[:-1]], w, strict=True):
-                pair[a, b] += 1
-                ctx[a] += 1
-    follow = Counter(a for a, _ in pair)
-    n, v = sum(uni.values()), len(uni)
-    p1 = lambda w: math.log10((uni[w] + 0.5) / (n + 0.5 * (v + 1)))
-    for d, held, w in seqs:
-        s = 0.0
-        for a, b in zip(["<s>", *w[:-1]], w, strict=True):
-            if pair[a, b]:
-                s += math.log10(pair[a, b] / (ctx[a] + follow[a]))
-            else:
-                s += p1(b) + (math.log10(follow[a] / (ctx[a] + follow[a])) if ctx[a] else 0)
-        yield d, held, len(w), sum(uni[x] > 0 for x in w), n, sum(map(p1, w)), s
-
-
-def test_corpus_scores(spark, sf, odd):
+    texts = [(d, held, WORD.findall(lower(t or ""))) for d, t, held in rows]
+    m = PlainModel([w for _, held, w in texts if not held])
+    for d, held, w in texts:
+        yield d, held, len(w) + 1, sum(m.grams[0][x,] > 0 for x in [*w, None]), m.n, sum(math.log10(m.p((), x)) for x in [*w, None]), m.score(w)
+
+
+def test_the_plain_probabilities_sum_to_one():
+    m = PlainModel(["a b c a b d".split(), "b c".split(), []])
+    for history in ((), ("a",), ("a", "b"), ("c", "a"), ("<s>",), ("d", "x")):
+        assert sum(m.p(history, w[0]) for w in m.grams[0]) + m.p(history, "unknown") == pytest.approx(1)
+
+
+@pytest.mark.parametrize("share,flush", [(4, 2_000_000), (400, 300)])
+def test_corpus_scores(spark, sf, odd, monkeypatch, share, flush):
+    """Against the plain model, with few and with many contexts dealt apart, in one flush and in many."""
+    monkeypatch.setattr(lm, "SHARE", share)
     for df in (spark.read.parquet(f"{sf}/documents.parquet").repartition(3), odd):
         df = df.withColumn("held_out", queries.fold() == 1)
         want = sorted(brute_lm([tuple(r) for r in df.select("doc_id", "text", "held_out").collect()]), key=str)
-        for shards in (3, 8):
-            got = sorted(map(tuple, lm.score_corpus(df, shards).collect()), key=str)
+        for shards, rounds in ((3, 2), (8, 1)):
+            got = sorted(map(tuple, lm.score_corpus(df, shards, rounds, flush).collect()), key=str)
             assert [g[:5] for g in got] == [w[:5] for w in want]
             for g, w in zip(got, want, strict=True):
-                assert g[5] == pytest.approx(w[5], abs=1e-6) and abs(g[6] - w[6]) <= trie.GRAIN * w[2]
+                assert g[5] == pytest.approx(w[5], abs=1e-6) and abs(g[6] - w[6]) <= 2 * trie.GRAIN * w[2]
     assert lm.score_corpus(odd.limit(0).withColumn("held_out", F.lit(False))).count() == 0
 
 
