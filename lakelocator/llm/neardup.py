@@ -27,7 +27,7 @@ from .tokens import GOLDEN, M1, M2, WordHasher, hashed_words, mix, shingles
 POSITIONS = 64
 #: A node of more members than NODE is large. Of such a node, so many members as PART and as many others at most meet in a
 #: task. A block of more members or shingles than those of BLOCK is cut.
-NODE, PART, BLOCK, BLOCK_SHINGLES = 256, 4096, 512, 400_000
+NODE, PART, BLOCK, BLOCK_SHINGLES = 1024, 4096, 512, 400_000
 FIRST_DEPTH, LAST_DEPTH = 2, 8
 
 
@@ -278,15 +278,15 @@ def candidate_clusters(reps: DataFrame, similarity: float, recall: float) -> Dat
         parts = F.ceil(F.col("n") / PART)
         asked = far.withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), parts - 1))).withColumn("role", F.lit(0))
         known = judged.where("near").withColumn("part", F.pmod(F.xxhash64("rep"), parts)).withColumn("role", F.lit(1))
-        both = asked.unionByName(known).join(few, "path").select("path", "part", "role", "rep").join(sketches, "rep")
+        both = asked.unionByName(known).join(few, "path", "left_semi").select("path", "part", "role", "rep").join(sketches, "rep")
         found.append(staged(both.repartition("path", "part").sortWithinPartitions("path", "part", "role", "rep").mapInArrow(outsider_links(least), link)))
         discard(rows)
         if many.isEmpty():
             break
         if depth == LAST_DEPTH:
-            found.append(far.join(many, "path").select(F.col("pivot").alias("a"), F.col("rep").alias("b")))
+            found.append(far.join(many, "path", "left_semi").select(F.col("pivot").alias("a"), F.col("rep").alias("b")))
             break
-        rows = staged(judged.join(many, "path").select("path", "rep").join(sigs, "rep").mapInArrow(branched(more), node))
+        rows = staged(judged.join(many, "path", "left_semi").select("path", "rep").join(sigs, "rep").mapInArrow(branched(more), node))
     return components(reduce(DataFrame.unionByName, found))
 
 
