@@ -4,14 +4,16 @@ from __future__ import annotations
 
 from dataclasses import replace
 
+from pyarrow import fs
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..sources.lake import lake_files
+from ..sources.storage import RangeReader, at
 from . import store
-from .keys import key_column, kind_of
-from .segments import DIRECTORY_SCHEMA, BuildOptions, DirectoryRow, writing
+from .keys import key_column, kind_of, printed
+from .segments import DIRECTORY_SCHEMA, BuildOptions, DirectoryRow, FooterTable, footer_place, writing
 
 #: Registry rows up to which paths become ids by a broadcast; beyond it by a shuffled join.
 BROADCAST_FILES = 200_000
@@ -28,10 +30,13 @@ def emit_pairs(df: DataFrame, key: Column) -> DataFrame:
 
 
 def attach_file_ids(pairs: DataFrame, registry: DataFrame, n_files: int) -> DataFrame:
-    """Ids for paths before any shuffle, where the registry may be broadcast."""
+    """Ids for paths before any shuffle, where the registry may be broadcast; beyond that, pairs are folded before their
+    paths are moved, so a file's rows don't meet in one task."""
     short = registry.withColumn("file_path", F.regexp_replace("file_path", "^file:/+", "/"))
     asked = pairs.withColumn("file_path", F.regexp_replace("file_path", "^file:/+", "/"))
-    return asked.join(F.broadcast(short) if n_files <= BROADCAST_FILES else short, "file_path").select("key", "file_id")
+    if n_files > BROADCAST_FILES:
+        return asked.distinct().join(short, "file_path").select("key", "file_id")
+    return asked.join(F.broadcast(short), "file_path").select("key", "file_id")
 
 
 def fold_pairs(pairs: DataFrame, unique: bool = False) -> DataFrame:
@@ -42,10 +47,26 @@ def fold_pairs(pairs: DataFrame, unique: bool = False) -> DataFrame:
     return pairs.groupBy("key").agg(F.sort_array(F.collect_set("file_id")).alias("files"))
 
 
+def bounded_pairs(pairs: DataFrame, most: int) -> DataFrame:
+    """(key, files) as by fold_pairs, with null, the ALL marker, for keys of more than `most` files: these are counted, their
+    files never gathered."""
+    distinct = pairs.where("key is not null").distinct()
+    wide = distinct.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > most).select("key")
+    listed = distinct.join(wide, "key", "left_anti").groupBy("key").agg(F.sort_array(F.collect_list("file_id")).alias("files"))
+    return listed.unionByName(wide.select("key", F.lit(None).cast("array<int>").alias("files")))
+
+
 def collect_postings(df: DataFrame, key: Column, registry: DataFrame, n_files: int, opts: BuildOptions = BuildOptions()) -> DataFrame:
-    """The inverted index as a relation. Postings over max_posting become null, the ALL marker."""
-    folded = fold_pairs(attach_file_ids(emit_pairs(df, key), registry, n_files), opts.assume_unique)
-    return folded.withColumn("files", F.when(F.size("files") <= opts.max_posting, F.col("files"))) if opts.max_posting else folded
+    """The inverted index as a relation. Postings over max_posting are null, the ALL marker."""
+    pairs = attach_file_ids(emit_pairs(df, key), registry, n_files)
+    return bounded_pairs(pairs, opts.max_posting) if opts.max_posting else fold_pairs(pairs, opts.assume_unique)
+
+
+def segments_for(postings: DataFrame, opts: BuildOptions) -> int:
+    """How many segments make each about target_segment_bytes before compression."""
+    width = F.length("key") + 16 if dict(postings.dtypes)["key"] == "string" else F.lit(24)
+    total = postings.agg(F.sum(width + 4 * F.coalesce(F.size("files"), F.lit(0)))).first()[0] or 0
+    return max(1, -(-int(total) // opts.target_segment_bytes))
 
 
 def order_postings(postings: DataFrame, opts: BuildOptions) -> DataFrame:
@@ -55,16 +76,24 @@ def order_postings(postings: DataFrame, opts: BuildOptions) -> DataFrame:
     if opts.split != "exact":
         return ranged.withColumn("part", F.spark_partition_id())
     # counts and rows must come from one shuffle: a second sampling may cut elsewhere
-    staged = ranged.withColumn("p", F.spark_partition_id()).withColumn("i", F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1)).persist()
-    counts = dict(staged.groupBy("p").count().collect())
+    kept = ranged.withColumn("p", F.spark_partition_id()).withColumn("i", F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1)).persist()
+    counts = dict(kept.groupBy("p").count().collect())
     total = sum(counts.values())
-    before, at = {}, 0
+    before, so_far = {}, 0
     for p in sorted(counts):
-        before[p], at = at, at + counts[p]
-    rows = staged.sparkSession.createDataFrame(list(before.items()) or [(0, 0)], "p int, before long")
+        before[p], so_far = so_far, so_far + counts[p]
+    rows = kept.sparkSession.createDataFrame(list(before.items()) or [(0, 0)], "p int, before long")
     per = max(1, -(-total // opts.n_segments))
-    ranked = staged.join(F.broadcast(rows), "p").withColumn("part", F.floor((F.col("i") + F.col("before")) / per).cast("int"))
-    return ranked.select("part", "key", "files").repartition(opts.n_segments, "part").sortWithinPartitions("part", "key")
+    ranked = kept.join(F.broadcast(rows), "p").withColumn("part", F.floor((F.col("i") + F.col("before")) / per).cast("int"))
+    out = ranked.select("part", "key", "files").repartition(opts.n_segments, "part").sortWithinPartitions("part", "key")
+    out._kept = kept
+    return out
+
+
+def release(ordered: DataFrame) -> None:
+    """What order_postings keeps until its rows are written."""
+    if kept := getattr(ordered, "_kept", None):
+        kept.unpersist()
 
 
 def write_segments(ordered: DataFrame, column: str, kind: str, folder: str, generation: int, opts: BuildOptions, names: dict[int, str] | None = None, most: int = 0) -> list[DirectoryRow]:
@@ -76,15 +105,21 @@ def write_segments(ordered: DataFrame, column: str, kind: str, folder: str, gene
 
 
 def write_parquet_segments(ordered: DataFrame, column: str, kind: str, folder: str, generation: int, opts: BuildOptions) -> list[DirectoryRow]:
-    """Snappy Parquet written by the JVM: a row group is a block, the footer its table. Borders come from one aggregate."""
-    path = f"{folder}/parquet-{generation:06d}"
-    w = ordered.select("part", "key", "files").write.option("compression", "snappy").option("parquet.block.size", str(opts.block_bytes))
-    if opts.bloom_fpp:
-        w = w.option("parquet.bloom.filter.enabled#key", "true")
-    w.parquet(path)
-    df = ordered.sparkSession.read.parquet(path)
-    agg = df.groupBy(F.col("_metadata.file_name").alias("f"), F.col("_metadata.file_size").alias("b")).agg(F.min("key"), F.max("key"), F.count("*")).collect()
-    return [DirectoryRow(column, kind, str(r[2]), str(r[3]), f"parquet-{generation:06d}/{r[0]}", generation, r[4], 0, r[1], 0, 0, 0, 0) for r in agg]
+    """Snappy Parquet written by the JVM: a row group is a block, the footer its table. The driver reads S footers."""
+    name = f"parquet-{generation:06d}"
+    w = ordered.select("key", "files").write.option("compression", "snappy").option("parquet.block.size", str(opts.block_bytes)).option("parquet.block.row.count.limit", str(min(opts.block_values, 2**31 - 1)))
+    w.parquet(f"{folder}/{name}")
+    rows = []
+    f, p = at(f"{folder}/{name}")
+    for info in f.get_file_info(fs.FileSelector(p)):
+        if not info.base_name.endswith(".parquet"):
+            continue
+        segment = f"{name}/{info.base_name}"
+        offset, length = footer_place(f"{folder}/{segment}", info.size)
+        table = FooterTable.of_footer(RangeReader().read("table", f"{folder}/{segment}", offset, length), info.size, kind)
+        if table.counts:
+            rows.append(DirectoryRow(column, kind, printed(table.mins[0]), printed(table.maxs[-1]), segment, generation, sum(table.counts), len(table.counts), info.size, offset, length, 0, 0))
+    return rows
 
 
 def sorted_rows(rows: list[DirectoryRow]) -> list[DirectoryRow]:
@@ -101,8 +136,16 @@ def build_index(spark: SparkSession, lake: str, column: str, root: str, opts: Bu
     t = df.select(F.expr(expr or column)).schema[0].dataType
     kind = kind_of(t)
     postings = collect_postings(df, key_column(F.expr(expr or column), t), registry_frame(spark, dict(enumerate(files.values(), 1))), len(paths), opts)
+    sized = opts
+    if opts.target_segment_bytes:
+        postings = postings.persist()
+        sized = replace(opts, n_segments=segments_for(postings, opts))
     handle = store.IndexHandle(root, column, 1, [], lake, fmt, df.schema, expr or column, len(paths), opts)
-    rows = write_segments(order_postings(postings, opts), column, kind, handle.folder, 1, opts, paths)
+    ordered = order_postings(postings, sized)
+    rows = write_segments(ordered, column, kind, handle.folder, 1, opts, paths)
+    release(ordered)
+    if opts.target_segment_bytes:
+        postings.unpersist()
     store.write_registry(root, column, 1, list(paths.values()))
     return store.publish(replace(handle, rows=sorted_rows(rows)))
 
@@ -118,24 +161,20 @@ def posting_frame(spark: SparkSession, h: store.IndexHandle, segments: list[str]
     if h.opts.container == "parquet":
         if not names:
             return spark.createDataFrame([], T.StructType().add("key", "long").add("files", "array<int>").add("segment", "string"))
-        return spark.read.parquet(*[f"{h.folder}/{n}" for n in names]).select("key", "files", F.col("_metadata.file_name").alias("segment"))
+        own = F.regexp_extract("_metadata.file_path", "(parquet-[0-9]+/[^/]+)$", 1)
+        return spark.read.parquet(*[f"{h.folder}/{n}" for n in names]).select("key", "files", own.alias("segment"))
     folder = h.folder
-    key = {"long": "long", "string": "string", "double": "double"}[h.kind]
     files = "array<string>" if h.opts.posting_codec == "names" else "array<int>"
 
     def run(batches):
         import pyarrow as pa
 
-        from .keys import ARROW
-        from .segments import read_segment
+        from .segments import read_arrays
 
-        kind = {"long": "long", "string": "string", "double": "double"}[key]
         for b in batches:
             for s in b.column("segment").to_pylist():
-                rows = list(read_segment(f"{folder}/{s}"))
-                for i in range(0, len(rows), 10000):
-                    part = rows[i : i + 10000]
-                    yield pa.record_batch([pa.array([k for k, _ in part], ARROW[kind]), pa.array([p for _, p in part], pa.list_(pa.string() if files.endswith("<string>") else pa.int32())), pa.array([s] * len(part))], names=["key", "files", "segment"])
+                for keys, postings in read_arrays(f"{folder}/{s}"):
+                    yield pa.record_batch([keys, postings, pa.array([s] * len(keys))], names=["key", "files", "segment"])
 
     rows = spark.createDataFrame([(n,) for n in names], "segment string").repartition(max(1, min(len(names), 512)))
-    return rows.mapInArrow(run, f"key {key}, files {files}, segment string")
+    return rows.mapInArrow(run, f"key {h.kind}, files {files}, segment string")

@@ -2,16 +2,22 @@
 
 from __future__ import annotations
 
+import time
 from dataclasses import dataclass, replace
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..sources.lake import lake_files
 from . import store
-from .build import collect_postings, order_postings, posting_frame, registry_frame, sorted_rows, write_segments
-from .keys import key_column, order
+from .build import collect_postings, order_postings, posting_frame, registry_frame, release, sorted_rows, write_segments
+from .keys import key_column
+
+
+#: Batches whose names a generation remembers; an older one that comes again still finds all its files registered.
+REMEMBERED = 100
 
 
 @dataclass
@@ -22,6 +28,11 @@ class RefreshReport:
     rewritten_bytes: int
     split: int
     generation: int
+    seconds: float = 0.0
+
+    def locality(self) -> float:
+        """Touched segments of all."""
+        return self.touched / self.n_segments if self.n_segments else 0.0
 
 
 def ranges(spark: SparkSession, h: store.IndexHandle) -> DataFrame:
@@ -40,13 +51,12 @@ def label_delta(delta: DataFrame, h: store.IndexHandle, strategy: str = "bisect"
         return delta.join(F.broadcast(ranges(spark, h)), F.expr("(lo is null or key >= lo) and (hi is null or key < hi)")).drop("lo", "hi")
     names, mins = [r.segment for r in h.rows], h.mins()
     if strategy == "bisect":
-        keyed = [order(k) for k in mins]
+        kind = {"long": np.int64, "double": np.float64}.get(h.kind, object)
 
         @F.pandas_udf("string")
         def segment_of(keys: pd.Series) -> pd.Series:
-            from bisect import bisect_right
-
-            return keys.map(lambda k: names[max(0, bisect_right(keyed, order(k)) - 1)])
+            at = np.searchsorted(np.array(mins, kind), keys.to_numpy(kind), "right") - 1  # NaN is above all
+            return pd.Series(np.array(names, object)[np.maximum(at, 0)])
 
         return delta.withColumn("segment", segment_of("key"))
     borders = spark.createDataFrame([(k, n) for k, n in zip(mins, names, strict=True)], f"key {h.kind}, border string")
@@ -63,7 +73,7 @@ def unregistered_files(files: list[str], h: store.IndexHandle) -> list[str]:
 def refresh_index(spark: SparkSession, h: store.IndexHandle, new: DataFrame, strategy: str = "bisect", batch: str | None = None) -> tuple[store.IndexHandle, RefreshReport]:
     """Takes in the files that the scan `new` has and the registry lacks. The same files or batch again change nothing.
     Keys above the greatest border go to the last segment; a segment over twice its target is cut in order."""
-    files = lake_files(new)
+    began, files = time.perf_counter(), lake_files(new)
     paths = unregistered_files(list(files), h)
     if not paths or (batch and batch in h.batches):
         return h, RefreshReport(0, 0, len(h.rows), 0, 0, h.generation)
@@ -75,15 +85,19 @@ def refresh_index(spark: SparkSession, h: store.IndexHandle, new: DataFrame, str
     generation = h.generation + 1
     kind = h.rows[0].kind if h.rows else {"bigint": "long", "string": "string", "double": "double"}[delta.schema["key"].dataType.simpleString()]
     if not h.rows:  # nothing indexed yet: a build
-        rows = write_segments(order_postings(delta, h.opts), h.column, kind, h.folder, generation, h.opts, ids)
+        ordered = order_postings(delta, h.opts)
+        rows = write_segments(ordered, h.column, kind, h.folder, generation, h.opts, ids)
+        release(ordered)
         keep, touched, old_bytes = [], [], 0
     else:
         labelled = label_delta(delta, h, strategy).persist()
         touched = [r[0] for r in labelled.select("segment").distinct().collect()]
         old = posting_frame(spark, h, touched)
         if h.opts.posting_codec == "names":
-            back = {v: k for k, v in store.read_registry(h.root, h.column, None).items()}
-            old = old.join(F.broadcast(spark.createDataFrame(list(back.items()), "n string, i int")), F.expr("array_contains(files, n)")).groupBy("key", "segment").agg(F.collect_set("i").alias("files"))
+            back = spark.createDataFrame([(v, k) for k, v in store.read_registry(h.root, h.column, None).items()], "n string, i int")
+            every = F.col("files").isNull()
+            named = old.where(~every).select("key", "segment", F.explode("files").alias("n")).join(back, "n")
+            old = named.groupBy("key", "segment").agg(F.collect_list("i").alias("files")).select("key", "files", "segment").unionByName(old.where(every).select("key", F.lit(None).cast("array<int>").alias("files"), "segment"))
         merged = old.unionByName(labelled.select("key", "files", "segment"))
         gone_all = F.max(F.col("files").isNull().cast("int")) == 1
         merged = merged.groupBy("segment", "key").agg(F.when(gone_all, F.lit(None)).otherwise(F.sort_array(F.array_distinct(F.flatten(F.collect_list("files"))))).alias("files"))
@@ -96,22 +110,33 @@ def refresh_index(spark: SparkSession, h: store.IndexHandle, new: DataFrame, str
         rows = write_segments(ordered, h.column, kind, h.folder, generation, h.opts, names, int(target * h.opts.split_factor))
         keep = [r for r in h.rows if r.segment not in touched]
         labelled.unpersist()
-    report = RefreshReport(delta.count(), len(touched), len(h.rows), sum(r.bytes for r in rows), len(rows) - len(touched), generation)
+    report = RefreshReport(delta.count(), len(touched), len(h.rows), sum(r.bytes for r in rows), len(rows) - len(touched), generation, time.perf_counter() - began)
     store.write_registry(h.root, h.column, first, paths)
-    out = replace(h, generation=generation, rows=sorted_rows(keep + rows), n_files=h.n_files + len(paths), batches=[*h.batches, *([batch] if batch else [])])
+    out = replace(h, generation=generation, rows=sorted_rows(keep + rows), n_files=h.n_files + len(paths), batches=[*h.batches, *([batch] if batch else [])][-REMEMBERED:])
     delta.unpersist()
     return store.publish(out), report
 
 
 def drop_files(spark: SparkSession, h: store.IndexHandle, files: list[str]) -> store.IndexHandle:
-    """Takes erased files out of all postings; keys without a file go. Only segments that name them are rewritten."""
-    gone = [i for i, p in store.read_registry(h.root, h.column, None).items() if p in set(files)]
-    ids = F.array(*[F.lit(i) for i in gone])
-    touched = [r[0] for r in posting_frame(spark, h).where(F.arrays_overlap("files", ids)).select("segment").distinct().collect()] if gone else []
+    """Takes erased files out of all postings; keys without a file go. Only segments that name them are rewritten. The ids
+    to drop are a relation, joined with the postings' ids: their number is not bounded by what a plan can hold."""
+    known = store.read_registry(h.root, h.column, None)
+    erased = set(files)
+    names = h.opts.posting_codec == "names"
+    gone = [(p if names else i,) for i, p in known.items() if p in erased]
+    if not gone:
+        return h
+    ids = spark.createDataFrame(gone, "id string" if names else "id int")
+    listed = lambda segments: posting_frame(spark, h, segments).select("key", "segment", F.explode_outer("files").alias("id"))
+    touched = [r[0] for r in listed(None).join(ids, "id", "left_semi").select("segment").distinct().collect()]
     if not touched:
         return h
-    left = posting_frame(spark, h, touched).withColumn("files", F.array_except("files", ids)).where("files is null or size(files) > 0")
+    left = listed(touched).join(ids, "id", "left_anti")
+    if names:
+        back = spark.createDataFrame([(p, i) for i, p in known.items()], "id string, i int")
+        left = left.join(back, "id", "left").select("key", "segment", F.col("i").alias("id"))
+    kept = left.groupBy("segment", "key").agg(F.when(F.count("id") > 0, F.sort_array(F.collect_list("id"))).alias("files"))
     place = F.broadcast(spark.createDataFrame([(s, i) for i, s in enumerate(touched)], "segment string, part int"))
-    ordered = left.join(place, "segment").repartition(len(touched), "part").sortWithinPartitions("part", "key")
-    rows = write_segments(ordered, h.column, h.kind, h.folder, h.generation + 1, h.opts)
+    ordered = kept.join(place, "segment").repartition(len(touched), "part").sortWithinPartitions("part", "key")
+    rows = write_segments(ordered, h.column, h.kind, h.folder, h.generation + 1, h.opts, known)
     return store.publish(replace(h, generation=h.generation + 1, rows=sorted_rows([r for r in h.rows if r.segment not in touched] + rows)))

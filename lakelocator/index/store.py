@@ -7,9 +7,11 @@ so a running lookup keeps its own; the greatest generation is the current one.
 from __future__ import annotations
 
 import json
-from bisect import bisect_right
+from bisect import bisect_left, bisect_right
 from dataclasses import asdict, dataclass, field
+from functools import cached_property
 
+import pyarrow.parquet as pq
 from pyspark.sql import types as T
 
 from ..sources.storage import RangeReader, list_names, publish_object
@@ -46,22 +48,26 @@ class IndexHandle:
     def mins(self) -> list:
         return [parsed(r.min_key, r.kind) for r in self.rows]
 
+    @cached_property
+    def borders(self) -> tuple[list, list]:
+        """Sort keys of the least and greatest key of each segment, parsed once a handle: a lookup bisects them."""
+        return [order(parsed(r.min_key, r.kind)) for r in self.rows], [order(parsed(r.max_key, r.kind)) for r in self.rows]
+
     def find_segment(self, key) -> int | None:
         """The segment whose borders hold the key."""
-        i = bisect_right([order(k) for k in self.mins()], order(key)) - 1
-        return i if i >= 0 and order(key) <= order(parsed(self.rows[i].max_key, self.kind)) else None
+        mins, maxs = self.borders
+        i = bisect_right(mins, order(key)) - 1
+        return i if i >= 0 and order(key) <= maxs[i] else None
 
     def segments_for(self, low, high) -> range:
         """The run of segments that a closed range touches; None is no bound."""
-        mins, maxs = [order(k) for k in self.mins()], [order(parsed(r.max_key, r.kind)) for r in self.rows]
-        from bisect import bisect_left
-
+        mins, maxs = self.borders
         return range(0 if low is None else bisect_left(maxs, order(low)), len(mins) if high is None else bisect_right(mins, order(high)))
 
     def owner(self, key) -> int:
         """The segment that takes a new key: each owns from its least key up to the next segment's, the first and last
         also what lies beyond."""
-        return max(0, bisect_right([order(k) for k in self.mins()], order(key)) - 1)
+        return max(0, bisect_right(self.borders[0], order(key)) - 1)
 
 
 def folder_of(root: str, column: str) -> str:
@@ -116,7 +122,7 @@ def verify_index(h: IndexHandle) -> list[str]:
 
     bad, last, n = [], None, 0
     for r in h.rows:
-        keys = [k for k, _ in read_segment(f"{h.folder}/{r.segment}")] if h.opts.container == "binary" else []
+        keys = [k for k, _ in read_segment(f"{h.folder}/{r.segment}")] if h.opts.container == "binary" else [k for part in pq.read_table(f"{h.folder}/{r.segment}".removeprefix("file://").removeprefix("file:"), columns=["key"]).to_pydict().values() for k in part]
         if not keys:
             continue
         n += len(keys)

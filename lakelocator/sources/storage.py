@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import os
+import uuid
 from dataclasses import dataclass, field
 
 from pyarrow import fs
@@ -11,16 +13,31 @@ def at(path: str) -> tuple[fs.FileSystem, str]:
     return fs.FileSystem.from_uri(path) if "://" in path or path.startswith("file:") else (fs.LocalFileSystem(), path)
 
 
-def write_object(path: str, data: bytes) -> None:
+def open_object(path: str):
+    """A stream into a new object; closing it makes the object."""
     f, p = at(path)
     f.create_dir(p.rsplit("/", 1)[0], recursive=True)
-    with f.open_output_stream(p, compression=None) as out:
+    return f.open_output_stream(p, compression=None)
+
+
+def write_object(path: str, data: bytes) -> None:
+    with open_object(path) as out:
         out.write(data)
 
 
 def publish_object(path: str, data: bytes) -> None:
-    """Fails if the object is there already: generations have one writer."""
+    """Fails if the object is there already: generations have one writer. On a file system the name appears at once with
+    all its content, or the call fails; other stores are looked at first, so there two writers that come at the same time
+    need a lock of their own."""
     f, p = at(path)
+    if isinstance(f, fs.LocalFileSystem):
+        draft = f"{p}.{uuid.uuid4().hex}"
+        write_object(draft, data)
+        try:
+            os.link(draft, p)
+        finally:
+            os.unlink(draft)
+        return
     if f.get_file_info(p).type != fs.FileType.NotFound:
         raise FileExistsError(path)
     write_object(path, data)

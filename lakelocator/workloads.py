@@ -40,9 +40,9 @@ def lake(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def index(spark: SparkSession, sf_dir: str, name: str, column: str, expr: str | None = None, opts: BuildOptions = BuildOptions()) -> store.IndexHandle:
-    key = ("index", spark.sparkContext.applicationId, sf_dir, name, column, opts)
+    key = ("index", spark.sparkContext.applicationId, sf_dir, name, column, expr, opts)
     if key not in _made:
-        root = f"{home(spark, sf_dir)}/index-{name}-{hashlib.md5(repr(opts).encode()).hexdigest()[:8]}"
+        root = f"{home(spark, sf_dir)}/index-{name}-{hashlib.md5(repr((expr, opts)).encode()).hexdigest()[:8]}"
         _made[key] = build.build_index(spark, lake_root(spark, sf_dir, name), column, root, opts, expr, LAKES[name].fmt)
     return _made[key]
 

@@ -16,6 +16,7 @@ from lakelocator.index.segments import BuildOptions, SegmentWriter
 from lakelocator.sources.lake import open_lake
 from lakelocator.sources.storage import RangeReader
 
+#: Fixed values of the worked example: keys, and the numbers of their files.
 EXAMPLE = {207: [51, 33], 350: [2], 418: [170, 34], 513: [2], 680: [443, 1, 33], 799: [883]}
 
 
@@ -27,10 +28,10 @@ def example(tmp_path):
     opts = BuildOptions(block_values=3, posting_codec="names")
     names = {i: f"file{i:03d}" for x in EXAMPLE.values() for i in x}
     h = store.IndexHandle(str(tmp_path), "event_id", 1, [], "lake", "parquet", T.StructType(), "event_id", 10, opts)
-    w = SegmentWriter("event_id", "long", 1, opts, names)
+    w = SegmentWriter("event_id", "long", 1, opts, h.folder, names)
     for k, v in EXAMPLE.items():
         w.add(k, sorted(v))
-    h.rows.append(w.finish(h.folder))
+    h.rows.append(w.finish())
     return store.publish(h)
 
 
