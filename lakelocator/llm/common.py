@@ -10,7 +10,7 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: Words of the query contracts: runs of anything but ASCII white space.
@@ -87,6 +87,28 @@ def sweep() -> None:
             remove(spark, path)
 
 
+def free_name(df: DataFrame, name: str) -> str:
+    """The name, with as many underscores behind it as it takes that no column of df is called so."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
+def named(df: DataFrame) -> list[Column]:
+    """All columns of df, whatever they are called."""
+    return [F.col("`" + c.replace("`", "``") + "`") for c in df.columns]
+
+
+def row_numbers(df: DataFrame, key: str, salt: str, name: str) -> DataFrame:
+    """Adds a number from 0 without gaps to the rows of each key. Rows are numbered apart by salt and shifted by the counts of
+    the salts before, so that no task gets all rows of a key."""
+    w = Window.partitionBy(key).orderBy(salt)
+    offsets = df.groupBy(key, salt).agg(F.count("*").alias("_n")).select(key, salt, (F.sum("_n").over(w) - F.col("_n")).alias("_offset"))
+    place = F.row_number().over(Window.partitionBy(key, salt).orderBy(salt)) - 1
+    return df.withColumn("_place", place).join(offsets, [key, salt]).withColumn(name, F.col("_offset") + F.col("_place")).drop("_place", "_offset")
+
+
 def whole_groups(batches: Iterable[pa.RecordBatch], keys: list[str]) -> Iterator[pa.Table]:
     """Tables of whole groups from batches sorted by keys (never null); what may go on in the next batch waits."""
     held: list[pa.Table] = []

@@ -18,7 +18,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .tokens import WordHasher, hashed_words, mix, symbol_table
+from .common import named
+from .tokens import WordHasher, hashed_words, symbol_table
 
 MIN_WORDS, COVERAGE = 5, 0.5
 #: Benchmark text that is sent out at once, in bytes.
@@ -150,7 +151,9 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, min_words: int = MIN_WORDS
     """A row for each pair of a document (doc_id, text) and an item (item_id, text) whose tiles cover enough of the item.
 
     Case and punctuation don't count. Null or empty texts and items match nothing; items of less than min_words words only
-    as a whole. Repeated rows give repeated pairs. An empty benchmark or table gives no rows; further columns aren't read.
+    as a whole. An item without an id is left out, as a pair could not name it (drop_leaks counts it). A document without an
+    id gives pairs with a null id. Repeated rows give repeated pairs. An empty benchmark or table gives no rows; further
+    columns aren't read. The documents are scanned once for each block of the benchmark.
     """
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     out = docs.sparkSession.createDataFrame([], FOUND)
@@ -170,8 +173,11 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, min_words: int = MIN_WORDS
 
 
 def drop_leaks(docs: DataFrame, benchmark: DataFrame, min_words: int = MIN_WORDS, coverage: float = COVERAGE) -> DataFrame:
-    """docs without the rows that find_leaks() reports, in one pass for each block and without a shuffle."""
-    for block in blocks_of(benchmark):
+    """docs without the rows that hold enough of an item, in one scan and without a shuffle. All columns stay, whatever they
+    are called; null and empty texts stay; repeated rows go or stay together; an empty benchmark drops nothing. Items without
+    an id count too."""
+    rows = docs.select(F.struct(*named(docs)).alias("doc"), F.col("text").cast("string").alias("text"))
+    for block in blocks_of(benchmark.select(F.coalesce(F.col("item_id").cast("long"), F.lit(-1)).alias("item_id"), "text")):
         sent = docs.sparkSession.sparkContext.broadcast(Leaks(block, min_words, coverage))
 
         def run(batches: Iterable[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
@@ -181,5 +187,5 @@ def drop_leaks(docs: DataFrame, benchmark: DataFrame, min_words: int = MIN_WORDS
                 keep[[t for t, _, _ in leaks.scan(b.column("text"), hasher)]] = False
                 yield b.filter(pa.array(keep))
 
-        docs = docs.mapInArrow(run, docs.schema)
-    return docs
+        rows = rows.mapInArrow(run, rows.schema)
+    return rows.select("doc.*")

@@ -22,14 +22,16 @@ def spread_lines(docs: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
     sources or more are removed from all texts.
 
     A line is compared without spaces at its ends; lines of spaces only stay and count nowhere. A null source is no site.
-    Null text: no lines, null; a text may become empty. Rows that share a doc_id lose the same lines. Further columns are
-    not read. Sketches of the sites merge by line; a line can only qualify if it occurs often enough on more than one
+    Null text: no lines, null; a text may become empty. Rows are told apart by their texts, never by their ids, so null and
+    repeated ids do no harm; equal texts lose the same lines. An empty table gives no rows. Further columns are not read.
+    Sketches of the sites merge by line; a line can only qualify if it occurs often enough on more than one
     site, which plain counts tell before any sketch is made.
     """
     text = F.col("text").cast("string")
     line = F.explode(F.array_distinct(F.transform(F.split(text, "\n"), lambda x: F.trim(x))))
-    occ = docs.select("doc_id", F.col("source").cast("string").alias("site"), line.alias("line")).where("line <> ''")
-    occ = staged(occ.select("doc_id", "site", F.xxhash64("line").alias("h"), F.xxhash64(F.lit(7), "line").alias("h2")))
+    own = [F.xxhash64(F.lit(11), text).alias("t"), F.xxhash64(F.lit(12), text).alias("t2")]
+    occ = docs.select(*own, F.col("source").cast("string").alias("site"), line.alias("line")).where("line <> ''")
+    occ = staged(occ.select("t", "t2", "site", F.xxhash64("line").alias("h"), F.xxhash64(F.lit(7), "line").alias("h2")))
     key = ["h", "h2"]
     often = staged(occ.groupBy(key).agg(F.count("site").alias("n"), F.min("site").alias("lo"), F.max("site").alias("hi")).where((F.col("n") >= min_sites) & (F.lit(min_sites <= 1) | (F.col("lo") != F.col("hi")))).select(key))
     spread = staged(occ.where("site is not null").join(often, key).groupBy(key).agg(F.hll_sketch_estimate(F.hll_sketch_agg("site", F.lit(LG_K))).alias("sites")))
@@ -37,7 +39,7 @@ def spread_lines(docs: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
     near = spread.where(F.abs(F.col("sites") - min_sites) <= min_sites * BAND + 1).select(key)
     exact = occ.join(near, key).groupBy(key).agg(F.countDistinct("site").alias("n")).where(F.col("n") >= min_sites).select(key)
     gone = staged(sure.unionByName(exact))
-    lost = occ.join(gone, key).groupBy("doc_id").agg(F.collect_set("h").alias("lost"))
+    lost = occ.join(gone, key).groupBy("t", "t2").agg(F.collect_set("h").alias("lost"))
     lost = staged(lost)
     discard(often, spread, occ)
 
@@ -58,9 +60,9 @@ def spread_lines(docs: DataFrame, min_sites: int = MIN_SITES) -> DataFrame:
                     out.append(t)
             yield pa.record_batch({"doc_id": b.column("doc_id"), "n_lines": pa.array(n, pa.int64()), "n_removed": pa.array(m, pa.int64()), "text": pa.array(out, pa.string())})
 
-    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"), *own)
     # a merge join at every size: how much boilerplate a corpus has is not bounded
-    return own.join(lost.select(F.col("doc_id").cast("long").alias("doc_id"), "lost").hint("merge"), "doc_id", "left").mapInArrow(rebuild, "doc_id long, n_lines long, n_removed long, text string")
+    return rows.join(lost.hint("merge"), ["t", "t2"], "left").select("doc_id", "text", "lost").mapInArrow(rebuild, "doc_id long, n_lines long, n_removed long, text string")
 
 
 def signed(x: int) -> int:

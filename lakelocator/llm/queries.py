@@ -18,33 +18,41 @@ def fold(of: int = 5):
 
 
 def op1_lpt_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Law `bytes`: groups of equal texts, by longest processing time, into 40 shards."""
     return sharding.assign_shards(table(spark, sf_dir, "documents"), 40)
 
 
 def op2_string_tiling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pairs of documents and benchmark items whose tiles cover half of the item."""
     return decontaminate.find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
 def op3_chosen_path(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Components of 3-word shingle sets at a similarity of 0.85."""
     return neardup.near_duplicates(table(spark, sf_dir, "documents"), k=3, num=85, den=100)
 
 
 def op4_splitting_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What a document's copies are is what the tree has dealt to output shards: one for each shard named in `shards`."""
     mixed = mixing.mix_sources(table(spark, sf_dir, "documents").select("doc_id", "text", "source"))
-    return mixed.select("doc_id", "mix.size", "mix.source_size", "mix.target", (F.col("mix.size") * F.size("mix.shards")).alias("taken"))
+    dealt = F.size("mix.shards")
+    return mixed.select("doc_id", "mix.size", "mix.source_size", "mix.target", (F.col("mix.size") * dealt).alias("taken"), F.array_join("mix.shards", ",").alias("shards"))
 
 
 def op5_compression_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Learned from the other folds' texts and languages; predicted from the text alone."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
     found = langid.identify(docs.select("doc_id", "text"), langid.learn(docs.where(fold() != 0)))
     return found.select("doc_id", (fold() == 0).alias("held_out"), F.col("lang_id.lang").alias("lang_pred"), F.col("lang_id.score").alias("score"), F.col("lang_id.rejected").alias("rejected"))
 
 
 def op6_line_spread(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Lines on ten sources or more go everywhere."""
     return lines.spread_lines(table(spark, sf_dir, "documents"))
 
 
 def op7_rule_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Base counts and the cascade's verdict."""
     return rules.quality(table(spark, sf_dir, "documents"))
 
 
@@ -65,17 +73,20 @@ def url_list(pages: DataFrame) -> DataFrame:
 
 
 def op8_temporal_list(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each page against the list entries active when it was fetched."""
     pages = table(spark, sf_dir, "pages").select("page_id", "url")
     return urls.judge(captures(pages), url_list(pages))
 
 
 def op9_attention_bags(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Learned from the other folds' labels; scored from the text alone."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     model = mil.train(docs, table(spark, sf_dir, "labels").where(fold() != 0))
     return mil.score(docs, model).select("doc_id", (fold() == 0).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
 
 
 def op10_elias_fano(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Learned from all folds but one; all are scored."""
     return lm.score_corpus(table(spark, sf_dir, "documents").select("doc_id", "text", (fold() == 1).alias("held_out")))
 
 

@@ -1,7 +1,7 @@
 """Quality rules as a short-circuit cascade, with DataFrame functions only.
 
-Each rule is a condition under which a text fails. On a small sample each rule is timed and its rejections are counted;
-the cascade then asks the rules in order of rejections per cost and stops at the first that fails. The order moves only
+Each rule is a condition under which a text fails. On a small sample each rule's rejections are counted and its cost is
+measured, as what many evaluations take beyond the same job without a rule; the cascade then asks the rules in order of rejections per cost and stops at the first that fails. The order moves only
 the cost: the verdict is that no rule fails.
 """
 
@@ -16,7 +16,8 @@ from .common import SPACE, WORD
 
 SYMBOLS = "#*$%&|<>"
 SPACES = " \t\n\x0b\x0c\r"
-SAMPLE = 500
+#: Rows of the sample, about, and evaluations of a rule on each when it is timed.
+SAMPLE, TIMES = 500, 40
 
 
 def words(text: Column) -> Column:
@@ -67,13 +68,25 @@ def default_rules() -> dict[str, Column]:
 
 
 def cascade_order(sample: DataFrame, rules: dict[str, Column]) -> list[str]:
-    """Names of the rules, by rejections per second on a sample that has what they read; ties by name."""
+    """Names of the rules, by rejections per second on a sample that has what they read; ties by name. A rule is evaluated
+    TIMES times on each row, so that its own work shows beside what any job costs; of two runs the faster counts, and what
+    the same job takes without a rule is taken off."""
     few = sample.cache()
-    total, rate = few.count(), {}
-    for name, fails in rules.items():
-        began = time.perf_counter()
-        n = few.agg(F.count_if(fails)).first()[0] if total else 0
-        rate[name] = (n + 1) / max(time.perf_counter() - began, 1e-6)
+    many = few.withColumn("_again", F.explode(F.sequence(F.lit(1), F.lit(TIMES))))
+    failing = few.agg(*[F.count_if(fails).alias(f"r{i}") for i, fails in enumerate(rules.values())]).first()
+
+    def seconds(fails: Column) -> float:
+        took = []
+        for _ in range(2):
+            began = time.perf_counter()
+            many.agg(F.count_if(fails)).first()
+            took.append(time.perf_counter() - began)
+        return min(took)
+
+    # the number of the evaluation is in the condition: it can't be computed once a row
+    free = seconds(F.col("_again") < 0)
+    cost = {name: max(seconds(F.coalesce(fails, F.lit(False)) & (F.length("text") + F.col("_again") > 0)) - free, 1e-6) for name, fails in rules.items()}
+    rate = {name: (failing[i] + 1) / cost[name] for i, name in enumerate(rules)}
     few.unpersist()
     return sorted(rules, key=lambda r: (-rate[r], r))
 
@@ -89,11 +102,13 @@ def cascade(rules: dict[str, Column], order: list[str]) -> Column:
 def quality(docs: DataFrame, rules: dict[str, Column] | None = None, sample: int = SAMPLE) -> DataFrame:
     """(doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept) for each row of docs.
 
-    Null and empty texts have no words and fail the base. Repeated rows get equal verdicts. Further columns are not read.
+    Null and empty texts have no words and fail the base. Repeated rows get equal verdicts. An empty table gives no rows.
+    Further columns are not read. sample: about so many rows, drawn from all of the table, set the order of the rules.
     """
     rules = rules or default_rules()
     own = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    order = cascade_order(with_counts(own.limit(sample)), rules)
+    share = min(1.0, sample / max(docs.count(), 1))
+    order = cascade_order(with_counts(own.sample(fraction=share, seed=7)), rules)
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     kept = F.when(failed, F.lit(False)).otherwise(cascade(rules, order))
     return with_counts(own).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), kept.alias("kept"))

@@ -20,4 +20,4 @@ def odd(spark):
     long = " ".join(f"Word{i % 977}" for i in range(30000))
     rows = [(1, None, None, None, None), (None, "some text here that is fine", "en", "a", 1), (2, "", "en", "a", 0), (3, " \t\n", None, "b", 3), (4, "one", "en", None, 3), (4, "one", "en", None, 3), (5, "two words", "fr", "b", 9), (6, long, "en", "a", len(long)), (7, long + " x", "en", "a", len(long) + 2), (8, "é ß 中文 \U0001f600", "fr", "c", 9), (9, "123 !!", "en", "c", 6)]
     df = spark.createDataFrame(rows, SCHEMA)
-    return df.selectExpr("*", "1 as size", "'x' as shard", "2 as item_id", "3 as path", "'l' as lang_id2", "0 as mix_copies", "5 as n", "false as kept")
+    return df.selectExpr("*", "1 as size", "'x' as shard", "2 as item_id", "3 as path", "'l' as lang_id", "0 as mix", "5 as n", "false as kept", "'d' as _doc", "6 as `a.b`")

@@ -178,6 +178,32 @@ def test_leaks(spark, odd):
     assert [len(b) for b in decontaminate.blocks_of(bench, 30)] == [1, 2]
 
 
+def test_leaks_on_the_tables_against_plain_tiling(spark, sf):
+    """Every pair of a document and an item that share a window of five words is tiled by the plain algorithm."""
+    docs, bench = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/benchmark.parquet")
+    plain_words = lambda t: re.findall(r"[^\x00-\x2f\x3a-\x40\x5b-\x60\x7b-\x7f]+", (t or "").lower())
+    items = {r.item_id: plain_words(r.text) for r in bench.collect()}
+    seeds = defaultdict(set)
+    for k, w in items.items():
+        for i in range(len(w) - 4):
+            seeds[tuple(w[i : i + 5])].add(k)
+    want = set()
+    for d, text, _, _ in docs_of(spark, sf):
+        w = plain_words(text)
+        for k in {k for i in range(len(w) - 4) for k in seeds.get(tuple(w[i : i + 5]), ())}:
+            near = {i + j for i in range(len(w) - 4) if k in seeds.get(tuple(w[i : i + 5]), ()) for j in range(5)}
+            part = [x if i in near else None for i, x in enumerate(w)]  # tiles lie within shared windows
+            small, last = [], None
+            for x in part:
+                if x is not None or last is not None:
+                    small.append(object() if x is None else x)
+                last = x
+            if sum(plain_tiles(small, items[k], 5)) >= 0.5 * len(items[k]):
+                want.add((d, k))
+    got = {(r.doc_id, r.item_id) for r in decontaminate.find_leaks(docs, bench).collect()}
+    assert got == want and want
+
+
 # --- 3 near-duplicates -------------------------------------------------------------------------------------------
 
 
@@ -246,10 +272,11 @@ def test_targets_and_quotas():
 
 
 def test_mix(spark, sf, odd):
-    for df in (spark.read.parquet(f"{sf}/documents.parquet"), odd):
+    alike = spark.range(2000).selectExpr("cast(null as long) as doc_id", "if(id % 2 = 0, 'a b c d e', concat('a b c ', id)) as text", "if(id < 1000, 'x', 'y') as source")
+    for df, name in ((spark.read.parquet(f"{sf}/documents.parquet"), "mix"), (odd, "mix_"), (alike, "mix")):
         mixed = mixing.mix_sources(df)
-        rows = mixed.select("doc_id", "text", "source", "mix.*").collect()
-        assert mixed.columns == [*df.columns, "mix"] and len(rows) == df.count()
+        rows = mixed.select("doc_id", "text", "source", f"{name}.*").collect()
+        assert mixed.columns == [*df.columns, name] and len(rows) == df.count()
         size, taken, aim, largest = Counter(), Counter(), {}, Counter()
         for r in rows:
             n = len(WORD.findall(r.text or ""))
@@ -262,8 +289,12 @@ def test_mix(spark, sf, odd):
         names = sorted(size, key=lambda s: (s is None, s or ""))
         want = mixing.targets([size[s] for s in names], [1 + i % 3 for i in range(len(names))])
         assert [aim[s] for s in names] == pytest.approx(want)
-        assert all(abs(taken[s] - aim[s]) <= largest[s] / 2 + 1 for s in names)
-        assert sorted(map(str, rows)) == sorted(map(str, mixing.mix_sources(df).select("doc_id", "text", "source", "mix.*").collect()))
+        sizes = {s: sorted(r["size"] for r in rows if r.source == s) for s in names}
+        # as near as the source's documents allow: within one of median size where there are some
+        assert all(abs(taken[s] - aim[s]) <= (sizes[s][len(sizes[s]) // 2] if len(sizes[s]) > 40 else largest[s] / 2) + 1 for s in names)
+        assert sorted(map(str, rows)) == sorted(map(str, mixing.mix_sources(df).select("doc_id", "text", "source", f"{name}.*").collect()))
+        to = Counter(x for r in rows for x in r.shards)
+        assert set(to) <= set(range(16)) and (len(rows) < 1000 or max(to.values()) < 2 * min(to.values()))
         assert mixing.draw(df).count() == sum(r.copies for r in rows) and mixing.draw(df).columns == df.columns
     assert mixing.mix_sources(odd.limit(0)).count() == 0
 
@@ -274,15 +305,37 @@ def test_mix(spark, sf, odd):
 def test_language(spark, odd):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     known = langid.learn(docs.where(queries.fold() != 0))
-    assert set(known) == {"en", "fr", "de", "es"} and all(len(d) <= langid.DICT_BYTES for _, d in known.values())
+    assert set(known) == {"en", "fr", "de", "es"}
+    blank = docs.withColumn("doc_id", F.lit(None).cast("long"))
+    assert set(langid.learn(blank)) == set(langid.learn(docs.withColumn("doc_id", F.lit(7)))) == set(known)
+    assert set(langid.learn(docs, langs=2)) == {"en", "de"} or len(langid.learn(docs, langs=2)) == 2
     rows = langid.identify(docs.where(queries.fold() == 0), known).collect()
     assert np.mean([r.lang == r.lang_id.lang for r in rows]) > 0.97
     assert np.mean([r.lang_id.rejected for r in rows]) < 0.01
     got = langid.identify(odd, known)
-    by = {r.doc_id: r.lang_id for r in got.collect()}
-    assert got.columns == [*odd.columns, "lang_id"]
+    by = {r.doc_id: r.lang_id_ for r in got.collect()}
+    assert got.columns == [*odd.columns, "lang_id_"]
     assert [by[i].lang for i in (1, 2, 3, 9)] == ["und"] * 4 and by[1].score == 0 and by[1].rejected and all(0 <= x.score <= 1 for x in by.values())
-    assert langid.learn(odd.limit(0)) == {} and {r.lang_id.lang for r in langid.identify(odd, {}).collect()} == {"und"}
+    assert langid.learn(odd.limit(0)) == {} and {r.lang_id_.lang for r in langid.identify(odd, {}).collect()} == {"und"}
+
+
+def test_language_against_plain_compression(spark, sf):
+    """Every text is compared block by block, with one plain compressor a language, as the definition has it."""
+    import zstandard
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    learned = langid.learn(docs.where(queries.fold() != 0))
+    want = {}
+    for d, text, _, _ in docs_of(spark, sf):
+        cost = {}
+        for lang, (share, words) in learned.items():
+            own = zstandard.ZstdCompressionDict(words, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+            raw = (text or "").lower().encode()
+            cost[lang] = -math.log2(share) / 8 + sum(len(zstandard.ZstdCompressor(level=langid.LEVEL, dict_data=own, write_content_size=False, write_dict_id=False).compress(raw[i : i + langid.BLOCK])) for i in range(0, len(raw), langid.BLOCK))
+        two = sorted((c, k) for k, c in cost.items())[:2]
+        want[d] = ("und", True) if not langid.LETTER.search(text or "") else (two[0][1], (two[1][0] - two[0][0]) / two[1][0] < langid.MARGIN)
+    got = {r.doc_id: (r.lang_id.lang, r.lang_id.rejected) for r in langid.identify(docs, learned).collect()}
+    assert got == want
 
 
 @pytest.fixture(scope="module")
@@ -337,6 +390,8 @@ def test_lines(spark, odd):
     assert got[0] == (4, 1, "head 0\ntail 0\n\nnear") and got[100] == (3, 2, "near") and got[201] == (1, 1, "") and got[200] == (0, 0, None) and got[202] == (0, 0, "")
     exact = {r.doc_id: (r.n_lines, r.n_removed) for r in lines.spread_lines(df, 9).collect()}
     assert exact[0] == (4, 2) and exact[9] == (4, 1)  # `near` is on nine sites
+    blank = lines.spread_lines(df.withColumn("doc_id", F.when(F.col("doc_id") > 3, F.col("doc_id") % 2)))
+    assert Counter((r.n_lines, r.n_removed, r.text) for r in blank.collect()) == Counter(got.values())
     assert lines.spread_lines(odd).count() == odd.count() and lines.spread_lines(odd.limit(0)).count() == 0
 
 
@@ -399,11 +454,54 @@ def test_gradient_of_the_gated_attention():
     x, to, y = r.normal(size=(7, mil.WIDTH)), np.array([0, 3, 7]), np.array([0.0, 1.0])
     m = mil.GatedAttention()
     loss = lambda: -np.mean(np.log(np.where(y > 0, m.score(x, to), 1 - m.score(x, to))))
+    for name, grad in m.gradient(x, to, y).items():
+        for _ in range(5):
+            at = tuple(r.integers(0, n) for n in m.p[name].shape)
+            kept, ends = m.p[name][at], []
+            for step in (1e-5, -1e-5):
+                m.p[name][at] = kept + step
+                ends.append(loss())
+            m.p[name][at] = kept
+            assert grad[at] == pytest.approx((ends[0] - ends[1]) / 2e-5, abs=1e-6), name
     before = loss()
     m.fit(x, to, y, steps=50)
     assert loss() < before / 5
 
 
+def plain_score(model, text):
+    """One document, by loops over its words, bytes and passages."""
+    data, kinds, vectors = (text or "").encode(), mil.kind_table(), []
+    spans = [m.span() for m in re.finditer(rb"[^\x20\x09-\x0D]+", data)]
+    for p in range(0, max(len(spans), 1), mil.PASSAGE):
+        own = spans[p : p + mil.PASSAGE]
+        x = np.zeros(mil.WIDTH)
+        if own:
+            first = 0 if p == 0 else own[0][0]
+            end = spans[p + mil.PASSAGE][0] if p + mil.PASSAGE < len(spans) else len(data)
+            # a pair of neighbours belongs to the passage of its second byte
+            for i in range(max(first, 1), end):
+                x[int(kinds[data[i - 1]]) * mil.KINDS + int(kinds[data[i]])] += 1
+            total = x.sum()
+            x[: mil.KINDS**2] /= max(total, 1)
+            x[-3:] = total / len(own) / 10, len({data[a:b].decode("utf8", "replace").translate(str.maketrans(common.UPPER, common.LOWER)) for a, b in own}) / len(own), math.log1p(len(own)) / 5
+        vectors.append(x.astype(np.float32))
+    h = np.tanh((np.array(vectors) - model.mean) / model.scale @ model.p["W"] + model.p["d"])
+    e = np.array([(np.tanh(q @ model.p["V"]) / (1 + np.exp(-(q @ model.p["U"])))) @ model.p["w"] for q in h])
+    a = np.exp(e - e.max())
+    return 1 / (1 + np.exp(-((a / a.sum()) @ h @ model.p["c"] + model.p["b"][0])))
+
+
+def test_scores_against_the_plain_model(spark, sf):
+    docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    model = mil.train(docs, labels)
+    repeated = docs.unionByName(docs).unionByName(docs.withColumn("doc_id", F.lit(None).cast("long")))
+    assert all(np.allclose(mil.train(repeated, labels).p[k], model.p[k]) for k in model.p)
+    got = {r.doc_id: r.score for r in mil.score(docs, model).collect()}
+    for d, text, _, _ in docs_of(spark, sf):
+        assert got[d] == pytest.approx(plain_score(model, text), abs=1e-4)
+    assert isinstance(mil.train(docs, labels, passages=1), float)
+
+
 # --- 10 language model -------------------------------------------------------------------------------------------
 
 
