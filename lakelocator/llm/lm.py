@@ -21,6 +21,7 @@ import pickle
 from collections.abc import Iterable, Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import zstandard
 from pyspark import TaskContext
@@ -88,14 +89,16 @@ class Hot:
     def __init__(self, words: np.ndarray, pairs: np.ndarray, shards: int, rounds: int):
         self.words, self.pairs, self.shards, self.rounds = np.unique(np.append(words, START)), np.unique(pairs), shards, rounds
 
-    def shard(self, a: np.ndarray, b: np.ndarray, c: np.ndarray) -> np.ndarray:
-        """Shards of trigrams; a is ABSENT for the bigrams that hot words have beside them."""
-        word = member(b, self.words)
-        pair = word & member(pair_of(a, b), self.pairs)
-        key = np.where(word, pair_of(a, b), mix(b))
-        whole = pair | (a == ABSENT)
-        key = np.where(whole, mix(key + c), key)
-        return ((key >> np.uint64(33)) % np.uint64(self.shards)).astype(np.int64)
+    def shard(self, mixed: np.ndarray, a: np.ndarray, b: np.ndarray, c: np.ndarray, names: np.ndarray, word: np.ndarray) -> np.ndarray:
+        """Shards of trigrams, by places in names, whose hashes are mixed; word: whether the middle word is a hot one. a is
+        that of ABSENT for the bigrams that hot words have beside them."""
+        key = mixed[b]
+        at = np.flatnonzero(word)
+        x, y, z = names[a[at]], names[b[at]], names[c[at]]
+        pair = pair_of(x, y)
+        whole = (x == ABSENT) | member(pair, self.pairs)
+        key[at] = np.where(whole, mix(pair + z), pair)
+        return ((key >> np.uint64(33)) % np.uint64(self.shards)).astype(np.int32)
 
     def round_of(self, shard: np.ndarray) -> np.ndarray:
         return shard * self.rounds // self.shards
@@ -122,31 +125,41 @@ def joined(held: list) -> tuple:
 
 
 def triples(h: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, ...]:
-    """(predecessor, context, token, text) of all tokens; the first token of a text has predecessor ABSENT."""
+    """(names, predecessor, context, token, text) of all tokens, words as places in names, the sorted hashes of the texts'
+    words, of START, END and ABSENT; the first token of a text has predecessor ABSENT."""
     texts = len(n)
-    doc = np.repeat(np.arange(texts), n + 1)
-    c = np.full(len(h) + texts, END)
+    doc = np.repeat(np.arange(texts, dtype=np.int32), n + 1)
+    codes, found = pd.factorize(np.concatenate([h, [START, END, ABSENT]]))
+    order = np.argsort(found)
+    names, places = found[order], np.empty(len(order), np.int32)
+    places[order] = np.arange(len(order), dtype=np.int32)
+    rank = places[codes]
+    del codes, found
+    start, end, absent = rank[-3:]
+    c = np.full(len(h) + texts, end)
     first = np.concatenate([[0], np.cumsum(n + 1)])[:-1]
-    inner = np.arange(len(h)) + np.repeat(np.arange(texts), n)
-    c[inner] = h
+    c[np.arange(len(h)) + np.repeat(np.arange(texts), n)] = rank[:-3]
     b = np.empty_like(c)
     b[1:] = c[:-1]
-    b[first] = START
+    b[first] = start
     a = np.empty_like(c)
     a[1:] = b[:-1]
-    a[first] = ABSENT
-    return a, b, c, doc
+    a[first] = absent
+    return names, a, b, c, doc
 
 
 def census(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Words and pairs that are more than one in 4096 of a flush's contexts, and the flush's size."""
     for _, _, h, n in flushes(batches):
-        a, b, _, _ = triples(h, n)
-        rows = [("all", 0, len(b))]
-        for kind, x in (("word", b), ("pair", pair_of(a, b)[a != ABSENT])):
-            u, count = np.unique(x, return_counts=True)
-            often = count * 4096 >= len(b)
-            rows += [(kind, int(k), int(v)) for k, v in zip(u[often].view(np.int64), count[often], strict=True)]
+        names, a, b, _, _ = triples(h, n)
+        rows, count = [("all", 0, len(b))], np.bincount(b, minlength=len(names))
+        often = count * 4096 >= len(b)
+        rows += [("word", int(k), int(v)) for k, v in zip(names[often].view(np.int64), count[often], strict=True)]
+        at = np.flatnonzero(often[b] & (names[a] != ABSENT))  # a pair is as frequent as its word at most
+        (x, y), _, inv = uniques(a[at], b[at])
+        count = np.bincount(inv, minlength=len(x))
+        often = count * 4096 >= len(b)
+        rows += [("pair", int(k), int(v)) for k, v in zip(pair_of(names[x], names[y])[often].view(np.int64), count[often], strict=True)]
         yield pa.record_batch([pa.array([r[0] for r in rows]), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.int64())], names=["kind", "key", "n"])
 
 
@@ -157,34 +170,31 @@ def packing(hot: Hot, turn: int, folder: str, tokens: int = FLUSH):
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part = TaskContext.get().partitionId()
         for flush, (ids, out, h, n) in enumerate(flushes(batches, tokens)):
-            a, b, c, doc = triples(h, n)
-            names, rank = np.unique(np.concatenate([c, [END]]), return_inverse=True)
-            rank = rank[:-1].astype(np.uint32)  # of tokens
-            hot_word = member(b, hot.words)
+            names, a, b, c, doc = triples(h, n)
+            absent, mixed, is_hot = int(np.searchsorted(names, ABSENT)), mix(names), member(names, hot.words)
+            hot_word = is_hot[b]
             # bigrams of hot words are entries of their own; trigrams of hot words point to theirs
             at = np.flatnonzero(hot_word)
-            (_, _), first, link = uniques(np.searchsorted(hot.words, b[at]), rank[at])
+            _, first, link = uniques(b[at], c[at])
             two = at[first]
-            train = ~out[doc]
-            own = np.flatnonzero(a != ABSENT)
-            own = own[hot.round_of(hot.shard(a[own], b[own], c[own])) == turn]
+            train, head = ~out[doc], a == absent
+            shard = hot.shard(mixed, a, b, c, names, hot_word)
+            own = np.flatnonzero((hot.round_of(shard) == turn) & ~head)
             pointer = np.zeros(len(b), np.uint32)
             pointer[at] = link
-            shard2 = hot.shard(np.full(len(two), ABSENT), b[two], c[two])
+            shard2 = hot.shard(mixed, np.full(len(two), absent), b[two], c[two], names, np.ones(len(two), bool))
             mine = np.flatnonzero(hot.round_of(shard2) == turn)
-            count2 = np.bincount(link, train[at], len(two)).astype(np.int64)
-            # distinct trigrams of the round, in order of shard, middle word, successor, predecessor
-            u_b, k_b = np.unique(b[own], return_inverse=True)
-            u_a, k_a = np.unique(a[own], return_inverse=True)
-            _, first, inv = uniques(k_b, rank[own], k_a)
-            count = np.bincount(inv, train[own], len(first)).astype(np.int64)
+            count2 = np.bincount(link, train[at], len(two)).astype(np.uint32)
+            # distinct trigrams of the round, in order of middle word, successor, predecessor
+            _, first, inv = uniques(b[own], c[own], a[own])
+            count = np.bincount(inv, train[own], len(first)).astype(np.uint32)
             three = own[first]
-            A = np.concatenate([a[three], np.full(len(mine), ABSENT)])
+            A = np.concatenate([a[three], np.full(len(mine), absent, np.int32)])
             B = np.concatenate([b[three], b[two[mine]]])
-            C = np.concatenate([rank[three], rank[two[mine]]])
+            C = np.concatenate([c[three], c[two[mine]]])
             N = np.concatenate([count, count2[mine]])
             P = np.concatenate([pointer[three], mine.astype(np.uint32)])
-            S = np.concatenate([hot.shard(a[three], b[three], c[three]), shard2[mine]])
+            S = np.concatenate([shard[three], shard2[mine]])
             order = np.argsort(S, kind="stable")
             place = np.empty(len(order), np.int64)
             place[order] = np.arange(len(order))
@@ -193,21 +203,21 @@ def packing(hot: Hot, turn: int, folder: str, tokens: int = FLUSH):
             for s in np.flatnonzero(np.diff(cut)).tolist():
                 e = order[cut[s] : cut[s + 1]]
                 wb, ib = np.unique(B[e], return_inverse=True)
-                wn, both = np.unique(np.concatenate([A[e], names[C[e]]]), return_inverse=True)
+                wn, both = np.unique(np.concatenate([A[e], C[e]]), return_inverse=True)
                 small = lambda x, m: x.astype(np.uint16 if m <= 65536 else np.uint32)
-                rows.append((s, pack(wb, wn, small(ib, len(wb)), small(both[: len(e)], len(wn)), small(both[len(e) :], len(wn)), N[e].astype(np.uint32))))
-                at_name = np.minimum(np.searchsorted(names, wb), len(names) - 1)
-                kept.append(np.where(names[at_name] == wb, at_name, len(names)).astype(np.uint32))  # START has no name
+                rows.append((s, pack(names[wb], names[wn], small(ib, len(wb)), small(both[: len(e)], len(wn)), small(both[len(e) :], len(wn)), N[e])))
+                kept.append(wb)
             texts = np.argsort(place[inv], kind="stable")
             runs = np.bincount(place[inv], minlength=len(order))
             # kinds of entries: 0 plain, 1 of a hot word, 2 of a hot pair, 3 a hot word's bigram
-            pairs = pair_of(A[order], B[order])
-            kind = np.where(A[order] == ABSENT, 3, np.where(member(B[order], hot.words), 1 + member(pairs, hot.pairs), 0)).astype(np.uint8)
-            body = [C[order], P[order], kind, np.searchsorted(hot.pairs, pairs[kind == 2]), np.concatenate([np.zeros(0, np.uint32), *kept]), small_ints(doc[own][texts]), small_ints(runs)]
+            kind = np.where(A[order] == absent, 3, is_hot[B[order]]).astype(np.uint8)
+            maybe = np.flatnonzero(kind == 1)
+            pairs = pair_of(names[A[order[maybe]]], names[B[order[maybe]]])
+            kind[maybe[member(pairs, hot.pairs)]] = 2
+            body = [C[order], P[order], kind, np.searchsorted(hot.pairs, pairs[member(pairs, hot.pairs)]), np.concatenate([np.zeros(0, np.int32), *kept]), small_ints(doc[own][texts]), small_ints(runs)]
             if turn == 0:
-                heads = np.flatnonzero(a == ABSENT)
-                known = np.flatnonzero(member(names, hot.words))
-                body += [ids.fill_null(0).to_numpy(), ids.is_null().to_numpy(zero_copy_only=False), out, small_ints(n + 1), pointer[heads], rank[heads], small_ints(np.searchsorted(hot.words, b[two])), known, np.searchsorted(hot.words, names[known]), np.array([len(names), np.searchsorted(names, END)])]
+                known = np.flatnonzero(is_hot)
+                body += [ids.fill_null(0).to_numpy(), ids.is_null().to_numpy(zero_copy_only=False), out, small_ints(n + 1), pointer[head], c[head], small_ints(np.searchsorted(hot.words, names[b[two]])), known, np.searchsorted(hot.words, names[known]), np.array([len(names), np.searchsorted(names, END)])]
             write_object(f"{folder}/{part}-{flush}-{turn}", pack(*body))
             yield pa.record_batch([pa.array([r[0] for r in rows], pa.int32()), pa.array([part] * len(rows), pa.int32()), pa.array([flush] * len(rows), pa.int32()), pa.array([r[1] for r in rows], pa.binary())], names=["shard", "part", "flush", "payload"])
 
@@ -326,7 +336,7 @@ def summing(hot: Hot, norms: dict[str, np.ndarray], tokens: int, vocabulary: int
         name, pointer, kind, pair, ranks, texts, runs = (np.concatenate([k[i] for k in kept]) for i in range(7))
         ids, null, held, n, head, head_name, hot_of, known, known_hot, (size, end) = kept[0][7:]
         count, first, second = (np.concatenate([x[i] for x in got]) for i in range(3))
-        counts = np.zeros(size + 1, np.int64)
+        counts = np.zeros(size, np.int64)
         counts[ranks] = count
         counts[known] = norms["words"][0][known_hot]
         counts[end] = ends
@@ -371,13 +381,13 @@ def score_corpus(docs: DataFrame, shards: int | None = None, rounds: int = ROUND
     held_out); rows with held_out are scored only, all others also make the model.
 
     Null and empty texts are their end alone. Repeated rows count and are scored each. An empty table gives no rows. A null
-    held_out counts as false. Further columns are not read. shards: one for each 8 MB of an input partition by default, so a
+    held_out counts as false. Further columns are not read. shards: three for each 16 MB of an input partition by default, so a
     shard's counts take the same memory at every size of the corpus. docs is scanned once a round and once before.
     """
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(F.col("held_out"), F.lit(False)).alias("held_out"))
     spark = docs.sparkSession
     most = spark._jsparkSession.sessionState().conf().filesMaxPartitionBytes()
-    shards = shards or max(8, own.rdd.getNumPartitions() * max(2, 2 * most // (16 << 20)))
+    shards = shards or max(8, own.rdd.getNumPartitions() * max(3, 3 * most // (16 << 20)))
     rounds = min(rounds, shards)
     hot, folder = hot_contexts(own, shards, rounds), shared_folder(spark)
     answers, rows = [], []

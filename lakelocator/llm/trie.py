@@ -78,29 +78,41 @@ class EliasFano:
         high = word.astype(np.uint64) * np.uint64(64) + at - i.astype(np.uint64)
         return (high << np.uint64(self.bits)) | self._low(i)
 
-    def _below(self, high: np.ndarray) -> np.ndarray:
-        """How many values have a high part below the given one: select of the zero that ends the part before."""
-        out = np.full(len(high), self.n, np.int64)
-        out[high == 0] = 0
+    def _bucket(self, high: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Bounds of the places whose values have the given high part: select of the zero that ends the part before, and the
+        next zero."""
         zeros = np.arange(len(self.ones)) * 64 - self.ones
-        ask = np.flatnonzero((high > 0) & (high <= zeros[-1]))
-        nth = high[ask].astype(np.int64) - 1
-        word = np.searchsorted(zeros, nth, "right") - 1
-        at = word * 64 + self._place(~self.high[word], (nth - zeros[word]).astype(np.uint64)).astype(np.int64)
-        out[ask] = np.minimum(at - nth, self.n)
-        return out
+        run, over = np.full(len(high), self.n, np.int64), np.full(len(high), self.n, np.int64)
+        inside = np.flatnonzero(high <= zeros[-1])
+        nth, bit = high[inside].astype(np.int64) - 1, np.full(len(inside), -1, np.int64)
+        ask = np.flatnonzero(nth >= 0)
+        word = np.searchsorted(zeros, nth[ask], "right") - 1
+        bit[ask] = word * 64 + self._place(~self.high[word], (nth[ask] - zeros[word]).astype(np.uint64)).astype(np.int64)
+        run[inside] = np.minimum(bit - nth, self.n)
+        bit += 1
+        word, last = bit >> 6, len(self.high) - 1
+        x = np.where(word <= last, ~self.high[np.minimum(word, last)] >> (bit & 63).astype(np.uint64), np.uint64(1))
+        base = bit
+        while (full := np.flatnonzero((x == 0) & (word < last))).size:
+            word[full] += 1
+            base[full] = word[full] * 64
+            x[full] = ~self.high[word[full]]
+        one = x & (~x + np.uint64(1))
+        zero = base + np.bitwise_count(one - np.uint64(1)).astype(np.int64)
+        over[inside] = np.where((x == 0) | (word > last), self.n, np.minimum(zero - nth - 1, self.n))
+        return run, over
 
     def find(self, x: np.ndarray, first: np.ndarray | int = 0, end: np.ndarray | int | None = None) -> tuple[np.ndarray, np.ndarray]:
         """The first place in [first, end) with a value of x or more, end if there is none, and whether x itself stands
-        there. Two selects give the run of values with the high part of x; what of it lies within the bounds is bisected
-        by the low bits."""
+        there. A select gives the run of values with the high part of x; what of it lies within the bounds is bisected by
+        the low bits."""
         x = np.asarray(x, np.uint64)
         low = np.broadcast_to(np.asarray(first, np.int64), x.shape).copy()
         end = np.broadcast_to(np.asarray(self.n if end is None else end, np.int64), x.shape)
         if not self.n:
             return low, np.zeros(x.shape, bool)
         high, part = x >> np.uint64(self.bits), x & np.uint64((1 << self.bits) - 1)
-        run, over = self._below(high), self._below(high + np.uint64(1))
+        run, over = self._bucket(high)
         low, top = np.clip(run, low, end), np.clip(over, low, end)
         stop = top.copy()
         while (open_ := np.flatnonzero(low < top)).size:
@@ -164,6 +176,7 @@ class Trie:
         n = int.from_bytes(whole[:8].tobytes(), "little")
         head = json.loads(whole[8 : 8 + n].tobytes())
         x = {k: whole[8 + n + at : 8 + n + at + size * np.dtype(kind).itemsize].view(kind) for k, (at, size, kind) in head["places"].items()}
+        x = {k: np.asarray(v) for k, v in x.items()}  # still on the map
         levels = {k: EliasFano(x[f"{k}.low"], x[f"{k}.high"], x[f"{k}.ones"], *head["levels"][k]) for k in cls.LEVELS}
         return cls(levels, {k: x[k] for k in cls.ARRAYS})
 
@@ -185,7 +198,8 @@ class Trie:
         def within(level: str, run: str, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
             ok = has_w[rows[:, 0]] & has_n[rows[:, 1]]
             word = np.where(ok, at_w[rows[:, 0]], 0)
-            first, end = self.run(run, word, ok)
+            first, end = (x[rows[:, 0]] for x in self.run(run, at_w, has_w))
+            end = np.where(ok, end, first)
             asked = word.astype(np.uint64) * size + np.where(ok, at_n[rows[:, 1]], 0).astype(np.uint64)
             at, found = self.levels[level].find(asked, first, end)
             return at, found, first

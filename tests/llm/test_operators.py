@@ -534,7 +534,10 @@ def test_trie_finds_its_rows_and_no_others(tmp_path):
     assert max(c for _, c in pairs) >= 9 and t.levels["offsets"].get(np.array([1]))[0] == sum(b == histories[0][0] for b, _ in pairs)
     t.save(str(tmp_path / "t"))
     t = trie.Trie.open(str(tmp_path / "t"))
-    assert isinstance(t.arrays["two"].base, np.memmap)
+    base = t.arrays["two"]
+    while base.base is not None and not isinstance(base, np.memmap):
+        base = base.base
+    assert isinstance(base, np.memmap)
     grid = [(x, y) for x in range(12) for y in range(12)]
     asked = [(h, k) for h in range(144) for k in range(144) if grid[h][0] == grid[k][0]]
     got = t.query(hashes, hashes, of(grid, 2), of(grid, 2), of(asked, 2))
