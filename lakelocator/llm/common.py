@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import shutil
 import tempfile
 import uuid
@@ -87,6 +88,15 @@ def sweep() -> None:
             remove(spark, path)
 
 
+def give_back() -> None:
+    """Returns freed memory to the system, where the C library can: a Python worker lives on from task to task."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):
+        pass
+
+
 def free_name(df: DataFrame, name: str) -> str:
     """The name, with as many underscores behind it as it takes that no column of df is called so."""
     taken = {c.lower() for c in df.columns}

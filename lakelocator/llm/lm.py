@@ -29,13 +29,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..sources.storage import RangeReader, write_object
-from .common import discard, remove, shared_folder, staged, whole_groups
+from .common import discard, give_back, remove, shared_folder, staged, whole_groups
 from .tokens import WordHasher, hashed_words, mix
 from .trie import LEAST, Trie, quantised, restored
 
 END, START, ABSENT = mix(np.array([1, 2, 3], np.uint64))
 #: Tokens of a flush; parts of a shard's fair share from which a word or a pair is dealt apart; rounds.
-FLUSH, SHARE, ROUNDS = 2_000_000, 4, 4
+FLUSH, SHARE, ROUNDS = 1_200_000, 4, 4
 PACKED = "shard int, part int, flush int, payload binary"
 MODEL = "kind string, shard int, key long, x long, y long, path string"
 SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
@@ -54,7 +54,14 @@ def unpack(data: bytes) -> list[np.ndarray]:
     return out
 
 
+def short(x: np.ndarray) -> np.ndarray:
+    """The 48 upper bits of hashes: enough for the words around a middle word, whose own hash is whole. Among the words of a
+    shard, some 300,000, two agree once in 6000 shards, and that matters only if the same words stand beside both."""
+    return x >> np.uint64(16)
+
+
 def pair_of(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Hashes of pairs of a word's short hash and a word."""
     return mix(mix(a ^ ABSENT) + b)
 
 
@@ -95,7 +102,7 @@ class Hot:
         key = mixed[b]
         at = np.flatnonzero(word)
         x, y, z = names[a[at]], names[b[at]], names[c[at]]
-        pair = pair_of(x, y)
+        pair = pair_of(short(x), y)
         whole = (x == ABSENT) | member(pair, self.pairs)
         key[at] = np.where(whole, mix(pair + z), pair)
         return ((key >> np.uint64(33)) % np.uint64(self.shards)).astype(np.int32)
@@ -130,6 +137,7 @@ def triples(h: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, ...]:
     texts = len(n)
     doc = np.repeat(np.arange(texts, dtype=np.int32), n + 1)
     codes, found = pd.factorize(np.concatenate([h, [START, END, ABSENT]]))
+    codes = codes.astype(np.int32)
     order = np.argsort(found)
     names, places = found[order], np.empty(len(order), np.int32)
     places[order] = np.arange(len(order), dtype=np.int32)
@@ -159,7 +167,7 @@ def census(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         (x, y), _, inv = uniques(a[at], b[at])
         count = np.bincount(inv, minlength=len(x))
         often = count * 4096 >= len(b)
-        rows += [("pair", int(k), int(v)) for k, v in zip(pair_of(names[x], names[y])[often].view(np.int64), count[often], strict=True)]
+        rows += [("pair", int(k), int(v)) for k, v in zip(pair_of(short(names[x]), names[y])[often].view(np.int64), count[often], strict=True)]
         yield pa.record_batch([pa.array([r[0] for r in rows]), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.int64())], names=["kind", "key", "n"])
 
 
@@ -205,20 +213,22 @@ def packing(hot: Hot, turn: int, folder: str, tokens: int = FLUSH):
                 wb, ib = np.unique(B[e], return_inverse=True)
                 wn, both = np.unique(np.concatenate([A[e], C[e]]), return_inverse=True)
                 small = lambda x, m: x.astype(np.uint16 if m <= 65536 else np.uint32)
-                rows.append((s, pack(names[wb], names[wn], small(ib, len(wb)), small(both[: len(e)], len(wn)), small(both[len(e) :], len(wn)), N[e])))
+                rows.append((s, pack(names[wb], short(names[wn]), small(ib, len(wb)), small(both[: len(e)], len(wn)), small(both[len(e) :], len(wn)), N[e])))
                 kept.append(wb)
             texts = np.argsort(place[inv], kind="stable")
             runs = np.bincount(place[inv], minlength=len(order))
             # kinds of entries: 0 plain, 1 of a hot word, 2 of a hot pair, 3 a hot word's bigram
             kind = np.where(A[order] == absent, 3, is_hot[B[order]]).astype(np.uint8)
             maybe = np.flatnonzero(kind == 1)
-            pairs = pair_of(names[A[order[maybe]]], names[B[order[maybe]]])
+            pairs = pair_of(short(names[A[order[maybe]]]), names[B[order[maybe]]])
             kind[maybe[member(pairs, hot.pairs)]] = 2
             body = [C[order], P[order], kind, np.searchsorted(hot.pairs, pairs[member(pairs, hot.pairs)]), np.concatenate([np.zeros(0, np.int32), *kept]), small_ints(doc[own][texts]), small_ints(runs)]
             if turn == 0:
                 known = np.flatnonzero(is_hot)
                 body += [ids.fill_null(0).to_numpy(), ids.is_null().to_numpy(zero_copy_only=False), out, small_ints(n + 1), pointer[head], c[head], small_ints(np.searchsorted(hot.words, names[b[two]])), known, np.searchsorted(hot.words, names[known]), np.array([len(names), np.searchsorted(names, END)])]
             write_object(f"{folder}/{part}-{flush}-{turn}", pack(*body))
+            del a, b, c, doc, train, head, shard, own, pointer, hot_word, at, link, inv, place, texts, order, body, A, B, C, N, P, S
+            give_back()
             yield pa.record_batch([pa.array([r[0] for r in rows], pa.int32()), pa.array([part] * len(rows), pa.int32()), pa.array([flush] * len(rows), pa.int32()), pa.array([r[1] for r in rows], pa.binary())], names=["shard", "part", "flush", "payload"])
 
     return run
@@ -248,7 +258,7 @@ def building(hot: Hot, folder: str):
         words = words[own]
         own, both = np.unique(np.concatenate([a, c]), return_inverse=True)
         names, a, c = names[own], both[: len(a)], both[len(a) :]
-        absent = names[a] == ABSENT if len(a) else np.zeros(0, bool)
+        absent = names[a] == short(ABSENT) if len(a) else np.zeros(0, bool)
         is_hot, pairs = member(words, hot.words), pair_of(names[a], words[b])
         counted = ~is_hot[b] | absent
         (b2, c2), _, of2 = uniques(b, c)
@@ -275,6 +285,8 @@ def building(hot: Hot, folder: str):
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for shard, blobs, _ in shards_of(batches):
             rows = list(one(shard, blobs))
+            del blobs
+            give_back()
             kinds = [pa.string(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.string()]
             yield pa.record_batch([pa.array(x, k) for x, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["kind", "shard", "key", "x", "y", "path"])
 
@@ -302,7 +314,7 @@ def asking(hot: Hot, folder: str):
             got = trie.query(words, names, np.stack([b2, c2], 1), np.stack([b3, a3], 1), np.stack([h, t], 1))
             three, left3, two, left = restored(got["three"])[back], restored(got["left3"])[at3], restored(got["two"])[at2], restored(got["left"])[b]
             word = member(words, hot.words)[b]
-            absent = names[a] == ABSENT
+            absent = names[a] == short(ABSENT)
             pair = word & member(pair_of(names[a], words[b]), hot.pairs)
             # what hot words leave out is added by the last step; theirs are counts over 10**-LEAST
             first = np.where(absent, two, np.where(word, three, three + left3 * two))
@@ -312,6 +324,8 @@ def asking(hot: Hot, folder: str):
                 n = len(x[2])
                 rows.append(pack(small_ints(got["count"][np.searchsorted(words, x[0])]), first[at : at + n], second[at : at + n]))
                 at += n
+            del blobs, b, a, c, b2, c2, at2, b3, a3, at3, h, t, back, got, three, left3, two, left, word, absent, pair, first, second, trie
+            give_back()
             for i in range(0, len(rows), 64):
                 some = where[i : i + 64]
                 yield pa.record_batch([pa.array([shard] * len(some), pa.int32()), pa.array([w[0] for w in some], pa.int32()), pa.array([w[1] for w in some], pa.int32()), pa.array(rows[i : i + 64], pa.binary())], names=["shard", "part", "flush", "payload"])
