@@ -70,9 +70,11 @@ def unregistered_files(files: list[str], h: store.IndexHandle) -> list[str]:
     return [f for f in files if f not in known]
 
 
-def refresh_index(spark: SparkSession, h: store.IndexHandle, new: DataFrame, strategy: str = "bisect", batch: str | None = None) -> tuple[store.IndexHandle, RefreshReport]:
+def refresh_index(spark: SparkSession, h: store.IndexHandle, new: DataFrame, strategy: str = "bisect", batch: str | None = None, publish: str = "versioned") -> tuple[store.IndexHandle, RefreshReport]:
     """Takes in the files that the scan `new` has and the registry lacks. The same files or batch again change nothing.
-    Keys above the greatest border go to the last segment; a segment over twice its target is cut in order."""
+    Keys above the greatest border go to the last segment; a segment over twice its target is cut in order. publish:
+    versioned keeps the generations before, for lookups that are under way; replace leaves the new one alone, so that a
+    lookup that began before may find its segments gone."""
     began, files = time.perf_counter(), lake_files(new)
     paths = unregistered_files(list(files), h)
     if not paths or (batch and batch in h.batches):
@@ -114,7 +116,10 @@ def refresh_index(spark: SparkSession, h: store.IndexHandle, new: DataFrame, str
     store.write_registry(h.root, h.column, first, paths)
     out = replace(h, generation=generation, rows=sorted_rows(keep + rows), n_files=h.n_files + len(paths), batches=[*h.batches, *([batch] if batch else [])][-REMEMBERED:])
     delta.unpersist()
-    return store.publish(out), report
+    store.publish(out)
+    if publish == "replace":
+        store.gc_generations(out)
+    return out, report
 
 
 def drop_files(spark: SparkSession, h: store.IndexHandle, files: list[str]) -> store.IndexHandle:

@@ -257,6 +257,11 @@ class Fragment(io.RawIOBase):
                 out = data[self.at - start : self.at - start + n]
                 self.at += n
                 return out
+            if start + len(data) == self.size and self.at < start:  # the reader asks for more of the end than the footer
+                out = bytes(start - self.at) + data if self.at + n == self.size else b""
+                if out:
+                    self.at += n
+                    return out
         raise ValueError(f"bytes {self.at} to {self.at + n} were not read")
 
 
@@ -285,7 +290,7 @@ class FooterTable(BlockTable):
 
     def decode(self, b: int, data: bytes) -> tuple[list, list]:
         parts = [(self.size - len(self.footer), self.footer), (self.offsets[b], data)]
-        t = pq.ParquetFile(Fragment(self.size, parts)).read_row_group(b, columns=["key", "files"], use_threads=False)
+        t = pq.ParquetFile(Fragment(self.size, parts), pre_buffer=False).read_row_group(b, use_threads=False)
         return t.column("key").to_pylist(), t.column("files").to_pylist()
 
 

@@ -10,6 +10,12 @@ def label_counts(df: DataFrame, key: str, label: Column) -> DataFrame:
     return df.groupBy(key).agg(F.count_distinct(label).alias("n_files"), F.count("*").alias("n_rows"))
 
 
+def folded(df: DataFrame, key: str, value: str) -> DataFrame:
+    """Distinct values a key, by collect_set: their number and sum."""
+    values = F.collect_set(value)
+    return df.groupBy(key).agg(F.size(values).cast("long").alias("n"), F.aggregate(values, F.lit(0).cast("long"), lambda x, y: x + y).alias("total"))
+
+
 def fanout(df: DataFrame, key: str, label: Column) -> DataFrame:
     """Rows and files a key, least, mean and most."""
     per = label_counts(df, key, label)

@@ -5,7 +5,8 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import replace
 
-from pyspark.sql import DataFrame, SparkSession
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import baselines, costs, operators, streaming, workloads
@@ -15,12 +16,14 @@ from .index.keys import key_column
 from .index.lookup import Locator, MetadataCache, locate_frame
 from .index.refresh import drop_files, label_delta, refresh_index
 from .index.segments import BuildOptions
-from .sources.lake import LAKES, label_of, open_lake, partition_layout, write_lake
+from .sources.indexed import indexed
+from .sources.lake import LAKES, label_of, open_files, open_lake, partition_layout, with_file_identity, write_lake
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 ORACLE_SQL: dict[str, str] = {}
 EXACT = BuildOptions(n_segments=4, block_values=100, split="exact")
+PARQUET = BuildOptions(container="parquet", block_values=50, n_segments=3)
 
 LABEL = {
     "orders": "concat('year=', year(o_orderdate), '/month=', month(o_orderdate), '/part=', o_orderkey % 2)",
@@ -166,7 +169,7 @@ def absent(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "kind string, cache string, found boolean, reads long")
 
 
-add("locate_absent_root", absent, "select kind, cache, false as found, cast(case cache when 'none' then 1 else 0 end as bigint) reads from (select unnest(['below', 'above']) kind), (select unnest(['none', 'root', 'all']) cache)")
+add("locate_absent_root", absent, "select kind, cache, v in (select l_orderkey from lineitem) as found, cast(case when v between lo and hi then 3 when cache = 'none' then 1 else 0 end as bigint) reads from (select min(l_orderkey) lo, max(l_orderkey) hi from lineitem), (values ('below', -1), ('above', 1000000000000)) k(kind, v), (select unnest(['none', 'root', 'all']) cache)")
 
 
 def reads_by_outcome(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -259,7 +262,8 @@ for _m in ("index", "kv", "scan", "catalog"):
 def flat(spark: SparkSession, sf_dir: str) -> DataFrame:
     h = workloads.index(spark, sf_dir, "orders_lake", "o_custkey")
     got = baselines.flat_locate(build.posting_frame(spark, h), pick(workloads.lake(spark, sf_dir, "orders_lake"), "o_custkey"))
-    return got.join(workloads.registry(spark, h), F.expr("array_contains(files, file_id)")).select("key", F.expr("rtrim('/', regexp_extract(path, '((?:[^/=]+=[^/]*/)+)[^/]*$', 1))").alias("label"))
+    label = F.expr("rtrim('/', regexp_extract(path, '((?:[^/=]+=[^/]*/)+)[^/]*$', 1))")
+    return got.select("key", F.explode("files").alias("file_id")).join(workloads.registry(spark, h), "file_id").select("key", label.alias("label"))
 
 
 add("flat_baseline", flat, CUST)
@@ -369,7 +373,7 @@ add("agg_grouping_sets", lambda s, d: (t(s, d, "orders").createOrReplaceTempView
 add("agg_pivot", lambda s, d: operators.pivoted(t(s, d, "orders"), "o_orderpriority", "o_orderstatus", ["F", "O", "P"]), "select o_orderpriority, count(*) filter (o_orderstatus = 'F') \"F\", count(*) filter (o_orderstatus = 'O') \"O\", count(*) filter (o_orderstatus = 'P') \"P\" from orders group by 1")
 add("agg_filter_clause", lambda s, d: t(s, d, "events").groupBy("event_type").agg(F.count_if(F.col("value") > 50).alias("high"), F.count("*").alias("n")), "select event_type, count(*) filter (value > 50) high, count(*) n from events group by 1")
 add("agg_distinct", lambda s, d: t(s, d, "orders").agg(F.count_distinct("o_custkey").alias("n")), "select count(distinct o_custkey) n from orders")
-add("agg_approx_distinct", lambda s, d: t(s, d, "orders").agg((F.abs(F.approx_count_distinct("o_custkey", 0.02) / F.count_distinct("o_custkey") - 1) < 0.1).alias("close")), "select count(distinct o_custkey) > 0 as close from orders")
+add("agg_approx_distinct", lambda s, d: t(s, d, "orders").groupBy("o_orderstatus").agg(F.count_distinct("o_custkey").alias("n"), F.approx_count_distinct("o_custkey", 0.01).alias("e")).select("o_orderstatus", F.when(F.abs(F.col("e") - F.col("n")) <= 0.1 * F.col("n"), F.col("n")).otherwise(-F.col("e")).alias("n")), "select o_orderstatus, count(distinct o_custkey) n from orders group by 1")
 add("agg_percentile_bounds", lambda s, d: t(s, d, "orders").agg(*[F.expr(f"percentile(o_orderkey, {q})").alias(f"p{int(q * 100)}") for q in (0.25, 0.5, 0.75)]), "select quantile_cont(o_orderkey, 0.25) p25, quantile_cont(o_orderkey, 0.5) p50, quantile_cont(o_orderkey, 0.75) p75 from orders")
 add("join_broadcast_equi", lambda s, d: t(s, d, "customer").join(F.broadcast(t(s, d, "nation")), F.expr("c_nationkey = n_nationkey")).groupBy("n_name").agg(F.count("*").alias("n")), "select n_name, count(*) n from customer join nation on c_nationkey = n_nationkey group by 1")
 for _h in ("merge", "shuffle_hash"):
@@ -441,6 +445,372 @@ add("stream_static_join", stream_static_join, "select event_id, user_id from eve
 add("stream_stateful", stream_stateful, "select user_id, epoch_us(max(ts)) last_us, count(*) n from events group by 1")
 
 
+# --- SQL through the planner: pruning only where it is sound
+
+
+def planned(name: str, lake_name: str, columns: list[str], text: str, cols: str, strategy: str | None = None) -> None:
+    """Runs text over the lake by the planner; the same text over the table is the SQL it is held against."""
+    table = LAKES[lake_name].table
+    add(name, lambda s, d: workloads.planner(s, d, lake_name, columns).run(text)[0].selectExpr(*cols.split(", ")), text.replace("{lake}", table))
+    PLANNED[name] = (lake_name, columns, text, strategy)
+
+
+PLANNED: dict[str, tuple] = {}
+planned("plan_window", "orders_lake", ["o_custkey"], "select * from (select o_orderkey, o_custkey, row_number() over (order by o_orderkey) rn from {lake}) q where o_custkey = 7", "o_orderkey, o_custkey, rn", "scan")
+planned("plan_window_by_key", "orders_lake", ["o_custkey"], "select * from (select o_orderkey, o_custkey, row_number() over (partition by o_custkey order by o_orderkey) rn from {lake}) q where o_custkey = 7", "o_orderkey, o_custkey, rn")
+planned("plan_limit", "orders_lake", ["o_custkey"], "select * from (select o_orderkey, o_custkey from {lake} order by o_orderkey limit 200) q where o_custkey = 7", "o_orderkey, o_custkey", "scan")
+planned("plan_having", "orders_lake", ["o_custkey"], "select * from (select o_orderstatus, count(*) as o_custkey from {lake} group by 1) q where o_custkey > 5", "o_orderstatus, o_custkey", "scan")
+planned("plan_renamed", "orders_lake", ["o_custkey", "o_orderkey"], "select o_orderkey, o_custkey from (select o_custkey as o_orderkey, o_orderkey as o_custkey from {lake}) q where o_custkey = 11", "o_orderkey, o_custkey", "paths")
+planned("plan_self_join", "orders_lake", ["o_orderkey"], "select a.o_orderkey, b.o_orderkey as other from {lake} a join {lake} b on a.o_custkey = b.o_custkey where a.o_orderkey = 11", "o_orderkey, other", "scan")
+planned("plan_union", "orders_lake", ["o_orderkey", "o_custkey"], "select o_orderkey from {lake} where o_orderkey = 11 union all select o_orderkey from {lake} where o_custkey = 7", "o_orderkey", "paths")
+planned("plan_scalar_subquery", "orders_lake", ["o_custkey"], "select o_orderkey from {lake} where o_custkey = 7 and o_totalprice > (select avg(o_totalprice) from {lake})", "o_orderkey", "scan")
+planned("plan_explode", "orders_lake", ["o_orderkey"], "select o_orderkey, count(*) n from {lake} where o_orderkey in (11, 13) group by 1", "o_orderkey, n", "paths")
+planned("filter_in_many", "orders_lake", ["o_orderkey"], f"select o_orderkey, o_custkey from {{lake}} where o_orderkey in ({', '.join(map(str, range(3, 60, 2)))})", "o_orderkey, o_custkey", "paths")
+planned("filter_between_sql", "orders_lake", ["o_orderkey"], "select o_orderkey, o_custkey from {lake} where o_orderkey between 10 and 40 and o_orderkey < 35", "o_orderkey, o_custkey", "paths")
+planned("filter_greater_sql", "orders_lake", ["o_orderkey"], "select o_orderkey, o_custkey from {lake} where 1490 < o_orderkey", "o_orderkey, o_custkey")
+planned("filter_prefix_sql", "customer_lake", ["c_name"], "select c_custkey, c_name from {lake} where c_name like 'Customer#00000001%'", "c_custkey, c_name")
+planned("filter_null_safe", "events_lake", ["user_id"], "select event_id, user_id from {lake} where user_id is not distinct from 3", "event_id, user_id")
+planned("filter_prefix", "customer_lake", ["c_name"], "select c_custkey from {lake} where c_name like 'Customer#0000001%' and c_mktsegment = 'BUILDING'", "c_custkey")
+planned("point_page_by_url", "pages_lake", ["url"], "select page_id, url from {lake} where url = 'no such page' or url in (select min(url) from {lake})", "page_id, url", "scan")
+planned("point_sql_folded", "events_lake", ["event_id"], "select event_id, event_type from {lake} where event_id = 100 * 2 + 7 and 1 = 1", "event_id, event_type", "paths")
+planned("project_star_equality", "orders_lake", ["o_orderkey"], "select o_orderkey, o_custkey, o_orderstatus, o_totalprice from {lake} where o_orderkey = 13", "o_orderkey, o_custkey, o_orderstatus, o_totalprice", "paths")
+
+
+def and_or(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Hit sets that meet and unite: files that hold both values, not rows that do."""
+    p = workloads.planner(spark, sf_dir, "orders_lake", ["o_custkey", "o_orderkey"])
+    a, b = p.hits("o_custkey", 7), p.hits("o_custkey", 11)
+    rows = [("and", workloads.labels_of(f)) for f in a & b] + [("or", workloads.labels_of(f)) for f in a | b]
+    return spark.createDataFrame(rows, "predicate string, label string")
+
+
+HITS = f"select distinct {LABEL['orders']} as label from orders where o_custkey = "
+add("locate_and_or", and_or, f"select 'and' as predicate, label from ({HITS}7 intersect {HITS}11) union all select 'or', label from ({HITS}7 union {HITS}11)")
+
+# --- containers, sizes, refresh
+add("locate_parquet_container", lambda s, d: workloads.located(s, workloads.index(s, d, "orders_lake", "o_custkey", opts=PARQUET), pick(workloads.lake(s, d, "orders_lake"), "o_custkey")), CUST)
+add("locate_parquet_strings", lambda s, d: workloads.located(s, workloads.index(s, d, "pages_lake", "url", opts=PARQUET), pick(workloads.lake(s, d, "pages_lake"), "url")), LOCATED.format(k="url", label=LABEL["pages"], t="pages", p=picks_sql("pages", "url")))
+add("locate_delta", lambda s, d: workloads.located(s, workloads.index(s, d, "orders_lake", "o_custkey", opts=BuildOptions(posting_codec="delta", offset_codec="delta")), pick(workloads.lake(s, d, "orders_lake"), "o_custkey")), CUST)
+add("locate_bloom", lambda s, d: workloads.located(s, workloads.index(s, d, "lineitem_lake", "l_orderkey", opts=BuildOptions(bloom_fpp=0.01)), pick(workloads.lake(s, d, "lineitem_lake"), "l_orderkey") + [-3, 10**9]), LOCATED.format(k="l_orderkey", label=LABEL["lineitem"], t="lineitem", p=picks_sql("lineitem", "l_orderkey")))
+add("refresh_parquet_container", lambda s, d: workloads.decoded(s, waved(s, d, "orders_lake", "o_custkey", WAVES, opts=PARQUET)), postings_sql("orders", "o_custkey"))
+add("refresh_names_codec", lambda s, d: named_postings(s, waved(s, d, "orders_lake", "o_custkey", WAVES, opts=BuildOptions(posting_codec="names"))), postings_sql("orders", "o_custkey"))
+add("variant_target_bytes", lambda s, d: workloads.decoded(s, workloads.index(s, d, "orders_lake", "o_custkey", opts=BuildOptions(target_segment_bytes=16 << 10))), postings_sql("orders", "o_custkey"))
+add("variant_max_posting", lambda s, d: wide_keys(s, workloads.index(s, d, "events_lake", "user_id", opts=BuildOptions(max_posting=12))), f"select user_id as \"key\", count(distinct {LABEL['events']}) > 12 as \"every\" from events group by 1")
+
+
+def wide_keys(spark: SparkSession, h: store.IndexHandle) -> DataFrame:
+    return build.posting_frame(spark, h).select("key", F.col("files").isNull().alias("every"))
+
+
+def named_postings(spark: SparkSession, h: store.IndexHandle) -> DataFrame:
+    """(key, n_files, labels) of postings that hold names."""
+    label = F.expr("rtrim('/', regexp_extract(path, '((?:[^/=]+=[^/]*/)+)[^/]*$', 1))")
+    rows = build.posting_frame(spark, h).select("key", F.explode("files").alias("path")).select("key", label.alias("label"))
+    return rows.groupBy("key").agg(F.count("*").alias("n_files"), F.array_join(F.sort_array(F.collect_set("label")), ",").alias("labels"))
+
+
+def dropped_as(opts: BuildOptions) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        h = waved(spark, sf_dir, "orders_lake", "o_custkey", ["true"], opts=opts)
+        files = [p for p in store.read_registry(h.root, h.column, None).values() if "/year=1996/" in p]
+        return workloads.decoded(spark, drop_files(spark, h, files))
+
+    return run
+
+
+add("drop_files_parquet", dropped_as(PARQUET), postings_sql("orders", "o_custkey", "year(o_orderdate) <> 1996"))
+
+
+def locality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What one further bulk touches: segments that own one of its keys, of all."""
+    spec, base = LAKES["orders_lake"], f"{workloads.home(spark, sf_dir)}/wave-{next(_waves)}-local"
+    df = spark.read.parquet(f"{sf_dir}/orders.parquet")
+    write_lake(df.where("o_custkey >= 30"), spec, base)
+    h = build.build_index(spark, base, "o_custkey", f"{base}-index", EXACT)
+    write_lake(df.where("o_custkey < 30"), spec, base)
+    new, r = refresh_index(spark, h, open_lake(spark, base, h.schema))
+    return spark.createDataFrame([(r.delta_pairs, r.touched, r.n_segments, r.locality())], "delta_pairs long, touched long, n_segments long, locality double")
+
+
+LOCAL = RANKED.replace("from orders)", "from orders where o_custkey >= 30)")
+add("refresh_locality", locality, f"{LOCAL}, s as (select r // per as seg, min(k) lo from p group by 1), b as (select seg, lo, lead(lo) over (order by seg) hi from s), d as (select distinct o_custkey k from orders where o_custkey < 30), t as (select count(distinct seg) n from d join b on (k >= lo or seg = 0) and (k < hi or hi is null)) select (select count(*) from d) delta_pairs, t.n touched, (select count(*) from s) n_segments, t.n / (select count(*) from s)::double locality from t")
+
+
+def refresh_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Build and refresh, in seconds and bytes written for each byte of new postings."""
+    spec, base = LAKES["orders_lake"], f"{workloads.home(spark, sf_dir)}/wave-{next(_waves)}-cost"
+    df = spark.read.parquet(f"{sf_dir}/orders.parquet")
+    write_lake(df.where(WAVES[0]), spec, base)
+    h = build.build_index(spark, base, "o_custkey", f"{base}-index")
+    rows = []
+    for i, w in enumerate(WAVES[1:], 1):
+        write_lake(df.where(w), spec, base)
+        h, r = refresh_index(spark, h, open_lake(spark, base, h.schema))
+        rows.append((i, r.delta_pairs, r.touched, r.n_segments, r.rewritten_bytes, r.seconds))
+    return spark.createDataFrame(rows, "wave int, delta_pairs long, touched int, n_segments int, rewritten_bytes long, seconds double")
+
+
+add("refresh_report", refresh_cost)
+
+# --- absent keys, by where they would be
+ABSENT = """with k as (select distinct l_orderkey k from lineitem), r as (select k, row_number() over (order by k) - 1 r, count(*) over () n from k),
+p as (select *, cast(ceil(n / 4.0) as bigint) per from r), x as (select k, lead(k) over (order by k) nxt, r // per seg, lead(r // per) over (order by k) nseg, (r % per) // 100 blk, lead((r % per) // 100) over (order by k) nblk from p),
+gap as (select unnest(range(k + 1, nxt)) as "key", case when seg <> nseg then 'segment_gap' when blk <> nblk then 'block_gap' else 'block' end as level from x where nxt > k + 1)
+select "key", level, false as found, cast(case level when 'segment_gap' then 1 when 'block_gap' then 2 else 3 end as bigint) reads from gap where """
+
+
+def absent_of(levels: tuple[str, ...]) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """All keys between the least and the greatest that the index doesn't have, looked up one by one without a cache."""
+        h = workloads.index(spark, sf_dir, "lineitem_lake", "l_orderkey", opts=EXACT)
+        have = build.posting_frame(spark, h).select("key")
+        ends = have.agg(F.min("key"), F.max("key")).first()
+        keys = [r[0] for r in spark.range(ends[0], ends[1]).select(F.col("id").alias("key")).join(have, "key", "left_anti").collect()]
+        at, rows = Locator(h.root, h.column), []
+        for k in keys:
+            got = at.locate(k)
+            if got.level in levels:
+                rows.append((k, got.level, got.found, got.trace.total))
+        return spark.createDataFrame(rows, "key long, level string, found boolean, reads long")
+
+    return run
+
+
+add("locate_absent_gap", absent_of(("segment_gap", "block_gap")), ABSENT + "level <> 'block'")
+add("locate_absent_block", absent_of(("block",)), ABSENT + "level = 'block'")
+
+
+def blocks_m3(spark: SparkSession, sf_dir: str) -> DataFrame:
+    h = workloads.index(spark, sf_dir, "nation_lake", "n_nationkey", opts=BuildOptions(n_segments=1, block_values=3, split="exact"))
+    from .sources.storage import RangeReader
+
+    t = Locator(h.root, h.column).table(h, 0, RangeReader())
+    return spark.createDataFrame([(b, t.mins[b], t.maxs[b], t.counts[b]) for b in range(len(t.mins))], "block long, lo long, hi long, n_values long")
+
+
+add("blocks_table_like_m3", blocks_m3, "with r as (select n_nationkey k, row_number() over (order by n_nationkey) - 1 r from nation) select r // 3 as block, min(k) lo, max(k) hi, count(*) n_values from r group by 1")
+
+# --- the index's own tables as relations
+
+
+def exact_segments(spark: SparkSession, sf_dir: str) -> tuple[store.IndexHandle, DataFrame]:
+    """The exact index on o_custkey and (segment, place) of its segments."""
+    h = workloads.index(spark, sf_dir, "orders_lake", "o_custkey", opts=EXACT)
+    return h, spark.createDataFrame([(r.segment, i) for i, r in enumerate(h.rows)], "segment string, place long")
+
+
+def segment_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    h, places = exact_segments(spark, sf_dir)
+    return build.posting_frame(spark, h).join(F.broadcast(places), "segment")
+
+
+def directory_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The directory object as Spark's JSON reader has it: a line for the index and one for each segment."""
+    h, _ = exact_segments(spark, sf_dir)
+    lines = spark.read.schema("segment string, min_key string, max_key string, n_values long").json(f"{h.folder}/directory-{h.generation:06d}.jsonl").where("segment is not null")
+    return lines.select(F.col("min_key").cast("long").alias("lo"), F.col("max_key").cast("long").alias("hi"), "n_values")
+
+
+BOUNDS = f"{RANKED} select r // per as segment, min(k) lo, max(k) hi, count(*) n_values from p group by 1"
+add("scan_json_directory", directory_lines, f"select lo, hi, n_values from ({BOUNDS})")
+add("sink_directory", directory_lines, f"select lo, hi, n_values from ({BOUNDS})")
+add("scan_segments", lambda s, d: segment_rows(s, d).select("key", F.size("files").cast("long").alias("n_files")), f"select o_custkey as \"key\", count(distinct {LABEL['orders']}) n_files from orders group by 1")
+add("agg_segment_bounds", lambda s, d: segment_rows(s, d).groupBy(F.col("place").alias("segment")).agg(F.min("key").alias("lo"), F.max("key").alias("hi"), F.count("*").alias("n_values")), BOUNDS)
+add("window_lead_bounds", lambda s, d: segment_rows(s, d).groupBy(F.col("place").alias("segment")).agg(F.min("key").alias("lo")).withColumn("hi", F.lead("lo").over(Window.orderBy("segment"))), f"select segment, lo, lead(lo) over (order by segment) hi from ({BOUNDS})")
+add("window_running_offset", lambda s, d: QUERIES["blocks_orders_exact"](s, d).withColumn("first", F.sum("n_values").over(Window.partitionBy("segment").orderBy("block").rowsBetween(Window.unboundedPreceding, -1))).select("segment", "block", F.coalesce("first", F.lit(0)).alias("first")), f"{RANKED} select r // per as segment, (r % per) // 100 as block, min(r % per) as first from p group by 1, 2")
+add("window_ntile_segments", lambda s, d: t(s, d, "orders").select(F.col("o_custkey").alias("key")).distinct().withColumn("segment", F.ntile(4).over(Window.orderBy("key"))), "select k as \"key\", ntile(4) over (order by k) segment from (select distinct o_custkey k from orders)")
+
+
+def sorted_within(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Order within segments: a row's place is that in its Spark partition, as the writer gets it."""
+    keys = t(spark, sf_dir, "orders").select(F.col("o_custkey").alias("key")).distinct().withColumn("files", F.array(F.lit(1)))
+    parts = build.order_postings(keys, replace(EXACT, n_segments=4))
+
+    def places(batches):
+        import pyarrow as pa
+
+        seen: dict[int, int] = {}
+        for b in batches:
+            rows = []
+            for p in b.column("part").to_pylist():
+                rows.append(seen.get(p, 0))
+                seen[p] = rows[-1] + 1
+            yield pa.record_batch([b.column("part").cast(pa.int64()), b.column("key"), pa.array(rows, pa.int64())], names=["segment", "key", "place"])
+
+    return parts.mapInArrow(places, "segment long, key long, place long")
+
+
+add("sort_within", sorted_within, f"{RANKED} select r // per as segment, k as \"key\", r % per as place from p")
+add("sort_global", lambda s, d: segment_rows(s, d).select(F.col("place").alias("segment"), "key"), f"{RANKED} select r // per as segment, k as \"key\" from p")
+add("agg_collect_files", lambda s, d: workloads.decoded(s, workloads.index(s, d, "lineitem_lake", "l_partkey")), postings_sql("lineitem", "l_partkey"))
+add("agg_file_counts", lambda s, d: operators.label_counts(t(s, d, "orders"), "o_custkey", order_label()), f"select o_custkey, n_files, n_rows from {PER}")
+add("agg_fanout", lambda s, d: operators.fanout(t(s, d, "events"), "user_id", F.expr("concat(date_format(ts, 'yyyy-MM-dd'), '/', event_id % 4)")), f"select min(n_rows) n_rows_min, round(avg(n_rows), 6) n_rows_avg, max(n_rows) n_rows_max, min(n_files) n_files_min, round(avg(n_files), 6) n_files_avg, max(n_files) n_files_max, count(*) n_keys from (select user_id, count(distinct {LABEL['events']}) n_files, count(*) n_rows from events group by 1)")
+add("agg_partition_stats", lambda s, d: workloads.lake(s, d, "orders_lake").groupBy("year", "month").agg(F.count("*").alias("n"), F.min("o_totalprice").alias("lo"), F.max("o_totalprice").alias("hi")), "select cast(year(o_orderdate) as integer) as year, cast(month(o_orderdate) as integer) as month, count(*) n, min(o_totalprice) lo, max(o_totalprice) hi from orders group by 1, 2")
+
+
+def sort_fallback(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """collect_set when the hash table gives up after one key: the sorted way gives the same."""
+    name = "spark.sql.objectHashAggregate.sortBased.fallbackThreshold"
+    before, home = spark.conf.get(name, None), f"{workloads.home(spark, sf_dir)}/fallback-{next(_waves)}"
+    spark.conf.set(name, "1")
+    try:
+        operators.folded(t(spark, sf_dir, "lineitem"), "l_orderkey", "l_partkey").write.parquet(home)
+    finally:
+        spark.conf.unset(name) if before is None else spark.conf.set(name, before)
+    return spark.read.parquet(home)
+
+
+add("agg_sort_fallback", sort_fallback, "select l_orderkey, count(distinct l_partkey) n, sum(distinct l_partkey) total from lineitem group by 1")
+
+# --- scans, sources, sinks, projections
+add("scan_parquet", lambda s, d: workloads.lake(s, d, "supplier_lake").select("s_suppkey", "s_name"), "select s_suppkey, s_name from supplier")
+add("scan_partitioned", lambda s, d: workloads.lake(s, d, "orders_lake").where("year = 1997 and month = 2").select("o_orderkey"), "select o_orderkey from orders where year(o_orderdate) = 1997 and month(o_orderdate) = 2")
+add("scan_hits", lambda s, d: hit_rows(s, d), "select o_orderkey from orders where concat('year=', year(o_orderdate), '/month=', month(o_orderdate), '/part=', o_orderkey % 2) in (select concat('year=', year(o_orderdate), '/month=', month(o_orderdate), '/part=', o_orderkey % 2) from orders where o_orderkey = 11)")
+add("scan_file_meta", lambda s, d: with_file_identity(workloads.lake(s, d, "customer_lake")).groupBy(F.expr("rtrim('/', regexp_extract(file_path, '((?:[^/=]+=[^/]*/)+)[^/]*$', 1))").alias("label")).agg(F.count("*").alias("n"), (F.min("file_size") > 0).alias("sized")), f"select {LABEL['customer']} as label, count(*) n, count(*) > 0 as sized from customer group by 1")
+add("scan_catalog", lambda s, d: (baselines.register_lake(s, "cat_customers", workloads.lake_root(s, d, "customer_lake")), s.table("cat_customers").select("c_custkey", "c_name"))[1], "select c_custkey, c_name from customer")
+add("scan_indexed_source", lambda s, d: indexed(s, workloads.index(s, d, "events_lake", "event_id").root, "event_id").where("event_id in (7, 207, 333)").select("event_id", "user_id", "event_type", "value"), "select event_id, user_id, event_type, value from events where event_id in (7, 207, 333)")
+add("scan_indexed_whole", lambda s, d: indexed(s, workloads.index(s, d, "events_lake", "event_id").root, "event_id").groupBy("event_type").agg(F.count("*").alias("n")), "select event_type, count(*) n from events group by 1")
+add("sink_lake", lambda s, d: partition_layout(workloads.lake(s, d, "lineitem_lake")).select(F.expr("rtrim('/', label)").alias("label"), "n_rows", "n_files"), f"select {LABEL['lineitem']} as label, count(*) n_rows, 1::bigint n_files from lineitem group by 1")
+add("sink_parquet_segments", lambda s, d: build.posting_frame(s, workloads.index(s, d, "orders_lake", "o_orderkey", opts=PARQUET)).select("key", F.size("files").cast("long").alias("n_files")), f"select o_orderkey as \"key\", count(distinct {LABEL['orders']}) n_files from orders group by 1")
+add("sink_binary_segments", lambda s, d: build.posting_frame(s, workloads.index(s, d, "customer_lake", "c_name", opts=BuildOptions(posting_codec="ids"))).select("key", F.size("files").cast("long").alias("n_files")), f"select c_name as \"key\", count(distinct {LABEL['customer']}) n_files from customer group by 1")
+add("sink_bucketed", lambda s, d: bucketed(s, d), "select o_custkey as \"key\", count(distinct concat('year=', year(o_orderdate), '/month=', month(o_orderdate), '/part=', o_orderkey % 2)) n_files from orders group by 1")
+
+
+def hit_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    h = workloads.index(spark, sf_dir, "orders_lake", "o_orderkey")
+    return open_files(spark, h.schema, h.lake, Locator(h.root, h.column).locate(11).files).select("o_orderkey")
+
+
+def bucketed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    h, table = workloads.index(spark, sf_dir, "orders_lake", "o_custkey"), workloads.kv_table(spark, sf_dir, "sink", "o_custkey")
+    baselines.kv_build(build.posting_frame(spark, h).select("key", "files"), table)
+    return spark.table(table).select("key", F.size("files").cast("long").alias("n_files"))
+
+
+add("project_columns", lambda s, d: workloads.lake(s, d, "orders_lake").select("o_orderkey", "o_totalprice"), "select o_orderkey, o_totalprice from orders")
+add("project_computed", lambda s, d: workloads.lake(s, d, "lineitem_lake").selectExpr("l_orderkey", "l_linenumber", "cast(round(l_extendedprice * 100) * (100 - round(l_discount * 100)) as long) as net"), "select l_orderkey, l_linenumber, cast(round(l_extendedprice * 100) * (100 - round(l_discount * 100)) as bigint) as net from lineitem")
+add("project_nested", lambda s, d: workloads.lake(s, d, "embeddings_lake").select("vec_id", F.col("embedding").getItem(0).cast("double").alias("first"), F.size("embedding").cast("long").alias("width")), "select vec_id, embedding[1]::double as first, len(embedding) as width from embeddings")
+
+# --- sets over postings
+add("set_union_merge", lambda s, d: workloads.decoded(s, waved(s, d, "events_lake", "user_id", ["event_id % 2 = 0", "event_id % 2 = 1"])), postings_sql("events", "user_id"))
+add("set_intersect_hits", lambda s, d: and_or(s, d).where("predicate = 'and'").select("label"), f"{HITS}7 intersect {HITS}11")
+add("set_except_all", lambda s, d: t(s, d, "orders").select("o_custkey").exceptAll(t(s, d, "customer").select("c_custkey")), "select o_custkey from orders except all select c_custkey from customer")
+
+
+def except_rebuild(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Postings after refreshes without those of a build from nothing, and the other way round; and how many there are."""
+    a, b = (workloads.decoded(spark, x) for x in (waved(spark, sf_dir, "orders_lake", "o_custkey", WAVES), workloads.index(spark, sf_dir, "orders_lake", "o_custkey")))
+    return spark.createDataFrame([(a.count(), a.subtract(b).count() + b.subtract(a).count())], "keys long, differ long")
+
+
+add("set_except_rebuild", except_rebuild, "select count(distinct o_custkey) keys, count(*) filter (o_custkey is null) differ from orders")
+
+
+def late(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of the last days arrive first, then, through the stream, those of the days before: the index has all."""
+    h = waved(spark, sf_dir, "events_lake", "user_id", ["ts >= timestamp_ntz'2024-01-11'"])
+    write_lake(spark.read.parquet(f"{sf_dir}/events.parquet").where("ts < timestamp_ntz'2024-01-11'"), LAKES["events_lake"], h.lake)
+    return workloads.decoded(spark, streaming.follow_lake(spark, h.root, h.column, f"{h.lake}-late", 25))
+
+
+add("stream_late", late, postings_sql("events", "user_id"))
+add("stream_refresh", streamed, postings_sql("events", "user_id"))
+add("stream_watermark_dedup", stream_dedupe, "select event_id, user_id from events")
+
+# --- functions
+add("udf_encode_key", lambda s, d: t(s, d, "orders").select("o_orderkey", key_column(F.col("o_orderdate"), t(s, d, "orders").schema["o_orderdate"].dataType).alias("day_key"), key_column(F.col("o_totalprice"), t(s, d, "orders").schema["o_totalprice"].dataType).alias("price_key")), "select o_orderkey, epoch_us(o_orderdate) day_key, o_totalprice price_key from orders")
+add("udf_segment_of", lambda s, d: QUERIES["label_bisect"](s, d), LABELLED)
+
+
+def posting_codecs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Postings through each codec and back, as arrays: sums of ids tell whether all came back."""
+    h = workloads.index(spark, sf_dir, "lineitem_lake", "l_orderkey")
+
+    def run(batches):
+        import pyarrow as pa
+
+        from .index.codecs import POSTINGS, decode_lists, encode_lists
+
+        for b in batches:
+            files = b.column("files")
+            same = [all(decode_lists(encode_lists(files, c), c).to_pylist()[i] == x for c in POSTINGS) for i, x in enumerate(files.to_pylist())]
+            yield pa.record_batch([b.column("key"), pa.array([len(x) for x in files.to_pylist()], pa.int64()), pa.array(same)], names=["key", "n_files", "same"])
+
+    return build.posting_frame(spark, h).select("key", "files").mapInArrow(run, "key long, n_files long, same boolean")
+
+
+add("udf_posting_codec", posting_codecs, f"select l_orderkey as \"key\", count(distinct {LABEL['lineitem']}) n_files, count(*) > 0 as same from lineitem group by 1")
+
+
+def bloom_of_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A filter for each segment by a grouped aggregate, asked for all keys of its segment and for as many that are absent."""
+    from .index import bloom
+    from .index.keys import hashes
+
+    def filters(frame: pd.DataFrame) -> pd.DataFrame:
+        return pd.DataFrame({"place": frame["place"].iloc[:1], "f": [bloom.build(hashes(frame["key"].tolist(), "long"), 0.01)]})
+
+    @F.pandas_udf("boolean")
+    def holds(keys: pd.Series, filters: pd.Series) -> pd.Series:
+        h = hashes(keys.tolist(), "long")
+        return pd.Series([bloom.might_contain(h[i : i + 1], f) for i, f in enumerate(filters)])
+
+    rows = segment_rows(spark, sf_dir).select("place", "key")
+    both = rows.withColumn("absent", -F.col("key") - 1).join(F.broadcast(rows.groupBy("place").applyInPandas(filters, "place long, f binary")), "place")
+    asked = both.select("place", holds("key", "f").alias("hit"), holds("absent", "f").alias("wrong"))
+    return asked.groupBy(F.col("place").alias("segment")).agg(F.count("*").alias("n_values"), F.count_if("hit").alias("hits"), (F.count_if("wrong") <= 0.05 * F.count("*") + 3).alias("few_wrong"))
+
+
+add("udaf_bloom", bloom_of_segments, f"{RANKED} select r // per as segment, count(*) n_values, count(*) hits, count(*) > 0 as few_wrong from p group by 1")
+
+
+def posting_bitmaps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Postings as bitmaps by Spark's own aggregate: one for each bucket of 32,768 files."""
+    h = workloads.index(spark, sf_dir, "events_lake", "user_id")
+    pairs = build.posting_frame(spark, h).select("key", F.explode("files").alias("id")).withColumn("id", F.col("id").cast("long"))
+    maps = pairs.groupBy("key", F.bitmap_bucket_number("id").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("id")).alias("m"))
+    return maps.groupBy("key").agg(F.sum(F.bitmap_count("m")).alias("n_files"))
+
+
+add("udaf_posting_bitmap", posting_bitmaps, f"select user_id as \"key\", count(distinct {LABEL['events']}) n_files from events group by 1")
+
+
+def bitmap_and_or(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Hit sets of two users that meet and unite as bitmaps."""
+    h = workloads.index(spark, sf_dir, "events_lake", "user_id")
+    pairs = build.posting_frame(spark, h).where("key in (3, 5)").select("key", F.explode("files").alias("id")).withColumn("id", F.col("id").cast("long"))
+    maps = pairs.groupBy("key", F.bitmap_bucket_number("id").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("id")).alias("m"))
+    both = maps.groupBy("bucket").agg(F.count("*").alias("k"), F.bitmap_count(F.bitmap_or_agg("m")).alias("either"), F.bitmap_count(F.bitmap_and_agg("m")).alias("both"))
+    return both.agg(F.sum("either").alias("either"), F.sum(F.when(F.col("k") == 2, F.col("both")).otherwise(0)).alias("both"))
+
+
+USER = f"select distinct {LABEL['events']} from events where user_id = "
+add("bitmap_hit_sets", bitmap_and_or, f"select (select count(*) from ({USER}3 union {USER}5)) either, (select count(*) from ({USER}3 intersect {USER}5)) \"both\"")
+
+# --- costs by Eq. 1 to 3, and as measured
+add("cost_scan", lambda s, d: s.createDataFrame([(n, costs.scan_cost(workloads.index(s, d, f"{n}_lake", c).n_files)) for n, c in (("orders", "o_custkey"), ("lineitem", "l_orderkey"), ("customer", "c_name"))], "lake string, cost double"), " union all ".join(f"select '{n}' as lake, count(distinct {LABEL[n]})::double as cost from {n}" for n in ("orders", "lineitem", "customer")))
+add("cost_index", lambda s, d: build.posting_frame(s, workloads.index(s, d, "orders_lake", "o_custkey")).select("key", (F.size("files") + 3).cast("double").alias("cost")), f"select o_custkey as \"key\", count(distinct {LABEL['orders']}) + 3.0::double as cost from orders group by 1")
+
+
+def measured(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Reads of ten point queries as counted: index reads of an uncached lookup, and files that the query's scan has."""
+    p = workloads.planner(spark, sf_dir, "orders_lake", ["o_orderkey"])
+    h, rows = p.handles["o_orderkey"], []
+    for v in pick(p.lake, "o_orderkey"):
+        reads = Locator(h.root, h.column).locate(v).trace.total
+        opened = len(p.point_query("o_orderkey", v).inputFiles())
+        rows.append((v, reads, opened, round(h.n_files / (reads + opened), 6)))
+    return spark.createDataFrame(rows, "key long, index_reads long, files_opened long, speedup double")
+
+
+add("w_speedup", measured, f"select o_orderkey as \"key\", 3::bigint index_reads, 1::bigint files_opened, round((select count(distinct {LABEL['orders']}) from orders) / 4.0, 6) speedup from orders where o_orderkey in (select v from {picks_sql('orders', 'o_orderkey')})")
+add("adverse_segment", lambda s, d: workloads.planner(s, d, "customer_lake", ["c_mktsegment"]).point_query("c_mktsegment", "BUILDING").select("c_custkey"), "select c_custkey from customer where c_mktsegment = 'BUILDING'")
+add("adverse_speedup", lambda s, d: costs.predicted_speedup(build.posting_frame(s, h := workloads.index(s, d, "customer_lake", "c_mktsegment")), h.n_files), f"select c_mktsegment as \"key\", count(distinct {LABEL['customer']}) hits, round((select count(distinct {LABEL['customer']}) from customer) / (count(distinct {LABEL['customer']}) + 3.0), 6) predicted from customer group by 1")
+add("latency_string_key", lambda s, d: workloads.point_latency(s, d, "lineitem_str_lake", "strkey", "index")[0].select("l_orderkey", "l_linenumber", "strkey"), f"select l_orderkey, l_linenumber, strkey from (select *, concat('ORD-', lpad(cast(l_orderkey as varchar), 10, '0')) strkey from lineitem) where strkey in (select v from (select distinct strkey v from (select concat('ORD-', lpad(cast(l_orderkey as varchar), 10, '0')) strkey from lineitem) order by md5(concat(strkey, '42')), strkey limit 10))")
+add("query_latency_fine", lambda s, d: s.createDataFrame([(c, m, workloads.point_latency(s, d, lake_name, c, m)[1]) for lake_name, c in (("orders_fine_lake", "o_orderkey"), ("lineitem_str_lake", "strkey")) for m in ("index", "kv", "scan", "catalog")], "column string, mode string, seconds double"))
+add("build_points", lambda s, d: workloads.point_writes(s, d, "lineitem_lake", "l_orderkey"))
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Build the index, look keys up, read their files: rows of the ten picked customers."""
     return QUERIES["latency_index"](spark, sf_dir)

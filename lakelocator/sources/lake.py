@@ -14,12 +14,13 @@ from pyspark.sql import types as T
 
 @dataclass(frozen=True)
 class LakeSpec:
-    """A table and the (directory column, SQL expression) pairs that cut it into files."""
+    """A table, the (directory column, SQL expression) pairs that cut it into files, and columns it has beside its own."""
 
     name: str
     table: str
     labels: tuple[tuple[str, str], ...]
     fmt: str = "parquet"
+    adds: tuple[tuple[str, str], ...] = ()
 
 
 LAKES = {
@@ -27,6 +28,8 @@ LAKES = {
     for s in (
         LakeSpec("orders_lake", "orders", (("year", "year(o_orderdate)"), ("month", "month(o_orderdate)"), ("part", "o_orderkey % 2"))),
         LakeSpec("lineitem_lake", "lineitem", (("year", "year(l_shipdate)"), ("month", "month(l_shipdate)"), ("part", "l_partkey % 2"))),
+        LakeSpec("orders_fine_lake", "orders", (("year", "year(o_orderdate)"), ("month", "month(o_orderdate)"), ("part", "o_orderkey % 32"))),
+        LakeSpec("lineitem_str_lake", "lineitem", (("year", "year(l_shipdate)"), ("month", "month(l_shipdate)"), ("part", "l_partkey % 16")), adds=(("strkey", "concat('ORD-', lpad(l_orderkey, 10, '0'))"),)),
         LakeSpec("events_lake", "events", (("day", "date_format(ts, 'yyyy-MM-dd')"), ("part", "event_id % 4"))),
         LakeSpec("documents_lake", "documents", (("language", "lang"), ("part", "doc_id % 8"))),
         LakeSpec("pages_lake", "pages", (("part", "page_id % 16"),)),
@@ -45,9 +48,12 @@ LAKES = {
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """LAKELOCATOR_HOME, the folder shared by driver and executors, or a temporary one where neither is set (tests)."""
+    """LAKELOCATOR_HOME or spark.checkpoint.dir, a folder shared by driver and executors. Where neither is set, a temporary
+    one in local mode; on a cluster that is an error."""
     shared = os.environ.get("LAKELOCATOR_HOME") or spark.conf.get("spark.checkpoint.dir", None)
     if not shared:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir has to name a folder that the driver and all executors share")
         global _own
         _own = _own or tempfile.mkdtemp(prefix="lakelocator-")
         shared = _own
@@ -60,7 +66,7 @@ _own: str | None = None
 def write_lake(df: DataFrame, spec: LakeSpec, root: str) -> None:
     """One file for each combination of labels. Rows of a label are brought together before the write."""
     names = [n for n, _ in spec.labels]
-    out = df.withColumns({n: F.expr(e) for n, e in spec.labels})
+    out = df.withColumns({n: F.expr(e) for n, e in (*spec.adds, *spec.labels)})
     out = out.repartition(*names) if names else out.coalesce(1)
     w = out.write.format(spec.fmt).mode("append")
     (w.partitionBy(*names) if names else w).option("header", "true").save(root)

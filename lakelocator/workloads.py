@@ -152,6 +152,31 @@ def build_compare(spark: SparkSession, sf_dir: str, name: str, column: str) -> D
     return spark.createDataFrame(rows, "mode string, seconds double, objects int, bytes long, root_bytes int, overhead double")
 
 
+def point_writes(spark: SparkSession, sf_dir: str, name: str, column: str, batch: int = 500) -> DataFrame:
+    """(mode, seconds, writes, seconds_each) of building our index and of putting its postings one by one, in batches, into
+    an embedded key-value store: d point writes, as a store without bulk load takes them."""
+    import sqlite3
+    import tempfile
+
+    root = lake_root(spark, sf_dir, name)
+    began = time.perf_counter()
+    h = build.build_index(spark, root, column, f"{home(spark, sf_dir)}/timed-{time.time_ns()}", fmt=LAKES[name].fmt)
+    ours = time.perf_counter() - began
+    with tempfile.NamedTemporaryFile(suffix=".kv") as f:  # on the driver only: what stands in for the store's one node
+        con = sqlite3.connect(f.name)
+        con.execute("create table kv (k primary key, v) without rowid")
+        began, n = time.perf_counter(), 0
+        for r in build.posting_frame(spark, h).select("key", "files").toLocalIterator():
+            con.execute("insert or replace into kv values (?, ?)", (r.key, repr(r.files)))
+            n += 1
+            if n % batch == 0:
+                con.commit()
+        con.commit()
+        theirs = time.perf_counter() - began
+        con.close()
+    return spark.createDataFrame([("index", ours, len(h.rows), ours / max(n, 1)), ("point_writes", theirs, n, theirs / max(n, 1))], "mode string, seconds double, writes long, seconds_each double")
+
+
 def absent_keys(h: store.IndexHandle) -> dict[str, object]:
     """One absent key of each kind that the index allows, from its own borders (long keys with gaps)."""
     from .index.segments import read_segment

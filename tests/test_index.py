@@ -196,6 +196,101 @@ def test_pick_is_stable(spark, sf):
     assert pick(spark.read.parquet(f"{sf}/orders.parquet"), "o_orderkey", 3) == pick(spark.read.parquet(f"{sf}/orders.parquet").repartition(5), "o_orderkey", 3)
 
 
+@pytest.mark.parametrize("name", [n for n, x in queries.PLANNED.items() if x[3]])
+def test_only_sound_filters_prune(spark, sf, name):
+    """A filter above a window, a limit, an aggregate, a join or beside another scan of the lake must not drop files."""
+    lake_name, columns, text, strategy = queries.PLANNED[name]
+    df, plan = workloads.planner(spark, sf, lake_name, columns).run(text)
+    assert plan.strategy == strategy
+    con = duckdb.connect()
+    table = lake_name.removesuffix("_lake")
+    con.sql(f"create view {table} as select * from '{sf}/{table}.parquet'")
+    want = con.sql(queries.ORACLE_SQL[name])
+    got = df.select(want.columns)
+    assert sorted(map(str, want.fetchall())) == sorted(str(tuple(r)) for r in got.collect())
+
+
+def test_decimals_by_sql_and_files_the_index_does_not_know(spark, tmp_path):
+    from lakelocator.plans.planner import Planner
+
+    root = f"{tmp_path}/lake"
+    rows = spark.range(60).selectExpr("cast(id / 4 as decimal(10,2)) d", "id")
+    rows.repartitionByRange(6, "id").write.parquet(root)
+    h = build.build_index(spark, root, "d", f"{tmp_path}/index")
+    p = Planner(spark, open_lake(spark, root), {"d": h.root})
+    for text, want in (("d = 1.25", [5]), ("d in (1.25, 3, 99)", [5, 12]), ("d between 1.1 and 1.6", [5, 6]), ("1.25 > d", [0, 1, 2, 3, 4])):
+        df, plan = p.run(f"select id from {{lake}} where {text}")
+        assert sorted(r.id for r in df.collect()) == want and plan.strategy == ("paths" if len(want) < 3 else plan.strategy)
+    spark.sql("select cast(1.25 as decimal(10,2)) d, 1000L id").write.mode("append").parquet(root)
+    late = Planner(spark, open_lake(spark, root), {"d": h.root})
+    assert sorted(r.id for r in late.point_query("d", dt_decimal("1.25")).collect()) == [5, 1000]
+    assert sorted(r.id for r in late.run("select id from {lake} where d = 1.25")[0].collect()) == [5, 1000]
+
+
+def dt_decimal(text):
+    from decimal import Decimal
+
+    return Decimal(text)
+
+
+def test_a_key_that_is_not_unique_fails_a_unique_build(spark, tmp_path):
+    root = f"{tmp_path}/lake"
+    spark.range(100).selectExpr("id % 50 as k").repartition(2).write.parquet(root)
+    with pytest.raises(Exception, match="comes twice"):
+        build.build_index(spark, root, "k", f"{tmp_path}/index", BuildOptions(assume_unique=True))
+    with pytest.raises(ValueError, match="snappy"):
+        segments.encode_block([1], [[1]], "long", BuildOptions(compression="snappy"))
+
+
+def test_parquet_segments_are_looked_up_in_three_reads(spark, sf):
+    opts = BuildOptions(container="parquet", n_segments=2, block_values=30)
+    h = workloads.index(spark, sf, "orders_lake", "o_custkey", opts=opts)
+    assert sum(r.n_blocks for r in h.rows) > len(h.rows) and store.verify_index(h) == []
+    plain = workloads.index(spark, sf, "orders_lake", "o_custkey")
+    for key in pick(spark.read.parquet(f"{sf}/orders.parquet"), "o_custkey", 8) + [-1, 10**7]:
+        a, b = Locator(h.root, h.column).locate(key), Locator(plain.root, plain.column).locate(key)
+        assert a.files == b.files and a.trace.total == (3 if a.found else 1)
+    assert Locator(h.root, h.column).locate_range(3, 9) == Locator(plain.root, plain.column).locate_range(3, 9)
+
+
+def test_segments_follow_the_size_of_the_postings(spark, sf):
+    one, many = (workloads.index(spark, sf, "lineitem_lake", "l_orderkey", opts=BuildOptions(target_segment_bytes=n)) for n in (1 << 30, 8 << 10))
+    assert len(one.rows) == 1 and len(many.rows) > 4 and sum(r.n_values for r in many.rows) == one.rows[0].n_values
+
+
+@pytest.mark.parametrize("codec", ["ids", "delta", "bitmap"])
+def test_blocks_of_arrays_are_those_of_lists(codec):
+    import pyarrow as pa
+
+    r = np.random.default_rng(2)
+    lists = [None if i % 11 == 5 else sorted(set(r.integers(1, [40, 300, 70000, 2**28][i % 4], i % 7 + 1).tolist())) if codec != "bitmap" or i % 4 < 3 else [3] for i in range(200)]
+    files = pa.array(lists, pa.list_(pa.int32())).slice(3)
+    col = codecs.encode_lists(files, codec)
+    enc, dec = codecs.POSTINGS[codec]
+    assert col.to_pylist() == [None if x is None else enc(x) for x in lists[3:]]
+    assert codecs.decode_lists(col, codec).to_pylist() == lists[3:] and codecs.decode_lists(col.slice(7), codec).to_pylist() == lists[10:]
+
+
+def test_replacing_leaves_the_new_generation_alone(spark, tmp_path):
+    root = f"{tmp_path}/lake"
+    spark.range(100).selectExpr("id k").coalesce(1).write.parquet(root)
+    h = build.build_index(spark, root, "k", f"{tmp_path}/index")
+    spark.range(100, 120).selectExpr("id k").coalesce(1).write.mode("append").parquet(root)
+    refresh_index(spark, h, open_lake(spark, root), publish="replace")
+    assert store.generations(h.root, "k") == [2] and Locator(h.root, "k").locate(110).found and Locator(h.root, "k").locate(5).found
+
+
+def test_the_indexed_source_opens_hit_files_only(spark, sf):
+    from lakelocator.sources.indexed import IndexedReader, indexed
+
+    h = workloads.index(spark, sf, "events_lake", "event_id")
+    assert indexed(spark, h.root, "event_id").where("event_id = 207").count() == 1 and indexed(spark, h.root, "event_id").count() == 1000
+    from pyspark.sql.datasource import EqualTo
+
+    reader = IndexedReader(h.schema, {"root": h.root, "column": "event_id"})
+    assert len(reader.partitions()) == h.n_files and list(reader.pushFilters([EqualTo(("event_id",), 207)])) and len(reader.partitions()) == 1
+
+
 PLANS = ["postings_orders_custkey", "latency_index", "refresh_orders_wave", "label_bisect", "filter_coerced", "join_asof", "refresh_events_stream"]
 
 
