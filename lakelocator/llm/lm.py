@@ -407,7 +407,8 @@ def score_corpus(docs: DataFrame, shards: int | None = None, rounds: int = ROUND
     answers, rows = [], []
     for turn in range(rounds):
         packed = staged(own.mapInArrow(packing(hot, turn, folder, flush), PACKED))
-        dealt = packed.repartition(max(1, shards // rounds), "shard").sortWithinPartitions("shard", "part", "flush")
+        own_shards = [s for s in range(shards) if s * rounds // shards == turn]
+        dealt = packed.repartitionById(len(own_shards), F.col("shard") - own_shards[0]).sortWithinPartitions("shard", "part", "flush")  # a shard a task
         model = staged(dealt.mapInArrow(building(hot, folder), MODEL))
         rows += model.where("kind <> 'S'").groupBy("kind", "key").agg(F.sum("x").alias("x"), F.sum("y").alias("y")).collect()
         answers.append(staged(dealt.mapInArrow(asking(hot, folder), PACKED)))
