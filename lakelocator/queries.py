@@ -733,8 +733,9 @@ def posting_codecs(spark: SparkSession, sf_dir: str) -> DataFrame:
 
         for b in batches:
             files = b.column("files")
-            same = [all(decode_lists(encode_lists(files, c), c).to_pylist()[i] == x for c in POSTINGS) for i, x in enumerate(files.to_pylist())]
-            yield pa.record_batch([b.column("key"), pa.array([len(x) for x in files.to_pylist()], pa.int64()), pa.array(same)], names=["key", "n_files", "same"])
+            want = files.to_pylist()
+            back = [decode_lists(encode_lists(files, c), c).to_pylist() for c in POSTINGS]
+            yield pa.record_batch([b.column("key"), pa.array([len(x) for x in want], pa.int64()), pa.array([all(y == x for y in ys) for x, *ys in zip(want, *back, strict=True)])], names=["key", "n_files", "same"])
 
     return build.posting_frame(spark, h).select("key", "files").mapInArrow(run, "key long, n_files long, same boolean")
 
