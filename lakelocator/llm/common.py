@@ -169,14 +169,29 @@ def slots(df: DataFrame, group: list[str], order: list[str], name: str, buckets:
     return x.withColumn("_rank", rank).join(offsets, [*group, "_bucket"]).withColumn(name, F.col("_offset") + F.col("_rank")).drop("_bucket", "_rank", "_offset")
 
 
-def local_forest(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Edges (a, b) of a partition, thinned to a forest with the same components, in bounded pieces."""
-    for b in batches:
-        x, y = b.column("a").to_numpy(), b.column("b").to_numpy()
-        ids, at = np.unique(np.concatenate([x, y]), return_inverse=True)
-        root = smallest_labels(len(ids), at[: len(x)], at[len(x) :])
+def local_forest(batches: Iterable[pa.RecordBatch], most: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+    """Edges (a, b) of a partition, thinned to a forest with the same components. Edges are held and thinned together, so
+    that what many of them say alike comes out once; a forest of more than so many edges goes out, and a new one begins."""
+    x, y, new = np.zeros(0, np.int64), np.zeros(0, np.int64), []
+
+    def thinned() -> tuple[np.ndarray, np.ndarray]:
+        a, b = (np.concatenate([old, *[n[i] for n in new]]) for i, old in ((0, x), (1, y)))
+        ids, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+        root = smallest_labels(len(ids), at[: len(a)], at[len(a) :])
         keep = root != np.arange(len(ids))
-        yield pa.record_batch({"a": ids[root[keep]], "b": ids[keep]})
+        return ids[root[keep]], ids[keep]
+
+    for batch in batches:
+        if batch.num_rows:
+            new.append((batch.column("a").to_numpy(), batch.column("b").to_numpy()))
+        if sum(len(n[0]) for n in new) > max(most // 4, len(x)):
+            (x, y), new = thinned(), []
+            if len(x) > most:
+                yield pa.record_batch({"a": x, "b": y})
+                x, y = x[:0], y[:0]
+    x, y = thinned()
+    for i in range(0, len(x), 1 << 16):
+        yield pa.record_batch({"a": x[i : i + (1 << 16)], "b": y[i : i + (1 << 16)]})
 
 
 def smallest_labels(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:

@@ -161,7 +161,7 @@ def outsider_links(least: float):
     with the pivot (role 1). Links of the others with one another, and of each with one member at most: those are one
     cluster."""
 
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def links_of(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in whole_groups(batches, ["path", "part"]):
             rep, part, role, sk = t.column("rep").to_numpy(), t.column("part").to_numpy(), t.column("role").to_numpy(), sketches_of(t.column("sketch"))
             at, links = group_bounds([t.column("path").to_numpy(), part]), [(rep[:0], rep[:0])]
@@ -175,14 +175,15 @@ def outsider_links(least: float):
             a, b = (np.concatenate(x) for x in zip(*links, strict=True))
             yield pa.record_batch({"a": a, "b": b})
 
-    return run
+    return lambda batches: local_forest(links_of(batches))
 
 
 def leaf_links(least: float):
     """Sorted leaves (path, rep, sketch) to links of their components, where a link means that the sketches agree in
-    that share of the positions at least."""
+    that share of the positions at least. A group of near copies meets in many leaves; the links that go out are a forest of
+    all that a task has found."""
 
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def links_of(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in whole_groups(batches, ["path"]):
             path, rep, sk = t.column("path").to_numpy(), t.column("rep").to_numpy(), sketches_of(t.column("sketch"))
             at = group_bounds([path])
@@ -195,7 +196,7 @@ def leaf_links(least: float):
             a, b = (np.concatenate(x) for x in zip(*links, strict=True))
             yield pa.record_batch({"a": a, "b": b})
 
-    return run
+    return lambda batches: local_forest(links_of(batches))
 
 
 def confirmed(k: int, num: int, den: int):
@@ -267,7 +268,7 @@ def candidate_clusters(reps: DataFrame, similarity: float, recall: float) -> Dat
         large = rows.groupBy("path").agg(F.count("*").alias("n"), pivot).where(F.col("n") > NODE)
         large = staged(large.join(sketches.select(F.col("rep").alias("pivot"), F.col("sketch").alias("other")), "pivot"))
         leaves = rows.join(large.select("path"), "path", "left_anti").repartition("path").sortWithinPartitions("path", "rep").mapInArrow(meeting, node)
-        found.append(staged(leaves.join(sketches, "rep").repartition("path").sortWithinPartitions("path", "rep").mapInArrow(leaf_links(least), link).mapInArrow(local_forest, link)))
+        found.append(staged(leaves.join(sketches, "rep").repartition("path").sortWithinPartitions("path", "rep").mapInArrow(leaf_links(least), link)))
         if large.isEmpty():
             break
         judged = staged(rows.join(large, "path").join(sketches, "rep").mapInArrow(by_pivot(least), "path long, rep long, pivot long, n long, near boolean"))
