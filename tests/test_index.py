@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from lakelocator import baselines, costs, queries, workloads
 from lakelocator.functions import pick
 from lakelocator.index import bloom, build, codecs, segments, store
-from lakelocator.index.lookup import Locator, MetadataCache
+from lakelocator.index.lookup import Locator, MetadataCache, locate_frame
 from lakelocator.index.refresh import refresh_index
 from lakelocator.index.segments import BuildOptions, SegmentWriter
 from lakelocator.sources.lake import open_lake
@@ -323,3 +323,16 @@ def test_the_build_shuffles_ids_not_paths(spark, sf):
     files = build.lake_files(df)
     plan = build.collect_postings(df, F.col("o_custkey"), build.registry_frame(spark, dict(enumerate(files.values(), 1))), len(files))._jdf.queryExecution().executedPlan().toString()
     assert "ReadSchema: struct<o_custkey:bigint>" in plan and plan.count("Exchange hashpartitioning") == 1 and "Cartesian" not in plan
+
+
+def test_postings_are_not_taken_for_as_small_as_their_names(spark, sf):
+    """The postings of 1,500 keys are some 40 kB; what a join may broadcast here is 4 kB."""
+    h = workloads.index(spark, sf, "orders_lake", "o_orderkey")
+    name = "spark.sql.autoBroadcastJoinThreshold"
+    before = spark.conf.get(name)
+    spark.conf.set(name, "4000")
+    try:
+        got = locate_frame(spark, h, spark.range(-3000, 3000).withColumnRenamed("id", "key"))
+        assert len(got.collect()) == 1500 and "BroadcastHashJoin" not in got._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.set(name, before)
