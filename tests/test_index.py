@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from lakelocator import baselines, costs, queries, workloads
 from lakelocator.functions import pick
 from lakelocator.index import bloom, build, codecs, segments, store
-from lakelocator.index.lookup import Locator, MetadataCache, locate_frame
+from lakelocator.index.lookup import Locator, MetadataCache, absent_ranges, locate_each, locate_frame
 from lakelocator.index.refresh import refresh_index
 from lakelocator.index.segments import BuildOptions, SegmentWriter
 from lakelocator.sources.lake import open_lake
@@ -336,3 +336,29 @@ def test_postings_are_not_taken_for_as_small_as_their_names(spark, sf):
         assert len(got.collect()) == 1500 and "BroadcastHashJoin" not in got._jdf.queryExecution().executedPlan().toString()
     finally:
         spark.conf.set(name, before)
+
+
+def test_absent_keys_are_looked_up_by_the_executors(spark, tmp_path, monkeypatch):
+    """Rows don't come to the driver; reads are those of lookups without a cache."""
+    root = f"{tmp_path}/lake"
+    spark.range(60).selectExpr("id * 3 + if(id < 30, 0, 9999) k").coalesce(1).write.parquet(root)
+    h = build.build_index(spark, root, "k", f"{tmp_path}/index", BuildOptions(n_segments=2, block_values=7, split="exact"))
+    want = sorted(set(range(0, 59 * 3 + 9999)) - {i * 3 + (0 if i < 30 else 9999) for i in range(60)})
+    monkeypatch.setattr(type(spark.range(0)), "collect", None)
+    runs = absent_ranges(spark, h, 1000)
+    frame = locate_each(spark, h, runs)
+    monkeypatch.undo()
+    got = {r.key: r for r in frame.collect()}
+    assert sorted(got) == want and frame.count() == len(want) and runs.where("last - first >= 1000").count() == 0
+    at = Locator(h.root, "k")
+    for k in [*want[:60], *want[-60:], 5000]:
+        one = at.locate(k)
+        assert tuple(got[k]) == (k, one.level, one.found, one.trace.total)
+
+
+def test_absent_queries_agree_with_their_sql(spark, sf):
+    con = duckdb.connect()
+    con.sql(f"create view lineitem as select * from '{sf}/lineitem.parquet'")
+    for name in ("locate_absent_gap", "locate_absent_block"):
+        want = con.sql(queries.ORACLE_SQL[name])
+        assert sorted(map(tuple, queries.QUERIES[name](spark, sf).select(want.columns).collect())) == sorted(want.fetchall())
