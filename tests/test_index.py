@@ -362,3 +362,24 @@ def test_absent_queries_agree_with_their_sql(spark, sf):
     for name in ("locate_absent_gap", "locate_absent_block"):
         want = con.sql(queries.ORACLE_SQL[name])
         assert sorted(map(tuple, queries.QUERIES[name](spark, sf).select(want.columns).collect())) == sorted(want.fetchall())
+
+
+def test_filters_in_stretches_are_the_whole_filter():
+    from lakelocator.index.keys import hashes
+
+    own, lanes = hashes(list(range(0, 9000, 3)), "long"), bloom.lanes_for(3000, 0.01)
+    at = bloom.lane_of(own, np.full(len(own), lanes, np.uint64))
+    parts = [bloom.put(own[at // 50 == p], at[at // 50 == p] % 50, min(50, lanes - p * 50)) for p in range(-(-lanes // 50))]
+    assert b"".join(parts) == bloom.build(own, 0.01)
+    asked = hashes(list(range(9000)), "long")
+    got = bloom.held(asked, bloom.lane_of(asked, lanes), b"".join(parts))
+    assert got.tolist() == [bloom.might_contain(asked[i : i + 1], b"".join(parts)) for i in range(9000)] and got[::3].all() and got.sum() < 3300
+
+
+def test_bloom_query_moves_no_filter_with_each_key(spark, sf):
+    got = queries.QUERIES["udaf_bloom"](spark, sf)
+    con = duckdb.connect()
+    con.sql(f"create view orders as select * from '{sf}/orders.parquet'")
+    assert sorted(map(tuple, got.collect())) == sorted(con.sql(queries.ORACLE_SQL["udaf_bloom"]).fetchall())
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert "CoGroup" in plan and "ArrowEvalPython" not in plan
