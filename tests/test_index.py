@@ -325,9 +325,10 @@ def test_the_build_shuffles_ids_not_paths(spark, sf):
     assert "ReadSchema: struct<o_custkey:bigint>" in plan and plan.count("Exchange hashpartitioning") == 1 and "Cartesian" not in plan
 
 
-def test_postings_are_not_taken_for_as_small_as_their_names(spark, sf):
-    """The postings of 1,500 keys are some 40 kB; what a join may broadcast here is 4 kB."""
-    h = workloads.index(spark, sf, "orders_lake", "o_orderkey")
+@pytest.mark.parametrize("codec", ["delta", "names"])
+def test_postings_are_not_taken_for_as_small_as_their_names(spark, sf, codec):
+    """The postings of 1,500 keys are 40 kB and more; what a join may broadcast here is 4 kB."""
+    h = workloads.index(spark, sf, "orders_lake", "o_orderkey", opts=BuildOptions(posting_codec=codec))
     name = "spark.sql.autoBroadcastJoinThreshold"
     before = spark.conf.get(name)
     spark.conf.set(name, "4000")
