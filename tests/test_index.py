@@ -384,3 +384,26 @@ def test_bloom_query_moves_no_filter_with_each_key(spark, sf):
     assert sorted(map(tuple, got.collect())) == sorted(con.sql(queries.ORACLE_SQL["udaf_bloom"]).fetchall())
     plan = got._jdf.queryExecution().optimizedPlan().toString()
     assert "CoGroup" in plan and "ArrowEvalPython" not in plan
+
+
+def test_drained_rows_go_to_files(spark, tmp_path):
+    from lakelocator import streaming
+
+    spark.range(90).selectExpr("id", "id % 3 k").repartition(3).write.parquet(f"{tmp_path}/in")
+    source = lambda: spark.readStream.schema("id long, k long").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
+    rows = streaming.drained(source(), "drained_rows", "append")
+    counts = streaming.drained(source().groupBy("k").count(), "drained_counts")
+    assert rows.inputFiles() and counts.inputFiles() and not spark.catalog.tableExists("drained_rows")
+    assert sorted(r.id for r in rows.collect()) == list(range(90)) and sorted(map(tuple, counts.collect())) == [(0, 30), (1, 30), (2, 30)]
+    (tmp_path / "none").mkdir()
+    none = streaming.drained(spark.readStream.schema("id long").parquet(f"{tmp_path}/none"), "drained_none", "append")
+    assert none.collect() == [] and none.columns == ["id"]
+
+
+@pytest.mark.parametrize("name", ["stream_dedupe", "stream_watermark_dedup", "stream_session", "stream_stateful", "stream_sliding"])
+def test_streams_agree_with_their_sql(spark, sf, name):
+    con = duckdb.connect()
+    con.sql(f"create view events as select * from '{sf}/events.parquet'")
+    want = con.sql(queries.ORACLE_SQL[name])
+    got = queries.QUERIES[name](spark, sf)
+    assert got.inputFiles() and sorted(map(tuple, got.select(want.columns).collect())) == sorted(want.fetchall())
