@@ -407,3 +407,14 @@ def test_streams_agree_with_their_sql(spark, sf, name):
     want = con.sql(queries.ORACLE_SQL[name])
     got = queries.QUERIES[name](spark, sf)
     assert got.inputFiles() and sorted(map(tuple, got.select(want.columns).collect())) == sorted(want.fetchall())
+
+
+def test_money_is_that_of_a_table(spark, sf, tmp_path):
+    spark.createDataFrame([("a", "é!"), ("a", None), ("b", None), (None, "xyz")], "source string, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = {(r.source, r.store): (r.n_bytes, r.per_year) for r in queries.QUERIES["money_table"](spark, str(tmp_path)).collect()}
+    assert len(got) == 9 and got["a", "object_store"] == (3, costs.money(3, "object_store")) and got["b", "vm_kv"] == (0, 0.0) and got[None, "managed_kv"][0] == 3
+    con = duckdb.connect()
+    con.sql(f"create view documents as select * from '{sf}/documents.parquet'")
+    frame = queries.QUERIES["money_table"](spark, sf)
+    want = con.sql(queries.ORACLE_SQL["money_table"])
+    assert frame.inputFiles() and sorted(map(tuple, frame.select(want.columns).collect())) == sorted(want.fetchall())
