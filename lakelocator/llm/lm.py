@@ -6,9 +6,9 @@ number of the context's distinct successors, p = (c + D q) / (C + D), where q is
 a word by itself has (c + 0.5) / (N + 0.5 (V + 1)). The probabilities of all words and of an unknown one sum to one.
 
 Three steps, each on its own tables. Packing turns texts into distinct trigrams with counts, flush by flush, by shard of
-the middle word, so that a word, its successors and those of every pair that ends in it share a shard. Building merges a
-shard's counts and saves its trie in the shared folder. Asking maps the saved trie and answers the flushes' trigrams by
-successor search. Only codes come back; a last step adds up the texts of a flush. The steps run in rounds, each for some of
+the middle word, so that a word, its successors and those of every pair that ends in it share a shard. A shard's task merges
+its counts, saves its trie in the shared folder, maps it and answers the flushes' trigrams by successor search. Only codes
+come back; a last step adds up the texts of a flush. The steps run in rounds, each for some of
 the shards: what is on disk at a time is that of one round.
 
 A word that makes up more than a part of a shard is dealt by the pair of its predecessor and itself, such a pair by the
@@ -18,6 +18,7 @@ trigram; their norms, which no one shard knows, are added up at the end. That mo
 from __future__ import annotations
 
 import pickle
+import uuid
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -37,7 +38,8 @@ END, START, ABSENT = mix(np.array([1, 2, 3], np.uint64))
 #: Tokens of a flush; parts of a shard's fair share from which a word or a pair is dealt apart; rounds.
 FLUSH, SHARE, ROUNDS = 1_200_000, 4, 4
 PACKED = "shard int, part int, flush int, payload binary"
-MODEL = "kind string, shard int, key long, x long, y long, path string"
+#: Kinds: A the codes of a payload, S a saved trie, T, W and P counts.
+ANSWERED = f"{PACKED}, kind string, key long, x long, y long, path string"
 SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
 
@@ -65,26 +67,54 @@ def pair_of(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return mix(mix(a ^ ABSENT) + b)
 
 
-def uniques(*cols: np.ndarray) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
-    """Distinct rows in order, the place of a first of each, and of each row its place among the distinct."""
-    bits = [int(c.max(initial=0)).bit_length() for c in cols]
+def ordered(*cols: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Stable order of rows of integers, none negative, and which of the ordered differ from the one before. Where a row and
+    its place fit in a word, words are sorted: that is far quicker than sorting places."""
+    n, bits = len(cols[0]), [int(c.max(initial=0)).bit_length() for c in cols]
+    own = max(n - 1, 0).bit_length()
+    new = np.zeros(n, bool)
+    new[:1] = True
     if sum(bits) <= 64:
-        key = np.zeros(len(cols[0]), np.uint64)
+        key = np.zeros(n, np.uint64)
         for c, b in zip(cols, bits, strict=True):
             key = (key << np.uint64(b)) | c.astype(np.uint64)
-        _, first, inv = np.unique(key, return_index=True, return_inverse=True)
+        if sum(bits) + own <= 64:
+            key = (key << np.uint64(own)) | np.arange(n, dtype=np.uint64)
+            key.sort()
+            order = (key & np.uint64((1 << own) - 1)).astype(np.int64)
+            key >>= np.uint64(own)
+        else:
+            order = np.argsort(key, kind="stable")
+            key = key[order]
+        new[1:] = key[1:] != key[:-1]
     else:
         order = np.lexsort(cols[::-1])
-        new = np.zeros(len(order), bool)
-        new[:1] = True
         for c in cols:
             new[1:] |= c[order][1:] != c[order][:-1]
-        inv = np.empty(len(order), np.int64)
-        inv[order] = np.cumsum(new) - 1
-        first = order[new]
+    return order, new
+
+
+def uniques(*cols: np.ndarray) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
+    """Distinct rows in order, the place of a first of each, and of each row its place among the distinct."""
+    order, new = ordered(*cols)
+    inv = np.empty(len(order), np.int64)
+    inv[order] = np.cumsum(new) - 1
+    first = order[new]
     return [c[first] for c in cols], first, inv
 
 
+def distinct(x: np.ndarray) -> np.ndarray:
+    x = np.sort(x)
+    return x[np.append(True, x[1:] != x[:-1])] if len(x) else x
+
+
+def used(x: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct of integers below size, in order, and of each its place among them."""
+    some = np.zeros(size, bool)
+    some[x] = True
+    return np.flatnonzero(some), (np.cumsum(some) - 1)[x]
+
+
 def member(x: np.ndarray, of: np.ndarray) -> np.ndarray:
     """Whether each is one of a sorted array."""
     return of[np.minimum(np.searchsorted(of, x), len(of) - 1)] == x if len(of) else np.zeros(len(x), bool)
@@ -203,19 +233,23 @@ def packing(hot: Hot, turn: int, folder: str, tokens: int = FLUSH):
             N = np.concatenate([count, count2[mine]])
             P = np.concatenate([pointer[three], mine.astype(np.uint32)])
             S = np.concatenate([shard[three], shard2[mine]])
-            order = np.argsort(S, kind="stable")
+            order, _ = ordered(S)
             place = np.empty(len(order), np.int64)
             place[order] = np.arange(len(order))
             cut = np.searchsorted(S[order], np.arange(hot.shards + 1))
-            rows, kept = [], []
+            rows, kept, rank = [], [], np.empty(len(names), np.int32)
             for s in np.flatnonzero(np.diff(cut)).tolist():
                 e = order[cut[s] : cut[s + 1]]
-                wb, ib = np.unique(B[e], return_inverse=True)
-                wn, both = np.unique(np.concatenate([A[e], C[e]]), return_inverse=True)
+                wb = distinct(B[e])
+                rank[wb] = np.arange(len(wb), dtype=np.int32)
+                ib, both = rank[B[e]], np.concatenate([A[e], C[e]])
+                wn = distinct(both)
+                rank[wn] = np.arange(len(wn), dtype=np.int32)
+                both = rank[both]
                 small = lambda x, m: x.astype(np.uint16 if m <= 65536 else np.uint32)
                 rows.append((s, pack(names[wb], short(names[wn]), small(ib, len(wb)), small(both[: len(e)], len(wn)), small(both[len(e) :], len(wn)), N[e])))
                 kept.append(wb)
-            texts = np.argsort(place[inv], kind="stable")
+            texts, _ = ordered(place[inv])
             runs = np.bincount(place[inv], minlength=len(order))
             # kinds of entries: 0 plain, 1 of a hot word, 2 of a hot pair, 3 a hot word's bigram
             kind = np.where(A[order] == absent, 3, is_hot[B[order]]).astype(np.uint8)
@@ -240,23 +274,22 @@ def small_ints(x: np.ndarray) -> np.ndarray:
 
 def merged(blobs: list[list[np.ndarray]]) -> tuple[np.ndarray, ...]:
     """Payloads of a shard as (middle words, other words, and of all entries the places and counts)."""
-    words, names = (np.unique(np.concatenate([x[k] for x in blobs])) for k in (0, 1))
+    words, names = (distinct(np.concatenate([x[k] for x in blobs])) for k in (0, 1))
     at = lambda k, of, table: np.concatenate([np.searchsorted(table, x[of])[x[k]] for x in blobs])
     return words, names, at(2, 0, words), at(3, 1, names), at(4, 1, names), np.concatenate([x[5] for x in blobs]).astype(np.int64)
 
 
 def building(hot: Hot, folder: str):
-    """Packed trigrams, sorted by shard, to a saved trie each. Rows: S the trie, T the counted tokens and words, W and P the
-    norms of hot words and pairs."""
+    """A shard's merged trigrams to a saved trie. Rows: S the trie, T the counted tokens and words, W and P the norms of hot
+    words and pairs."""
 
-    def one(shard: int, blobs: list[list[np.ndarray]]) -> Iterator[tuple]:
-        words, names, b, a, c, n = merged(blobs)
+    def one(words: np.ndarray, names: np.ndarray, b: np.ndarray, a: np.ndarray, c: np.ndarray, n: np.ndarray) -> Iterator[tuple]:
         some = n > 0
         (b, c, a), _, inv = uniques(b[some], c[some], a[some])
         n = np.bincount(inv, n[some], len(b)).astype(np.int64)
-        own, b = np.unique(b, return_inverse=True)
+        own, b = used(b, len(words))
         words = words[own]
-        own, both = np.unique(np.concatenate([a, c]), return_inverse=True)
+        own, both = used(np.concatenate([a, c]), len(names))
         names, a, c = names[own], both[: len(a)], both[len(a) :]
         absent = names[a] == short(ABSENT) if len(a) else np.zeros(0, bool)
         is_hot, pairs = member(words, hot.words), pair_of(names[a], words[b])
@@ -266,31 +299,23 @@ def building(hot: Hot, folder: str):
         total, kinds = np.bincount(b2, n2, len(words)).astype(np.int64), np.bincount(b2[n2 > 0], minlength=len(words))
         norm = np.where(is_hot, 10.0**-LEAST, np.maximum(total + kinds, 1))
         b3, c3, a3, n3, pairs = b[~absent], c[~absent], a[~absent], n[~absent], pairs[~absent]
-        order = np.lexsort((c3, a3, b3))
+        order, _ = ordered(b3, a3, c3)
         b3, c3, a3, n3, pairs = (x[order] for x in (b3, c3, a3, n3, pairs))
         (hb, ha), first, of3 = uniques(b3, a3)
         total3, kinds3 = np.bincount(of3, n3, len(hb)).astype(np.int64), np.bincount(of3, minlength=len(hb))
         apart = is_hot[hb] & member(pairs[first], hot.pairs)
         norm3 = np.where(apart, 10.0**-LEAST, np.maximum(total3 + kinds3, 1))
-        path = f"{folder}/trie-{shard}"
+        path = f"{folder}/trie-{uuid.uuid4().hex}"  # attempts never share a name
         codes = {"two": quantised(n2 / norm[b2]), "three": quantised(n3 / norm3[of3]), "left": np.where(is_hot, 0, quantised(kinds / norm)), "left3": np.where(apart, 0, quantised(kinds3 / norm3))}
         Trie.build(words, names, np.stack([b2, c2], 1), np.stack([b3, a3, c3], 1), count=total, **codes).save(path)
-        yield "S", shard, 0, 0, 0, path
-        yield "T", shard, 0, int(total[~is_hot].sum()), int((total[~is_hot] > 0).sum()), ""
+        yield "S", 0, 0, 0, path
+        yield "T", 0, int(total[~is_hot].sum()), int((total[~is_hot] > 0).sum()), ""
         for k in np.flatnonzero(is_hot & (total > 0)):
-            yield "W", shard, int(np.searchsorted(hot.words, words[k])), int(total[k]), int(kinds[k]), ""
+            yield "W", int(np.searchsorted(hot.words, words[k])), int(total[k]), int(kinds[k]), ""
         for k in np.flatnonzero(apart):
-            yield "P", shard, int(np.searchsorted(hot.pairs, pairs[first[k]])), int(total3[k]), int(kinds3[k]), ""
-
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for shard, blobs, _ in shards_of(batches):
-            rows = list(one(shard, blobs))
-            del blobs
-            give_back()
-            kinds = [pa.string(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.string()]
-            yield pa.record_batch([pa.array(x, k) for x, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["kind", "shard", "key", "x", "y", "path"])
+            yield "P", int(np.searchsorted(hot.pairs, pairs[first[k]])), int(total3[k]), int(kinds3[k]), ""
 
-    return run
+    return one
 
 
 def shards_of(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple[int, list, list]]:
@@ -301,13 +326,19 @@ def shards_of(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple[int, list, li
             yield s, [unpack(t.column("payload")[k].as_py()) for k in own], [where[k] for k in own]
 
 
-def asking(hot: Hot, folder: str):
-    """Packed trigrams, sorted by shard, to codes from the saved tries, payload by payload."""
+def answering(hot: Hot, folder: str):
+    """Packed trigrams, sorted by shard, to what building gives and to codes from the saved trie, payload by payload."""
+    build, fields = building(hot, folder), [("shard", pa.int32()), ("part", pa.int32()), ("flush", pa.int32()), ("payload", pa.binary()), ("kind", pa.string()), ("key", pa.int64()), ("x", pa.int64()), ("y", pa.int64()), ("path", pa.string())]
+    made = lambda rows: pa.record_batch([pa.array(x, t) for x, (_, t) in zip(zip(*rows, strict=True), fields, strict=True)], names=[f for f, _ in fields])
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for shard, blobs, where in shards_of(batches):
-            trie = Trie.open(f"{folder}/trie-{shard}")
-            words, names, b, a, c, _ = merged(blobs)
+            words, names, b, a, c, counts = merged(blobs)
+            rows = list(build(words, names, b, a, c, counts))
+            del counts
+            give_back()
+            trie = Trie.open(next(r[4] for r in rows if r[0] == "S"))
+            yield made([(shard, None, None, None, *r) for r in rows])
             (b2, c2), _, at2 = uniques(b, c)
             (b3, a3), _, at3 = uniques(b, a)
             (h, t), _, back = uniques(at3, at2)
@@ -327,8 +358,7 @@ def asking(hot: Hot, folder: str):
             del blobs, b, a, c, b2, c2, at2, b3, a3, at3, h, t, back, got, three, left3, two, left, word, absent, pair, first, second, trie
             give_back()
             for i in range(0, len(rows), 64):
-                some = where[i : i + 64]
-                yield pa.record_batch([pa.array([shard] * len(some), pa.int32()), pa.array([w[0] for w in some], pa.int32()), pa.array([w[1] for w in some], pa.int32()), pa.array(rows[i : i + 64], pa.binary())], names=["shard", "part", "flush", "payload"])
+                yield made([(shard, *w, x, "A", None, None, None, None) for w, x in zip(where[i : i + 64], rows[i : i + 64], strict=True)])
 
     return run
 
@@ -404,16 +434,16 @@ def score_corpus(docs: DataFrame, shards: int | None = None, rounds: int = ROUND
     shards = shards or max(8, own.rdd.getNumPartitions() * max(3, 3 * most // (16 << 20)))
     rounds = min(rounds, shards)
     hot, folder = hot_contexts(own, shards, rounds), shared_folder(spark)
-    answers, rows = [], []
+    answered, rows = [], []
     for turn in range(rounds):
         packed = staged(own.mapInArrow(packing(hot, turn, folder, flush), PACKED))
         own_shards = [s for s in range(shards) if s * rounds // shards == turn]
         dealt = packed.repartitionById(len(own_shards), F.col("shard") - own_shards[0]).sortWithinPartitions("shard", "part", "flush")  # a shard a task
-        model = staged(dealt.mapInArrow(building(hot, folder), MODEL))
+        answered.append(staged(dealt.mapInArrow(answering(hot, folder), ANSWERED)))
+        model = answered[-1].where("kind <> 'A'")
         rows += model.where("kind <> 'S'").groupBy("kind", "key").agg(F.sum("x").alias("x"), F.sum("y").alias("y")).collect()
-        answers.append(staged(dealt.mapInArrow(asking(hot, folder), PACKED)))
         remove(spark, *[r.path for r in model.where("kind = 'S'").select("path").collect()])
-        discard(packed, model)
+        discard(packed)
     norms = {"words": np.zeros((2, len(hot.words)), np.int64), "pairs": np.zeros((2, len(hot.pairs)), np.int64)}
     tokens = vocabulary = 0
     for r in rows:
@@ -425,10 +455,10 @@ def score_corpus(docs: DataFrame, shards: int | None = None, rounds: int = ROUND
     ends = int(norms["words"][0][start])  # every text ends once
     own_words = np.delete(norms["words"][0], start)
     tokens, vocabulary = int(tokens + own_words.sum() + ends), int(vocabulary + (own_words > 0).sum() + (ends > 0))
-    all_ = answers[0]
-    for x in answers[1:]:
+    all_ = answered[0]
+    for x in answered[1:]:
         all_ = all_.unionByName(x)
-    out = staged(all_.repartition("part", "flush").sortWithinPartitions("part", "flush", "shard").mapInArrow(summing(hot, norms, tokens, vocabulary, ends, folder), SCORED))
-    discard(*answers)
+    out = staged(all_.where("kind = 'A'").select("shard", "part", "flush", "payload").repartition("part", "flush").sortWithinPartitions("part", "flush", "shard").mapInArrow(summing(hot, norms, tokens, vocabulary, ends, folder), SCORED))
+    discard(*answered)
     remove(spark, folder)
     return out

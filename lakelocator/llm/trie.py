@@ -12,6 +12,12 @@ from ..sources.storage import RangeReader, write_object
 GRAIN, LEAST, NONE = 1 / 4096, -15.99, 0xFFFF
 
 
+RESTORED = np.append(10.0 ** (np.arange(NONE, dtype=np.uint16) * -GRAIN), 0.0)
+#: The lowest and the highest bit of each byte of a word; for each byte and k the place of its one that k ones stand before.
+EACH, TOPS = np.uint64(0x0101010101010101), np.uint64(0x8080808080808080)
+NTH_ONE = np.array([(*(i for i in range(8) if b >> i & 1), *[7] * 8)[k] for b in range(256) for k in range(8)], np.uint64)
+
+
 def quantised(p: np.ndarray) -> np.ndarray:
     """Codes of probabilities."""
     with np.errstate(divide="ignore"):
@@ -21,7 +27,7 @@ def quantised(p: np.ndarray) -> np.ndarray:
 
 def restored(codes: np.ndarray) -> np.ndarray:
     """Probabilities of codes."""
-    return np.where(codes == NONE, 0.0, 10.0 ** (codes * -GRAIN))
+    return RESTORED[codes]
 
 
 class EliasFano:
@@ -60,15 +66,13 @@ class EliasFano:
     @staticmethod
     def _place(x: np.ndarray, left: np.ndarray) -> np.ndarray:
         """In each word the place of the one that so many ones stand before."""
-        at = np.zeros(len(x), np.uint64)
-        for step in (32, 16, 8, 4, 2, 1):
-            s = np.uint64(step)
-            count = np.bitwise_count(x & ((np.uint64(1) << s) - np.uint64(1))).astype(np.uint64)
-            go = left >= count
-            left = np.where(go, left - count, left)
-            at = np.where(go, at + s, at)
-            x = np.where(go, x >> s, x)
-        return at
+        u = np.uint64
+        sums = x - ((x >> u(1)) & u(0x5555555555555555))
+        sums = (sums & u(0x3333333333333333)) + ((sums >> u(2)) & u(0x3333333333333333))
+        sums = ((sums + (sums >> u(4))) & u(0x0F0F0F0F0F0F0F0F)) * EACH  # byte i: the ones of bytes 0 to i
+        byte = np.minimum(np.bitwise_count(((left * EACH | TOPS) - sums) & TOPS), np.uint8(7)).astype(np.uint64) << u(3)
+        before = ((sums << u(8)) >> byte) & u(255)
+        return byte + NTH_ONE[(((x >> byte) & u(255)) << u(3) | (left - before) & u(7)).astype(np.int64)]
 
     def get(self, i: np.ndarray) -> np.ndarray:
         """The values at the given places: select on the unary part, then the low bits."""

@@ -634,3 +634,22 @@ def test_pipeline(spark, sf, odd):
     deduped = {r.doc_id for r in corpus_pipeline.near_duplicates(spark, docs, sf).select("doc_id").collect()}
     assert deduped == {c for _, c in brute_components([tuple(r) for r in docs.select("doc_id", "text").collect()], 5, 80, 100).values()}
     assert corpus_pipeline.run(spark, sf).count() > 100
+
+
+def test_quick_orders_and_selects_are_the_plain_ones():
+    from lakelocator.llm.trie import EliasFano
+
+    r = np.random.default_rng(3)
+    for n, top in ((0, 9), (1, 9), (5000, 40), (5000, 2**30)):
+        cols = [r.integers(0, top, n) for _ in range(3)]
+        order, new = lm.ordered(*cols)
+        assert order.tolist() == np.lexsort(cols[::-1]).tolist() and new.sum() == len(set(zip(*(c.tolist() for c in cols), strict=True)))
+        assert lm.distinct(cols[0]).tolist() == sorted(set(cols[0].tolist()))
+        if top == 40:
+            some, at = lm.used(cols[0], 50)
+            assert (some[at] == cols[0]).all() and some.tolist() == sorted(set(cols[0].tolist()))
+    x = r.integers(0, 2**64, 2000, np.uint64) | np.uint64(1 << 63)
+    for left in (0, 1, 7, 19):
+        ones = [[i for i in range(64) if int(v) >> i & 1] for v in x]
+        ok = np.array([len(o) > left for o in ones])
+        assert EliasFano._place(x[ok], np.full(ok.sum(), left, np.uint64)).tolist() == [o[left] for o in ones if len(o) > left]
