@@ -4,6 +4,7 @@ import datetime as dt
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -339,6 +340,30 @@ def test_postings_are_not_taken_for_as_small_as_their_names(spark, sf, codec):
         spark.conf.set(name, before)
 
 
+def test_a_refresh_of_names_joins_no_postings(spark, tmp_path, monkeypatch):
+    """Old postings turn into ids as they are read; those that are ALL stay so."""
+    root = f"{tmp_path}/lake"
+    spark.range(40).selectExpr("id % 10 k", "id % 5 part").write.partitionBy("part").parquet(root)
+    h = build.build_index(spark, root, "k", f"{tmp_path}/index", BuildOptions(n_segments=2, block_values=3, posting_codec="names"))
+    spark.range(90).selectExpr("id % 15 k", "7 part").coalesce(1).write.mode("append").partitionBy("part").parquet(root)
+    on, join = [], type(spark.range(0)).join
+    monkeypatch.setattr(type(spark.range(0)), "join", lambda a, b, *how: on.append(how[0]) or join(a, b, *how))
+    new, _ = refresh_index(spark, h, open_lake(spark, root))
+    assert on == ["file_path", "segment"]
+    known = store.read_registry(h.root, "k", None)
+    got = {r.key: {p for p in r.files} for r in build.posting_frame(spark, new).collect()}
+    want = {k: {p for p in known.values() if "part=7" in p or (k < 10 and f"part={k % 5}/" in p)} for k in range(15)}
+    assert got == want and len(known) > 5
+
+
+def test_names_turn_into_ids(spark):
+    number = segments.numbering({"a": 3, "b": 1})
+    rows = pa.array([["x"], ["a", "b"], None, [], ["b"]])
+    assert number(rows[1:]).to_pylist() == [[3, 1], None, [], [1]]
+    with pytest.raises(ValueError, match="x is not in the registry"):
+        number(rows)
+
+
 def test_absent_keys_are_looked_up_by_the_executors(spark, tmp_path, monkeypatch):
     """Rows don't come to the driver; reads are those of lookups without a cache."""
     root = f"{tmp_path}/lake"
