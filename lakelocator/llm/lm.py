@@ -37,6 +37,8 @@ from .trie import LEAST, Trie, quantised, restored
 END, START, ABSENT = mix(np.array([1, 2, 3], np.uint64))
 #: Tokens of a flush; parts of a shard's fair share from which a word or a pair is dealt apart; rounds.
 FLUSH, SHARE, ROUNDS = 1_200_000, 4, 4
+#: Bytes of text that are hashed at a time: what that takes stays in the processor's cache.
+NEAR = 256 << 10
 PACKED = "shard int, part int, flush int, payload binary"
 #: Kinds: A the codes of a payload, S a saved trie, T, W and P counts.
 ANSWERED = f"{PACKED}, kind string, key long, x long, y long, path string"
@@ -45,14 +47,20 @@ SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, train_toke
 
 def pack(*arrays: np.ndarray) -> bytes:
     """Arrays byte plane by byte plane, compressed."""
-    planes = [(x.dtype.str, len(x), np.ascontiguousarray(x).view(np.uint8).reshape(len(x), x.itemsize).T.tobytes()) for x in arrays]
+    planes = []
+    for x in arrays:
+        word = np.ascontiguousarray(x).view(f"<u{x.itemsize}")
+        planes.append((x.dtype.str, len(x), b"".join((word >> word.dtype.type(8 * k)).astype(np.uint8).tobytes() for k in range(x.itemsize))))
     return zstandard.ZstdCompressor(level=1).compress(pickle.dumps(planes, protocol=5))
 
 
 def unpack(data: bytes) -> list[np.ndarray]:
     out = []
     for kind, n, raw in pickle.loads(zstandard.ZstdDecompressor().decompress(data)):
-        out.append(np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(-1, n).T).view(kind).reshape(n) if n else np.zeros(0, kind))
+        x = np.empty((n, np.dtype(kind).itemsize), np.uint8)
+        for k, plane in enumerate(np.frombuffer(raw, np.uint8).reshape(-1, n) if n else ()):
+            x[:, k] = plane
+        out.append(x.view(kind).reshape(n))
     return out
 
 
@@ -146,7 +154,7 @@ def flushes(batches: Iterable[pa.RecordBatch], tokens: int = FLUSH) -> Iterator[
     hasher, held, size = WordHasher(), [], 0
     for b in batches:
         ids, out = b.column("doc_id"), b.column("held_out").to_numpy(zero_copy_only=False).astype(bool)
-        for i, j, h, at in hashed_words(b.column("text"), hasher):
+        for i, j, h, at in hashed_words(b.column("text"), hasher, NEAR):
             held.append((ids.slice(i, j - i), out[i:j], h, np.diff(at)))
             size += len(h) + j - i
             if size >= tokens:
@@ -413,9 +421,11 @@ def summing(hot: Hot, norms: dict[str, np.ndarray], tokens: int, vocabulary: int
 
 def hot_contexts(own: DataFrame, shards: int, rounds: int) -> Hot:
     """Words and pairs of more than a part of a shard's fair share, by counts over all texts; 4 * shards of each at most."""
-    counts = own.mapInArrow(census, "kind string, key long, n long").groupBy("kind", "key").agg(F.sum("n").alias("n"))
+    # written, as it is read twice: else all texts are gone through twice
+    counts = staged(own.mapInArrow(census, "kind string, key long, n long").groupBy("kind", "key").agg(F.sum("n").alias("n")))
     total = counts.where("kind = 'all'").select(F.col("n").alias("total"))
     often = counts.where("kind <> 'all'").join(F.broadcast(total)).where(F.col("n") * SHARE * shards >= F.col("total")).select("kind", "key").collect()
+    discard(counts)
     of = lambda kind: np.array([r.key for r in often if r.kind == kind], np.int64).view(np.uint64)
     return Hot(of("word"), of("pair"), shards, rounds)
 

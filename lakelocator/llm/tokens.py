@@ -40,12 +40,16 @@ class WordHasher:
 
     def __init__(self, parts: np.ndarray | None = None):
         self.parts = space_table() if parts is None else parts
+        self.inside = (~self.parts).tobytes()
         self.byte = mix(np.arange(1, 257, dtype=np.uint64))
         self.byte[65:91] = self.byte[97:123]
         self.up = self.down = np.ones(0, np.uint64)
+        self.room = np.empty((2, 0), np.uint64)  # kept: new memory takes as long to get as the sums to make
 
     def _powers(self, n: int) -> None:
         if len(self.up) < n:
+            n = -(-n // 65536) * 65536  # slices differ a little
+            self.room = np.empty((2, n + 1), np.uint64)
             for name, base in (("up", STEP), ("down", pow(STEP, -1, 1 << 64))):
                 x = np.full(n, base, np.uint64)
                 x[0] = 1
@@ -56,7 +60,7 @@ class WordHasher:
         if not n:
             return np.zeros(0, np.uint64), np.zeros(len(off), np.int64)
         self._powers(n)
-        word = ~self.parts[data]
+        word = np.frombuffer(data.tobytes().translate(self.inside), bool)
         begin, end = word.copy(), word.copy()
         begin[1:] &= ~word[:-1]
         end[:-1] &= ~word[1:]
@@ -64,8 +68,11 @@ class WordHasher:
         begin[edge] = word[edge]
         end[edge - 1] = word[edge - 1]
         s, e = np.flatnonzero(begin), np.flatnonzero(end) + 1
-        total = np.zeros(n + 1, np.uint64)
-        np.cumsum(self.byte[data] * self.up[:n], out=total[1:])
+        value, total = self.room[0, :n], self.room[1, : n + 1]
+        np.take(self.byte, data, out=value, mode="clip")  # bytes are never out of bounds
+        value *= self.up[:n]
+        total[0] = 0
+        np.cumsum(value, out=total[1:])
         h = (total[e] - total[s]) * self.down[s]
         return mix(h + (e - s).astype(np.uint64) * M2), np.searchsorted(s, off)
 

@@ -35,6 +35,7 @@ class EliasFano:
 
     def __init__(self, low: np.ndarray, high: np.ndarray, ones: np.ndarray, n: int, bits: int):
         self.low, self.high, self.ones, self.n, self.bits = low, high, ones, n, bits
+        self._ends = self._highs = None
 
     @classmethod
     def of(cls, values: np.ndarray) -> EliasFano:
@@ -46,12 +47,14 @@ class EliasFano:
             part = v & np.uint64((1 << bits) - 1)
             at = np.arange(n, dtype=np.uint64) * np.uint64(bits)
             word, shift = (at >> np.uint64(6)).astype(np.int64), at & np.uint64(63)
-            np.bitwise_or.at(low, word, part << shift)
+            first = np.flatnonzero(np.append(True, word[1:] != word[:-1]))
+            low[word[first]] = np.bitwise_or.reduceat(part << shift, first)
             over = shift + np.uint64(bits) > 64
-            np.bitwise_or.at(low, word[over] + 1, part[over] >> (np.uint64(64) - shift[over]))
-        at = (v >> np.uint64(bits)) + np.arange(n, dtype=np.uint64)
-        high = np.zeros((int(at[-1]) if n else 0) // 64 + 1, np.uint64)
-        np.bitwise_or.at(high, (at >> np.uint64(6)).astype(np.int64), np.uint64(1) << (at & np.uint64(63)))
+            low[word[over] + 1] |= part[over] >> (np.uint64(64) - shift[over])  # one value a word at most
+        at = ((v >> np.uint64(bits)) + np.arange(n, dtype=np.uint64)).astype(np.int64)
+        unary = np.zeros(((int(at[-1]) if n else 0) // 64 + 1) * 64, np.uint8)
+        unary[at] = 1
+        high = np.packbits(unary, bitorder="little").view("<u8").astype(np.uint64, copy=False)
         ones = np.concatenate([[0], np.cumsum(np.bitwise_count(high), dtype=np.int64)])
         return cls(low, high, ones, n, bits)
 
@@ -74,9 +77,22 @@ class EliasFano:
         before = ((sums << u(8)) >> byte) & u(255)
         return byte + NTH_ONE[(((x >> byte) & u(255)) << u(3) | (left - before) & u(7)).astype(np.int64)]
 
+    def _unary(self) -> np.ndarray:
+        return np.unpackbits(self.high.astype("<u8", copy=False).view(np.uint8), bitorder="little").view(bool)
+
+    def _many(self, asked: int) -> bool:
+        """Whether it is quicker to go through the unary part once than to select for each question."""
+        return asked * 8 >= len(self.high) * 64
+
     def get(self, i: np.ndarray) -> np.ndarray:
-        """The values at the given places: select on the unary part, then the low bits."""
+        """The values at the given places: select on the unary part, then the low bits. The selects of many questions are
+        answered from one pass, which is kept."""
         i = np.asarray(i, np.int64)
+        if self._highs is None and self._many(len(i)):
+            self._highs = np.flatnonzero(self._unary())
+            self._highs -= np.arange(len(self._highs))
+        if self._highs is not None:
+            return (self._highs[i].astype(np.uint64) << np.uint64(self.bits)) | self._low(i)
         word = np.searchsorted(self.ones, i, "right") - 1
         at = self._place(self.high[word], (i - self.ones[word]).astype(np.uint64))
         high = word.astype(np.uint64) * np.uint64(64) + at - i.astype(np.uint64)
@@ -84,7 +100,14 @@ class EliasFano:
 
     def _bucket(self, high: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Bounds of the places whose values have the given high part: select of the zero that ends the part before, and the
-        next zero."""
+        next zero. The selects of many questions are answered from one pass, which is kept."""
+        if self._ends is None and self._many(len(high)):
+            ends = np.flatnonzero(~self._unary())
+            ends -= np.arange(len(ends))
+            self._ends = np.concatenate([[0], ends, [self.n]])
+        if self._ends is not None:
+            at = np.minimum(high, np.uint64(len(self._ends) - 1)).astype(np.int64)
+            return self._ends[at], self._ends[np.minimum(at + 1, len(self._ends) - 1)]
         zeros = np.arange(len(self.ones)) * 64 - self.ones
         run, over = np.full(len(high), self.n, np.int64), np.full(len(high), self.n, np.int64)
         inside = np.flatnonzero(high <= zeros[-1])
@@ -118,13 +141,16 @@ class EliasFano:
         high, part = x >> np.uint64(self.bits), x & np.uint64((1 << self.bits) - 1)
         run, over = self._bucket(high)
         low, top = np.clip(run, low, end), np.clip(over, low, end)
-        stop = top.copy()
-        while (open_ := np.flatnonzero(low < top)).size:
-            mid = (low[open_] + top[open_]) // 2
-            less = self._low(mid) < part[open_]
-            low[open_[less]] = mid[less] + 1
-            top[open_[~less]] = mid[~less]
-        ok = low < stop
+        open_ = np.flatnonzero(low < top)
+        left, right, of = low[open_], top[open_], part[open_]
+        while len(open_):
+            mid = (left + right) >> 1
+            less = self._low(mid) < of
+            left, right = np.where(less, mid + 1, left), np.where(less, right, mid)
+            more = left < right
+            low[open_[~more]] = left[~more]
+            open_, left, right, of = open_[more], left[more], right[more], of[more]
+        ok = low < top
         ok[ok] = self._low(low[ok]) == part[ok]
         return low, ok
 
@@ -200,11 +226,11 @@ class Trie:
         size = np.uint64(max(self.levels["names"].n, 1))
 
         def within(level: str, run: str, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-            ok = has_w[rows[:, 0]] & has_n[rows[:, 1]]
-            word = np.where(ok, at_w[rows[:, 0]], 0)
-            first, end = (x[rows[:, 0]] for x in self.run(run, at_w, has_w))
+            of, other = np.ascontiguousarray(rows.T)
+            ok = has_w[of] & has_n[other]
+            first, end = (x[of] for x in self.run(run, at_w, has_w))
             end = np.where(ok, end, first)
-            asked = word.astype(np.uint64) * size + np.where(ok, at_n[rows[:, 1]], 0).astype(np.uint64)
+            asked = at_w[of].astype(np.uint64) * size + at_n[other].astype(np.uint64)  # nothing is found between equal bounds
             at, found = self.levels[level].find(asked, first, end)
             return at, found, first
 
@@ -215,7 +241,7 @@ class Trie:
 
         at2, ok2, first2 = within("successors", "runs", two)
         at_h, ok_h, _ = within("histories", "histories_of", histories)
-        h, t = three[:, 0], three[:, 1]
+        h, t = np.ascontiguousarray(three.T)
         ok = ok_h[h] & ok2[t]
         first, end = self.run("runs3", at_h[h], ok)
         offset = self.levels["offsets"].get(np.where(ok, at_h[h], 0)) if ok.any() else np.zeros(len(h), np.uint64)

@@ -520,6 +520,33 @@ def test_elias_fano_round_trip(seed):
     assert trie.EliasFano.of(np.zeros(0, np.uint64)).next_geq(np.array([3], np.uint64)).tolist() == [0]
 
 
+@pytest.mark.parametrize("many", [False, True])
+def test_few_and_many_questions_have_the_same_answers(monkeypatch, many):
+    monkeypatch.setattr(trie.EliasFano, "_many", lambda self, asked: many)
+    r = np.random.default_rng(7)
+    for top, n in ((9, 400), (700, 400), (2**50, 400), (2**62, 1), (2**20, 64)):
+        v = np.sort(r.integers(0, top, n).astype(np.uint64))
+        e, x = trie.EliasFano.of(v), np.append(r.integers(0, top + 1, 300).astype(np.uint64), v)
+        assert (e.get(np.arange(n)) == v).all() and (e.next_geq(x) == np.searchsorted(v, x)).all() and e.find(x)[1].tolist() == np.isin(x, v).tolist()
+        assert (e._ends is not None) == (e._highs is not None) == many
+
+
+def test_frequent_contexts_are_counted_once(spark, sf, monkeypatch):
+    """What counts them is read twice, for the total and for the rest."""
+    seen, staged = [], lm.staged
+    monkeypatch.setattr(lm, "staged", lambda df: seen.append(df.columns) or staged(df))
+    docs = spark.read.parquet(f"{sf}/documents.parquet").selectExpr("doc_id", "text", "false held_out")
+    assert len(lm.hot_contexts(docs, 8, 2).words) > 1 and seen == [["kind", "key", "n"]]
+
+
+def test_hashes_outlive_the_next_call():
+    """Sums are kept in memory that the next text takes over; its words' hashes are not."""
+    h = tokens.WordHasher()
+    texts = [b"one two three", b"x" * 70000 + b" y", b"four"]
+    got = [h(np.frombuffer(t, np.uint8), np.array([0, len(t)]))[0] for t in texts]
+    assert all((g == tokens.WordHasher()(np.frombuffer(t, np.uint8), np.array([0, len(t)]))[0]).all() for g, t in zip(got, texts, strict=True))
+
+
 def test_trie_finds_its_rows_and_no_others(tmp_path):
     """Saved, mapped and asked for all triples of 12 words, of which it has some; successors are ranks within their context."""
     r = np.random.default_rng(3)
