@@ -443,3 +443,24 @@ def test_money_is_that_of_a_table(spark, sf, tmp_path):
     frame = queries.QUERIES["money_table"](spark, sf)
     want = con.sql(queries.ORACLE_SQL["money_table"])
     assert frame.inputFiles() and sorted(map(tuple, frame.select(want.columns).collect())) == sorted(want.fetchall())
+
+
+def test_theta_join_is_over_suppliers_and_part_sizes(spark, sf, tmp_path):
+    spark.createDataFrame([(1, 400.0), (2, 399.99), (3, None), (4, -1.0), (4, 1e9)], "s_suppkey long, s_acctbal double").write.parquet(f"{tmp_path}/supplier.parquet")
+    spark.createDataFrame([(1, 2), (2, 2), (3, None), (4, 0), (5, 2**31 - 1), (5, 1)], "p_partkey long, p_size int").write.parquet(f"{tmp_path}/part.parquet")
+    odd = queries.QUERIES["join_theta_sizes"](spark, str(tmp_path)).select("p_size", "suppliers", "pairs").collect()
+    assert sorted(map(tuple, odd)) == [(0, 3, 3), (1, 3, 3), (2, 2, 4)]
+    con = duckdb.connect()
+    for t in ("supplier", "part"):
+        con.sql(f"create view {t} as select * from '{sf}/{t}.parquet'")
+    want = con.sql(queries.ORACLE_SQL["join_theta_sizes"])
+    pairs = con.sql("select p_size, count(distinct s_suppkey), count(*) from supplier join part on s_acctbal >= 200 * p_size group by 1").fetchall()
+    threshold = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    try:
+        for limit in (threshold, "-1"):  # broadcast, or pairs of partitions
+            spark.conf.set("spark.sql.autoBroadcastJoinThreshold", limit)
+            got = queries.QUERIES["join_theta_sizes"](spark, sf)
+            assert sorted(map(tuple, got.select(want.columns).collect())) == sorted(want.fetchall()) == sorted(pairs)
+            assert {f.rsplit("/", 1)[1] for f in got.inputFiles()} == {"supplier.parquet", "part.parquet"}
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", threshold)
